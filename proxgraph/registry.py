@@ -1,4 +1,6 @@
 """All queries outside the training-data operators: name to DataFrame function, and name to DuckDB SQL."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from proxgraph.plans import measures, relational
+
+QUERIES: dict = measures.QUERIES | relational.QUERIES
+ORACLES: dict = measures.ORACLES | relational.ORACLES
