@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from proxgraph.functions.distance import dot, l2, to_mips, to_unit
-from proxgraph.operators import builders, evaluate, intrinsic, knn, rebalance, search, theory, topology
+from proxgraph.operators import builders, evaluate, intrinsic, knn, maintain, rebalance, search, theory, topology
 from proxgraph.operators.builders import Params
 from proxgraph.plans import sqlgraph
 from proxgraph.sources.sets import base_of, load, queries_of, sql_knn, sql_with, table
@@ -812,3 +812,71 @@ def tail_regression(spark, sf_dir):
     e, truth = builders.build(b, "flat_knn"), knn.ground_truth(q, b, 10)
     low = truth.join(topology.in_degree(e, b), F.col("id") == F.col("node")).groupBy("qid").agg(F.min("indeg").cast("double").alias("low"))
     return round6(evaluate.fit_tail(evaluate.costs(run_search(b, q, e, 10, 20), truth, 10).withColumn("ndc", F.col("ndc").cast("double")).join(low, "qid"), "low", "ndc"), "slope", "intercept", "r2")
+
+
+# --- live graphs ---------------------------------------------------------------------------------------------------------
+
+
+def _tenth(b):
+    return b.where("id % 10 = 1").select(F.col("id").alias("node"))
+
+
+@query(sqlgraph.with_graph("prefix_32", "ratio_knnpool") + "SELECT src, dst FROM e WHERE src % 10 <> 1 AND dst % 10 <> 1")
+def edges_after_delete(spark, sf_dir):
+    b, _ = parts(spark, sf_dir, "prefix_32")
+    return maintain.remove(builders.build(b, "ratio_knnpool"), _tenth(b)).select("src", "dst")
+
+
+@query()
+def updates_applied(spark, sf_dir):
+    """Delete a tenth and put it back: nodes, edges, most out-edges, nodes without an in-edge, before and after."""
+    b, _ = parts(spark, sf_dir, "prefix_32")
+    e = topology.pinned(builders.build(b, "ratio_knnpool"))
+    gone = _tenth(b)
+    left = b.where("id % 10 <> 1")
+    less = topology.pinned(maintain.apply_updates(left, e, left.limit(0), gone))
+    back = topology.pinned(maintain.apply_updates(b, less, b.where("id % 10 = 1"), gone.limit(0)))
+    out = []
+    for label, g, n in (("built", e, b), ("deleted", less, left), ("restored", back, b)):
+        d = topology.in_degree(g, n)
+        out.append(topology.out_degree(g, n).agg(F.count(F.lit(1)).alias("nodes"), F.sum("outdeg").alias("edges"), F.max("outdeg").alias("most")).withColumn("no_in_edge", d.agg(F.sum((F.col("indeg") == 0).cast("long"))).scalar()).withColumn("state", F.lit(label)))
+    return union(out)
+
+
+@query(sql_with("prefix_32", sql_knn(10), sqlgraph.degrees("knn")) + "SELECT node, n AS indeg, CASE WHEN used <= 8000 THEN 'hot' WHEN used <= 24000 THEN 'warm' ELSE 'cold' END AS tier FROM (SELECT *, 256 * row_number() OVER (ORDER BY n DESC, node) AS used FROM deg)")
+def tier_assign(spark, sf_dir):
+    e, b = flat_edges(spark, sf_dir, "prefix_32")
+    return maintain.assign_tiers(topology.in_degree(e, b), 256, 8000, 16000)
+
+
+@query()
+def tier_visits(spark, sf_dir):
+    e, b = flat_edges(spark, sf_dir, "prefix_32")
+    q = queries_of(load(spark, sf_dir, "prefix_32"))
+    trace = search.traced(search.packed(b, e, search.entry_medoid(b)), q, 10, 20)
+    return maintain.hot_share(trace, maintain.assign_tiers(topology.in_degree(e, b), 256, 8000, 16000))
+
+
+@query()
+def quantised_recall(spark, sf_dir):
+    b, q = parts(spark, sf_dir, "raw64")
+    return evaluate.recall(maintain.quantised_knn(q, b, 10), knn.ground_truth(q, b, 10), 10).agg(F.avg("recall").alias("recall"))
+
+
+@query()
+def suggested_beam(spark, sf_dir):
+    return evaluate.suggest_beam(evaluate.curve(_sweep(spark, sf_dir, "prefix_32", ("ratio_knnpool",), (10, 20, 40, 80))), 0.9)
+
+
+@query()
+def insights(spark, sf_dir):
+    """Edge recall against the exact lists and trimmed skew of each builder: the flat and the random graph are the extremes."""
+    b, _ = parts(spark, sf_dir, "prefix_32")
+    exact = topology.pinned(knn.exact_knn(b, b, 16).select("src", "dst", F.lit(1).alias("hit")))
+    out = []
+    for kind in ALL_BUILDERS:
+        e = topology.pinned(builders.build(b, kind))
+        e = e.where("layer = 0") if "layer" in e.columns else e
+        got = exact.join(e.select("src", "dst").distinct().withColumn("in", F.lit(1)), ["src", "dst"], "left").agg((F.sum(F.coalesce("in", F.lit(0))) / F.count(F.lit(1))))
+        out.append(topology.skewness(topology.histogram(topology.in_degree(e, b)), 0.03).select(F.lit(kind).alias("algo"), "skew").withColumn("edge_recall", got.scalar()))
+    return round6(union(out), "skew", "edge_recall")
