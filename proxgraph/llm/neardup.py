@@ -6,10 +6,11 @@ places are split into so few chunks that, by pigeonhole, a pair within that dist
 ``errors`` differing places. A chunk is filed once for every choice of places that may differ, so such pairs always
 meet in a bucket.
 
-Work in a bucket stays linear where it can: first every member is held against the smallest member of its buckets
-only; confirmed links are joined to components. What is left are buckets whose members are still in different
-components; there, and only for pairs of different components, whole sets are compared, in tiles of bounded bytes,
-and a tile returns no more links than it has members. Equal sets are one node throughout.
+Work in a bucket stays linear where it can: first every node is held against the nearest of the least members of its
+buckets only; confirmed links are joined to components. What is left are buckets whose members are still in different
+components. There signatures pick the members that have a partner of another component within the distance, and
+their whole sets are compared in tiles of bounded bytes; a tile returns no more links than it has members. Equal
+sets are one node throughout.
 
 Edge cases: null, empty and white-space texts have no shingles, size 0, and are linked with nothing; texts with fewer
 words than a shingle have one shingle, all their words; rows that repeat a doc_id verbatim give equal rows; null ids
@@ -31,7 +32,7 @@ from pyspark.sql import functions as F
 
 from proxgraph.llm.shared import WORD, keyed_runs, pin, small_batches, texts_of, worker_cache
 
-PLACES = 64
+PLACES = 48
 BITS = 16
 #: Bytes of sets in one block of a tile.
 BLOCK_BYTES = 8 << 20
@@ -126,22 +127,57 @@ def _sign_batches(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.
 def _key_batches(batches: Iterator[pa.RecordBatch], keys: list[tuple[int, list[int]]]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         nodes = batch.column("node").to_numpy()
-        sizes = batch.column("n").to_numpy()
         signs = np.frombuffer(b"".join(batch.column("sign").to_pylist()), "<u2").reshape(len(nodes), -1).astype(np.uint64)
         for number, (_, kept) in enumerate(keys):
             h = np.full(len(nodes), number + 1, np.uint64)
             for x in kept:
                 h = _mixed(h * np.uint64(0x9E3779B97F4A7C15) + signs[:, x])
-            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(nodes), pa.array(sizes)], names=["bucket", "node", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(nodes)], names=["bucket", "node"])
+
+
+def _tiled(placed: DataFrame, parts: DataFrame, percent: int) -> DataFrame:
+    """Deal (bucket, node, component) to blocks, and every pair of blocks that spans components to a tile.
+
+    A member goes to as many tiles as its bucket has blocks, once to each: (least part, greatest part) names the tile.
+    """
+    rows = placed.join(parts, "bucket").withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")))
+    rows = rows.select("bucket", "node", "component", "part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other"))
+    low, high = F.least("part", "other"), F.greatest("part", "other")
+    rows = rows.select("bucket", F.xxhash64("bucket", low, high).alias("tile"), "node", "component", F.when(F.col("part") == low, 0).otherwise(1).cast("int").alias("side"))
+    mixed = rows.groupBy("tile").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("tile")
+    return rows.join(mixed, "tile", "left_semi")
+
+
+def _partner_batches(batches: Iterator[pa.RecordBatch], bound: int, percent: int) -> Iterator[pa.RecordBatch]:
+    """Members of tiles that have a partner of another component within the signature distance and of a fitting size."""
+    for run in keyed_runs(batches, "tile"):
+        tiles = run.column("tile").to_numpy()
+        signs = np.frombuffer(b"".join(run.column("sign").to_pylist()), "<u2").reshape(len(tiles), -1)
+        comps, sides, sizes = (run.column(c).to_numpy() for c in ("component", "side", "n"))
+        keep = np.zeros(len(tiles), bool)
+        edges = np.flatnonzero(np.diff(tiles)) + 1
+        for a, b in zip([0, *edges], [*edges, len(tiles)], strict=True):
+            two = bool(sides[a:b].any())
+            for i in range(a, b - 1):
+                rest = np.flatnonzero(comps[i + 1 : b] != comps[i]) + i + 1
+                rest = rest[100 * np.minimum(sizes[rest], sizes[i]) >= percent * np.maximum(sizes[rest], sizes[i])]
+                if two:
+                    rest = rest[sides[rest] != sides[i]]
+                if len(rest):
+                    rest = rest[(signs[rest] != signs[i]).sum(1) <= bound]
+                    keep[rest] = True
+                    keep[i] |= bool(len(rest))
+        yield from run.select(["bucket", "node", "component", "n"]).filter(pa.array(keep)).combine_chunks().to_batches()
 
 
 def _near_batches(batches: Iterator[pa.RecordBatch], bound: int) -> Iterator[pa.RecordBatch]:
-    """Pairs whose signatures are within the bound."""
+    """Pairs whose signatures are within the bound, with their distance."""
     for batch in batches:
         if batch.num_rows:
             a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(batch.num_rows, -1) for c in ("sign_a", "sign_b"))
-            near = pa.array((a != b).sum(1) <= bound)
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(near), batch.column("b").filter(near)], names=["a", "b"])
+            apart = (a != b).sum(1)
+            near = pa.array(apart <= bound)
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(near), batch.column("b").filter(near), pa.array(apart, pa.int32()).filter(near)], names=["a", "b", "apart"])
 
 
 def _set_batches(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
@@ -254,15 +290,16 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors:
     # One node per different set; an id that two sets claim stays with the first of them.
     groups = pin(groups.withColumn("first", F.row_number().over(Window.partitionBy("node").orderBy("digest"))))
     nodes = groups.where("first = 1").select("node", "n", "sign")
-    filed = nodes.mapInArrow(lambda b: _key_batches(b, keys), "bucket long, node long, n long")
-    buckets = filed.groupBy("bucket").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("members")).where("members > 1")
-    members = pin(filed.join(buckets, "bucket").select("bucket", "node", "n", "leader", "members"))
+    filed = nodes.select("node", "sign").mapInArrow(lambda b: _key_batches(b, keys), "bucket long, node long")
+    buckets = filed.groupBy("bucket").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("rows")).where("rows > 1")
+    members = pin(filed.join(buckets.select("bucket", "leader"), "bucket").select("bucket", "node", "leader"))
 
-    signs = nodes.select("node", "sign", "n")
+    # First pass: every node against the nearest of the leaders of its buckets.
     star = members.where("node <> leader").select(F.col("node").alias("a"), F.col("leader").alias("b")).distinct()
-    star = star.join(signs.toDF("a", "sign_a", "n_a"), "a").join(signs.toDF("b", "sign_b", "n_b"), "b")
+    star = star.join(nodes.toDF("a", "n_a", "sign_a"), "a").join(nodes.toDF("b", "n_b", "sign_b"), "b")
     star = star.where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")).select("a", "b", "sign_a", "sign_b")
-    star = pin(star.mapInArrow(lambda b: _near_batches(b, bound), "a long, b long"))
+    star = star.mapInArrow(lambda b: _near_batches(b, bound), "a long, b long, apart int")
+    star = pin(star.groupBy("a").agg(F.min(F.struct("apart", "b"))["b"].alias("b")))
 
     def sets_of(wanted: DataFrame) -> DataFrame:
         return docs.withColumnRenamed("doc_id", "node").join(wanted, "node", "left_semi").dropDuplicates(["node"]).mapInArrow(lambda b: _set_batches(b, width), "node long, shingles binary")
@@ -273,19 +310,19 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors:
     links = pin(paired.mapInArrow(lambda b: _confirm_batches(b, percent), "a long, b long"))
     known = components(links)
 
-    # Buckets that still hold several components, beyond the pairs that the first pass has settled.
-    placed = members.where("members > 2").join(known, "node", "left").select("bucket", "node", "n", F.coalesce("component", "node").alias("component"))
-    open_ = placed.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("rows"), F.sum("n").alias("total")).where("lo <> hi")
+    # Second pass: buckets that still hold several components. Of buckets with the same members one is enough.
+    placed = members.select("bucket", "node").join(known, "node", "left").select("bucket", "node", F.coalesce("component", "node").alias("component"))
+    open_ = placed.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("rows"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y")).where("lo <> hi")
+    open_ = open_.groupBy("rows", "x", "y").agg(F.min("bucket").alias("bucket"))
+    near = _tiled(placed, open_.select("bucket", F.ceil(F.col("rows") / BLOCK_ROWS).cast("long").alias("parts")), percent)
+    near = near.join(nodes, "node").repartition("tile").sortWithinPartitions("tile", "node")
+    # Signatures leave the members that have a partner of another component within the distance.
+    needed = pin(near.mapInArrow(lambda b: _partner_batches(b, bound, percent), "bucket long, node long, component long, n long"))
+    needed = needed.groupBy("bucket", "node").agg(F.min("component").alias("component"), F.min("n").alias("n"))
+    heavy = needed.groupBy("bucket").agg(F.count(F.lit(1)).alias("rows"), F.sum("n").alias("total"))
     parts = F.greatest(F.ceil(F.col("rows") / BLOCK_ROWS), F.ceil(F.col("total") * 8 / BLOCK_BYTES)).cast("long")
-    tiled = placed.join(open_.select("bucket", parts.alias("parts")), "bucket")
-    tiled = tiled.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")))
-    # A member meets every block of its bucket once: (least part, greatest part) names the tile.
-    tiled = tiled.select("bucket", "node", "component", "part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other"))
-    low, high = F.least("part", "other"), F.greatest("part", "other")
-    tiled = tiled.select(F.xxhash64("bucket", low, high).alias("tile"), "node", "component", F.when(F.col("part") == low, 0).otherwise(1).cast("int").alias("side"))
-    mixed = tiled.groupBy("tile").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("tile")
-    tiled = pin(tiled.join(mixed, "tile", "left_semi"))
-    more = pin(sets_of(tiled.select("node").distinct()))
+    tiled = pin(_tiled(needed, heavy.select("bucket", parts.alias("parts")), percent))
+    more = sets_of(tiled.select("node").distinct())
     tiles = tiled.join(more, "node").repartition("tile").sortWithinPartitions("tile", "node")
     late = tiles.mapInArrow(lambda b: _tile_batches(b, percent), "a long, b long")
     final = components(pin(links.unionByName(late)))
