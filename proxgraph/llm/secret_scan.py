@@ -62,6 +62,10 @@ def _with_spans(text: Column, pattern: str, least: str) -> Column:
     return F.aggregate(F.slice(pieces, 2, F.greatest(F.size(pieces) - 1, F.lit(0))), start, step, lambda s: s["found"])
 
 
+def _at_least(spans: Column, least: int) -> Column:
+    return F.filter(spans, lambda m: m["n"] >= least)
+
+
 def log_ratios(spark: SparkSession) -> dict[tuple[str, str], float]:
     """Log ratio of each character pair: random strings against ordinary identifiers, both labelled samples made here.
 
@@ -133,7 +137,7 @@ def span_columns(docs: DataFrame, table: dict[tuple[str, str], float], text_col:
         ("__run", long_run, RUN, "0", 0),
     )
     for name, there, pattern, group, least in kinds:
-        out = out.withColumn(name, F.when(there, F.filter(_with_spans(F.col("__t"), pattern, group), lambda m, n=least: m["n"] >= n)).otherwise(none))
+        out = out.withColumn(name, F.when(there, _at_least(_with_spans(F.col("__t"), pattern, group), least)).otherwise(none))
     ratios = F.array(*[F.lit(float(table[x, y])) for x in ALPHABET for y in ALPHABET])
     base = F.concat("__assign", "__access", "__hex")
     free = F.filter("__run", lambda r: ~F.exists(base, lambda m: (m["s"] < r["e"]) & (m["e"] > r["s"])))
