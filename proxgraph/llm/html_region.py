@@ -54,7 +54,7 @@ SPACE = re.compile(r"\s+")
 #: Elements that a new one of the same kind closes.
 CLOSES = {"p": ("p",), "li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
 #: Counts from pages laid out like the common cases; the starting point that labelled pages add to.
-PRIOR = {("word", "in", 0): (40, 4), ("word", "out", 0): (2, 40), ("word", "none", 0): (30, 10), ("word", "in", 1): (20, 10), ("word", "out", 1): (2, 40), ("word", "none", 1): (4, 20), ("tag", "in", 0): (10, 12), ("tag", "out", 0): (1, 40), ("tag", "none", 0): (8, 24), ("tag", "in", 1): (5, 8), ("tag", "out", 1): (1, 30), ("tag", "none", 1): (4, 20)}
+PRIOR = {("word", "in", 0): (40, 4), ("word", "out", 0): (2, 40), ("word", "none", 0): (30, 6), ("word", "in", 1): (20, 10), ("word", "out", 1): (2, 40), ("word", "none", 1): (4, 20), ("tag", "in", 0): (10, 12), ("tag", "out", 0): (1, 40), ("tag", "none", 0): (8, 12), ("tag", "in", 1): (5, 8), ("tag", "out", 1): (1, 30), ("tag", "none", 1): (4, 20)}
 
 
 def _is_aside(name: str, attributes: str) -> bool:
@@ -180,12 +180,13 @@ def region(blocks: list[tuple[str, Counter, bool]], weights: dict[tuple[str, str
     """[first, last) of the contiguous run of blocks with the greatest sum; of equal sums the earliest and longest."""
     best, best_at, total, first = 0.0, (0, 0), 0.0, 0
     for i, (place, (_, tokens, _)) in enumerate(zip(_places(blocks), blocks, strict=True)):
-        value = sum(n * weights[kind, place, link] for (kind, link), n in tokens.items())
+        # The tags before a block's words stand before it: a run may begin after them.
+        tags, words = (sum(n * weights[kind, place, link] for (kind, link), n in tokens.items() if kind == k) for k in ("tag", "word"))
         if place == "in":  # a short block of many tags, such as a heading, still belongs to its element
-            value = max(value, 0.01)
-        if total <= 0:
-            total, first = 0.0, i
-        total += value
+            words = max(words, 0.01 - tags)
+        if total + tags <= 0:
+            total, first, tags = 0.0, i, 0.0
+        total += tags + words
         if total > best:
             best, best_at = total, (first, i + 1)
     return best_at
