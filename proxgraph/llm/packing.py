@@ -99,10 +99,8 @@ def _pack_runs(batches: Iterator[pa.RecordBatch], capacity: int, per_source: int
 def pack(items: DataFrame, capacity: int = 2048, per_source: int = 1, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Pack (doc_id long, length long, source string, cluster long) into bins of ``capacity``; rows of ``PACKED``."""
     items = pin(items.select("doc_id", "length", "source", "cluster"))
-    totals = items.groupBy().agg(F.count(F.lit(1)).alias("rows"))
-    # One row of totals, by definition: joined so that the number of shards never passes through the driver.
-    dealt = items.join(F.broadcast(totals)).withColumn("shards", F.greatest(F.lit(1), F.ceil(F.col("rows") / shard_rows)).cast("long"))
-    dealt = dealt.withColumn("shard", F.pmod(F.xxhash64("doc_id", "length", "source", "cluster"), F.col("shards"))).drop("rows", "shards")
+    shards = items.agg(F.greatest(F.lit(1), F.ceil(F.count(F.lit(1)) / shard_rows)).cast("long")).scalar()
+    dealt = items.withColumn("shard", F.pmod(F.xxhash64("doc_id", "length", "source", "cluster"), shards))
     ordered = dealt.repartition(F.col("shard")).sortWithinPartitions("shard", F.col("doc_id").asc_nulls_last(), "length", "source", "cluster")
     return ordered.mapInArrow(lambda batches: _pack_runs(batches, capacity, per_source), PACKED)
 
