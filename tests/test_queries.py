@@ -48,7 +48,8 @@ def test_plans(spark):
 
     plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
     pushed = plan(registry.QUERIES["scan_pushed"](spark, SF))
-    assert "GreaterThan(l_quantity,45.0)" in pushed and "l_comment" not in pushed
-    assert "embedding" not in plan(registry.QUERIES["scan_projected"](spark, SF))
+    assert "PushedFilters: [IsNotNull(l_shipdate), IsNotNull(l_quantity), GreaterThanOrEqual(l_shipdate" in pushed
+    assert "ReadSchema: struct<l_orderkey:bigint,l_linenumber:int,l_quantity:double,l_shipdate:" in pushed
+    assert "ReadSchema: struct<vec_id:bigint,label:int>" in plan(registry.QUERIES["scan_projected"](spark, SF))
     assert plan(registry.QUERIES["topk_per_group"](spark, SF)).count("WindowGroupLimit") == 2
     assert "BroadcastHashJoin" in plan(registry.QUERIES["join_broadcast"](spark, SF))
