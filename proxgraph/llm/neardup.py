@@ -36,7 +36,11 @@ PLACES = 48
 BITS = 16
 #: Bytes of sets in one block of a tile.
 BLOCK_BYTES = 8 << 20
-BLOCK_ROWS = 768
+#: Rows of one block, of signatures and of sets.
+SIGN_ROWS = 8192
+BLOCK_ROWS = 2048
+#: Bits of the filter that spares most texts a shuffle; fixed, so that its size does not grow with the data.
+FILTER_BITS = 1 << 24
 
 
 def distance_bound(threshold: float, places: int = PLACES, miss: float = 1e-5) -> int:
@@ -135,7 +139,7 @@ def _key_batches(batches: Iterator[pa.RecordBatch], keys: list[tuple[int, list[i
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(nodes)], names=["bucket", "node"])
 
 
-def _tiled(placed: DataFrame, parts: DataFrame, percent: int) -> DataFrame:
+def _tiled(placed: DataFrame, parts: DataFrame) -> DataFrame:
     """Deal (bucket, node, component) to blocks, and every pair of blocks that spans components to a tile.
 
     A member goes to as many tiles as its bucket has blocks, once to each: (least part, greatest part) names the tile.
@@ -180,12 +184,26 @@ def _near_batches(batches: Iterator[pa.RecordBatch], bound: int) -> Iterator[pa.
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(near), batch.column("b").filter(near), pa.array(apart, pa.int32()).filter(near)], names=["a", "b", "apart"])
 
 
-def _set_batches(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+def _set_batches(batches: Iterator[pa.RecordBatch], width: int, bits: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Sets of the rows whose slot is in the filter."""
     for batch in batches:
+        slots = batch.column("slot").to_numpy(zero_copy_only=False).astype(np.int64)
+        hit = pa.array((bits[slots >> 6] >> (slots & 63).astype(np.uint64) & np.uint64(1)).astype(bool))
+        batch = batch.filter(hit)
         sets = [shingle_hashes(t, width).tobytes() for t in texts_of(batch.column("text"))]
         yield pa.RecordBatch.from_arrays([batch.column("node"), pa.array(sets, pa.binary())], names=["node", "shingles"])
 
 
+def _filter_bits(wanted: DataFrame) -> np.ndarray:
+    """A bitmap of hashed ids, of fixed size: built by a grouped OR, at most FILTER_BITS / 64 words reach the driver."""
+    slot = F.pmod(F.xxhash64("node"), F.lit(FILTER_BITS))
+    words = wanted.select(slot.alias("slot")).groupBy(F.shiftright("slot", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(CAST(1 AS BIGINT), CAST(slot % 64 AS INT))")).alias("bits"))
+    t = words.toArrow()
+    out = np.zeros(FILTER_BITS >> 6, np.uint64)
+    out[t.column("at").to_numpy()] = t.column("bits").to_numpy().view(np.uint64)
+    return out
+
+
 def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     common = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * common >= percent * (len(a) + len(b) - common)
@@ -302,7 +320,12 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors:
     star = pin(star.groupBy("a").agg(F.min(F.struct("apart", "b"))["b"].alias("b")))
 
     def sets_of(wanted: DataFrame) -> DataFrame:
-        return docs.withColumnRenamed("doc_id", "node").join(wanted, "node", "left_semi").dropDuplicates(["node"]).mapInArrow(lambda b: _set_batches(b, width), "node long, shingles binary")
+        """Sets of the wanted nodes. Only texts that pass the filter are hashed, and only their sets are shuffled."""
+        wanted = pin(wanted)
+        bits = _filter_bits(wanted)
+        slotted = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("node"), F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)).alias("slot"), "text")
+        found = slotted.mapInArrow(lambda b: _set_batches(b, width, bits), "node long, shingles binary")
+        return found.join(wanted, "node", "left_semi").dropDuplicates(["node"])
 
     wanted = star.select(F.col("a").alias("node")).unionByName(star.select(F.col("b").alias("node"))).distinct()
     sets = pin(sets_of(wanted))
@@ -314,14 +337,14 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors:
     placed = members.select("bucket", "node").join(known, "node", "left").select("bucket", "node", F.coalesce("component", "node").alias("component"))
     open_ = placed.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("rows"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y")).where("lo <> hi")
     open_ = open_.groupBy("rows", "x", "y").agg(F.min("bucket").alias("bucket"))
-    near = _tiled(placed, open_.select("bucket", F.ceil(F.col("rows") / BLOCK_ROWS).cast("long").alias("parts")), percent)
+    near = _tiled(placed, open_.select("bucket", F.ceil(F.col("rows") / SIGN_ROWS).cast("long").alias("parts")))
     near = near.join(nodes, "node").repartition("tile").sortWithinPartitions("tile", "node")
     # Signatures leave the members that have a partner of another component within the distance.
     needed = pin(near.mapInArrow(lambda b: _partner_batches(b, bound, percent), "bucket long, node long, component long, n long"))
     needed = needed.groupBy("bucket", "node").agg(F.min("component").alias("component"), F.min("n").alias("n"))
     heavy = needed.groupBy("bucket").agg(F.count(F.lit(1)).alias("rows"), F.sum("n").alias("total"))
     parts = F.greatest(F.ceil(F.col("rows") / BLOCK_ROWS), F.ceil(F.col("total") * 8 / BLOCK_BYTES)).cast("long")
-    tiled = pin(_tiled(needed, heavy.select("bucket", parts.alias("parts")), percent))
+    tiled = pin(_tiled(needed, heavy.select("bucket", parts.alias("parts"))))
     more = sets_of(tiled.select("node").distinct())
     tiles = tiled.join(more, "node").repartition("tile").sortWithinPartitions("tile", "node")
     late = tiles.mapInArrow(lambda b: _tile_batches(b, percent), "a long, b long")
