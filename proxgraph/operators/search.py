@@ -56,12 +56,9 @@ class Adaptive:
 
 
 def distances(x: np.ndarray, rows: np.ndarray, q: np.ndarray) -> np.ndarray:
-    total = np.zeros(len(rows))
-    part = x[rows]
-    for k in range(x.shape[1]):
-        step = part[:, k] - q[k]
-        total += step * step
-    return np.sqrt(total)
+    """Distances of some rows to a query; the running sum adds from left to right, as the Column form does."""
+    step = x[rows] - q
+    return np.sqrt(np.cumsum(step * step, axis=1)[:, -1])
 
 
 def beam(graph: Graph, q: np.ndarray, k: int, width: int, stop: str = "beam", adaptive: Adaptive | None = None, trace: list | None = None) -> tuple[list[tuple[float, int]], int, int, int]:
