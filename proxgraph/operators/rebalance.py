@@ -30,6 +30,8 @@ class Profile:
     high_q: float = 0.75
 
     def factors(self, indeg: np.ndarray) -> np.ndarray:
+        if self.kind == "shuffled":  # a placebo: the power profile of other nodes' degrees
+            return Profile("power", self.beta, self.low, self.high).factors(np.random.default_rng(1).permutation(indeg))
         if self.kind == "power":
             return np.clip(((indeg.mean() + 1) / (indeg + 1)) ** self.beta, self.low, self.high)
         if self.kind == "step":

@@ -880,3 +880,24 @@ def insights(spark, sf_dir):
         got = exact.join(e.select("src", "dst").distinct().withColumn("in", F.lit(1)), ["src", "dst"], "left").agg((F.sum(F.coalesce("in", F.lit(0))) / F.count(F.lit(1))))
         out.append(topology.skewness(topology.histogram(topology.in_degree(e, b)), 0.03).select(F.lit(kind).alias("algo"), "skew").withColumn("edge_recall", got.scalar()))
     return round6(union(out), "skew", "edge_recall")
+
+
+@query(sqlgraph.with_graph("radial64", "flat_knn", *_BFS, _GT) + "SELECT count(*) AS truths, count(*) FILTER (WHERE bfs.node IS NOT NULL) AS reached FROM (SELECT DISTINCT dst FROM gt) t LEFT JOIN bfs ON bfs.node = t.dst")
+def truth_reachability(spark, sf_dir):
+    """How many of the queries' true neighbours the control graph reaches from its entry."""
+    b, q = parts(spark, sf_dir, "radial64")
+    seen = topology.reach(builders.build(b, "flat_knn"), search.entry_medoid(b))
+    t = knn.ground_truth(q, b, 10).select(F.col("id").alias("node")).distinct().join(seen, "node", "left")
+    return t.agg(F.count(F.lit(1)).alias("truths"), F.count("hops").alias("reached"))
+
+
+@query()
+def rebalance_placebo(spark, sf_dir):
+    """Trimmed skew after factors from the true in-degrees and after factors from in-degrees dealt to the wrong nodes."""
+    b, _ = parts(spark, sf_dir, "radial64")
+    e = topology.pinned(builders.build(b, "ratio_knnpool"))
+    out = []
+    for label, profile in (("degrees", rebalance.Profile()), ("shuffled", rebalance.Profile("shuffled")), ("constant", rebalance.Profile("const"))):
+        d = topology.in_degree(rebalance.rebalance(b, e, "ratio", profile), b)
+        out.append(topology.skewness(topology.histogram(d), 0.03).select(F.lit(label).alias("factors"), "skew"))
+    return round6(union(out), "skew")

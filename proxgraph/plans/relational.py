@@ -371,3 +371,29 @@ def tvf_search(spark, sf_dir):
     index.write(path, b, builders.build(b, "refined_occlusion"), {"metric": "l2", "algo": "refined_occlusion", "most": 16})
     spark.udtf.register("graph_search", index.search_function(path, spark))
     return spark.sql("SELECT qid, rank, id, round(dist, 6) AS dist FROM graph_search(TABLE({q}), 10, 100000)", q=queries_of(s))
+
+
+@query("SELECT * FROM region")
+def scan_parquet(spark, sf_dir):
+    return table(spark, sf_dir, "region")
+
+
+@query("SELECT s.s_suppkey, c.c_custkey FROM supplier s JOIN customer c ON s.s_acctbal > c.c_acctbal AND s.s_nationkey <> c.c_nationkey WHERE c.c_custkey % 50 = 0 AND s.s_suppkey % 2 = 0")
+def join_theta_nested_loop(spark, sf_dir):
+    """No equality to join on: a nested loop over two small, filtered sides."""
+    s = table(spark, sf_dir, "supplier").where("s_suppkey % 2 = 0").select("s_suppkey", "s_acctbal", "s_nationkey")
+    c = table(spark, sf_dir, "customer").where("c_custkey % 50 = 0").select("c_custkey", "c_acctbal", "c_nationkey")
+    return s.join(c, (F.col("s_acctbal") > F.col("c_acctbal")) & (F.col("s_nationkey") != F.col("c_nationkey"))).select("s_suppkey", "c_custkey")
+
+
+@query("SELECT event_type, round((avg(v * v * v) - 3 * avg(v) * avg(v * v) + 2 * avg(v) ** 3) / var_pop(v) ** 1.5, 4) AS skew FROM (SELECT event_type, floor(value)::DOUBLE AS v FROM events) GROUP BY event_type")
+def udaf_histogram_skew(spark, sf_dir):
+    """Skewness per group by a grouped pandas function; a group's rows are its histogram, not its events."""
+    hist = table(spark, sf_dir, "events").groupBy("event_type", F.floor("value").cast("double").alias("v")).agg(F.count(F.lit(1)).alias("n"))
+
+    def moment(v, n):
+        mean = (v * n).sum() / n.sum()
+        return float(((v - mean) ** 3 * n).sum() / n.sum() / (((v - mean) ** 2 * n).sum() / n.sum()) ** 1.5)
+
+    skew = F.pandas_udf(moment, "double", F.PandasUDFType.GROUPED_AGG)
+    return hist.groupBy("event_type").agg(F.round(skew("v", "n"), 4).alias("skew"))
