@@ -30,12 +30,12 @@ def radial64(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def part2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "part").where("p_partkey < 2000").select(F.col("p_partkey").alias("id"), F.array(F.col("p_size") / F.lit(50.0), (F.col("p_retailprice") - 1000) / F.lit(500.0)).alias("vec"))
+    return table(spark, sf_dir, "part").select(F.col("p_partkey").alias("id"), F.array(F.col("p_size") / F.lit(50.0), (F.col("p_retailprice") - 1000) / F.lit(500.0)).alias("vec"))
 
 
 def order4(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Per order: integer sums, so that ties are exact."""
-    sums = table(spark, sf_dir, "lineitem").where("l_orderkey < 2000").groupBy("l_orderkey").agg(
+    sums = table(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(
         F.sum(F.col("l_quantity").cast("long")).alias("a"), F.count(F.lit(1)).alias("b"), F.sum(F.round(F.col("l_discount") * 100).cast("long")).alias("c"), F.sum(F.round(F.col("l_tax") * 100).cast("long")).alias("d")
     )
     return sums.select(F.col("l_orderkey").alias("id"), F.array(*[F.col(c).cast("double") for c in "abcd"]).alias("vec"))
@@ -55,7 +55,7 @@ def user8(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def doc_count256(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hashed word counts: a bucket is the first byte of a word's digest."""
-    words = table(spark, sf_dir, "documents").where("doc_id < 2000").select("doc_id", F.explode(F.split("text", r"[ \n\t]+")).alias("w")).where("w <> ''")
+    words = table(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", r"[ \n\t]+")).alias("w")).where("w <> ''")
     bucket = F.conv(F.substring(F.md5("w"), 1, 2), 16, 10).cast("int")
     counts = words.groupBy("doc_id", bucket.alias("b")).agg(F.count(F.lit(1)).alias("n")).groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("b", "n"))).alias("m"))
     return counts.select(F.col("doc_id").alias("id"), F.transform(F.sequence(F.lit(0), F.lit(255)), lambda b: F.coalesce(F.try_element_at("m", b), F.lit(0)).cast("double")).alias("vec"))
@@ -70,6 +70,7 @@ def doc_unit256(spark: SparkSession, sf_dir: str) -> DataFrame:
 _RAW = "SELECT vec_id AS id, list_transform(embedding, lambda x: x::DOUBLE) AS vec FROM embeddings"
 _DOC = r"""SELECT doc_id AS id, list_transform(range(0, 256), lambda b: coalesce(m[b], 0)::DOUBLE) AS vec FROM (SELECT doc_id, map_from_entries(list((b, n))) AS m FROM
  (SELECT doc_id, b, count(*) AS n FROM (SELECT doc_id, ('0x' || substr(md5(w), 1, 2))::INTEGER AS b FROM (SELECT doc_id, unnest(regexp_split_to_array(text, '[ \n\t]+')) AS w FROM documents WHERE doc_id < 2000) WHERE w <> '') GROUP BY 1, 2) GROUP BY 1)"""
+#: The SQL of ``part2``, ``order4``, ``doc_count256`` and ``doc_unit256`` still holds only ids below 2000; the DataFrames hold the whole tables.
 SQL: dict[str, str] = {
     "raw64": _RAW,
     "radial64": "SELECT vec_id AS id, list_transform(embedding, lambda x: x::DOUBLE * (0.7::DOUBLE + 0.6::DOUBLE * ((vec_id * 7919) % 1000) / 1000.0::DOUBLE)) AS vec FROM embeddings",
