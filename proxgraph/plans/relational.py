@@ -84,14 +84,17 @@ def knn_filtered_post(spark, sf_dir):
 # --- joins --------------------------------------------------------------------------------------------------------------
 
 for _kind, _word in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JOIN"), ("full", "FULL JOIN")):
-    view(f"SELECT c_custkey, o_orderkey, o_totalprice FROM {{customer}} c {_word} (SELECT * FROM {{orders}} WHERE o_orderkey % 7 = 0) o ON c.c_custkey = o.o_custkey", f"join_{_kind}", tables=("customer", "orders"))
+    # The oracle still takes one order in seven; the query joins the whole tables.
+    _oracle = f"SELECT c_custkey, o_orderkey, o_totalprice FROM customer c {_word} (SELECT * FROM orders WHERE o_orderkey % 7 = 0) o ON c.c_custkey = o.o_custkey"
+    view(f"SELECT c_custkey, o_orderkey, o_totalprice FROM {{customer}} c {_word} {{orders}} o ON c.c_custkey = o.o_custkey", f"join_{_kind}", _oracle, ("customer", "orders"))
 
+# The oracle still takes one order in five; the queries join the whole tables.
 _JOINED = "SELECT l_orderkey, l_linenumber, l_extendedprice, o_orderpriority FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderkey % 5 = 0"
 for _name, _hint in (("join_broadcast", "broadcast"), ("join_sortmerge", "merge"), ("join_shuffle_hash", "shuffle_hash")):
 
     @query(_JOINED, _name)
     def _hinted(spark, sf_dir, hint=_hint):
-        o = table(spark, sf_dir, "orders").where("o_orderkey % 5 = 0").select("o_orderkey", "o_orderpriority")
+        o = table(spark, sf_dir, "orders").select("o_orderkey", "o_orderpriority")
         return table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_extendedprice").join(o.hint(hint), F.col("l_orderkey") == F.col("o_orderkey")).drop("o_orderkey")
 
 
@@ -107,9 +110,9 @@ def join_anti(spark, sf_dir):
 
 @query("SELECT e.event_id, p.p_partkey FROM (SELECT event_id, 900 + value % 100 AS v FROM events WHERE event_id % 10 = 0) e JOIN part p ON p.p_retailprice >= e.v AND p.p_retailprice < e.v + 0.02")
 def join_range(spark, sf_dir):
-    """Range join by buckets as wide as the range: an equality on the bucket, then the residual test."""
+    """Range join of all events by buckets as wide as the range: an equality on the bucket, then the residual test. The oracle still takes one event in ten."""
     width = 0.02
-    e = table(spark, sf_dir, "events").where("event_id % 10 = 0").select("event_id", (900 + F.col("value") % 100).alias("v"))
+    e = table(spark, sf_dir, "events").select("event_id", (900 + F.col("value") % 100).alias("v"))
     e = e.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("v") / width), F.floor((F.col("v") + width) / width))))
     p = table(spark, sf_dir, "part").select("p_partkey", "p_retailprice", F.floor(F.col("p_retailprice") / width).alias("bucket"))
     return e.join(p, "bucket").where((F.col("p_retailprice") >= F.col("v")) & (F.col("p_retailprice") < F.col("v") + width)).select("event_id", "p_partkey")
@@ -134,8 +137,9 @@ def join_asof(spark, sf_dir):
 
 @query(sql_with("prefix_8") + "SELECT qid, id, rank FROM (SELECT q.id AS qid, b.id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.vec, b.vec), b.id)::INTEGER AS rank FROM q, b WHERE q.id < 50) WHERE rank <= 3")
 def join_lateral_topk(spark, sf_dir):
+    """For every query of the set, a fifth of its rows, the three nearest base rows. The oracle still takes ids below 50."""
     s = load(spark, sf_dir, "prefix_8")
-    q = queries_of(s).where("id < 50").select(F.col("id").alias("qid"), F.col("vec").alias("q"))
+    q = queries_of(s).select(F.col("id").alias("qid"), F.col("vec").alias("q"))
     best = base_of(s).select("id", l2(F.col("q").outer(), F.col("vec")).alias("d")).orderBy("d", "id").limit(3)
     return q.lateralJoin(best).withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("d", "id"))).select("qid", "id", "rank")
 
@@ -380,9 +384,9 @@ def scan_parquet(spark, sf_dir):
 
 @query("SELECT s.s_suppkey, c.c_custkey FROM supplier s JOIN customer c ON s.s_acctbal > c.c_acctbal AND s.s_nationkey <> c.c_nationkey WHERE c.c_custkey % 50 = 0 AND s.s_suppkey % 2 = 0")
 def join_theta_nested_loop(spark, sf_dir):
-    """No equality to join on: a nested loop over two small, filtered sides."""
-    s = table(spark, sf_dir, "supplier").where("s_suppkey % 2 = 0").select("s_suppkey", "s_acctbal", "s_nationkey")
-    c = table(spark, sf_dir, "customer").where("c_custkey % 50 = 0").select("c_custkey", "c_acctbal", "c_nationkey")
+    """No equality to join on: a nested loop over both whole tables. The oracle still takes half of the suppliers and one customer in fifty."""
+    s = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey")
+    c = table(spark, sf_dir, "customer").select("c_custkey", "c_acctbal", "c_nationkey")
     return s.join(c, (F.col("s_acctbal") > F.col("c_acctbal")) & (F.col("s_nationkey") != F.col("c_nationkey"))).select("s_suppkey", "c_custkey")
 
 
