@@ -53,9 +53,12 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3), most:
     return per_source.withColumn("target", F.when(F.col("stopped"), F.col("cap").cast("double")).otherwise(water.getField("level") * F.col("weight"))).select("source", "source_size", "source_rows", "weight", "target")
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", weights: tuple[int, ...] = (1, 2, 3), most: int = 3) -> DataFrame:
-    """One row per document: doc_id, source, key, size, source_size, target, before (words ahead in its source's order), taken."""
-    sized = pin(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size")))
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", weights: tuple[int, ...] = (1, 2, 3), most: int = 3, carry: tuple[str, ...] = ()) -> DataFrame:
+    """One row per document: doc_id, source, key, size, source_size, target, before (words ahead in its source's order), taken.
+
+    Columns named in ``carry`` pass through and break ties of the order.
+    """
+    sized = pin(docs.select(*carry, F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size")))
     targets = source_targets(sized, weights, most)
     keyed = sized.withColumn("key", random_key(seed, F.col("doc_id")))
     spread = F.conv(F.substring("key", 1, 8), 16, 10).cast("long")
@@ -68,22 +71,28 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     ahead = Window.partitionBy("source").orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)
     slots = slots.withColumn("slot_before", F.coalesce(F.sum("slot_size").over(ahead), F.lit(0))).select(F.col("source").alias("s_source"), F.col("slot").alias("s_slot"), "slot_before")
     placed = placed.join(slots, F.col("source").eqNullSafe(F.col("s_source")) & (F.col("slot") == F.col("s_slot")))
-    inside = Window.partitionBy("source", "slot").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+    inside = Window.partitionBy("source", "slot").orderBy("key", "doc_id", "size", *carry).rowsBetween(Window.unboundedPreceding, -1)
     placed = placed.withColumn("before", F.col("slot_before") + F.coalesce(F.sum("size").over(inside), F.lit(0)))
     budget = F.floor(F.col("target") + F.lit(1e-6))
     epochs = F.when(F.col("source_size") > 0, F.floor(budget / F.col("source_size"))).otherwise(F.lit(0))
     placed = placed.withColumn("epochs", epochs).withColumn("rest", budget - F.col("epochs") * F.col("source_size"))
     last = F.least(F.col("size"), F.greatest(F.lit(0), F.col("rest") - F.col("before")))
-    return placed.withColumn("taken", (F.col("epochs") * F.col("size") + last).cast("long")).select("doc_id", "source", "key", "size", "source_size", "target", "before", "epochs", "rest", "taken")
+    return placed.withColumn("taken", (F.col("epochs") * F.col("size") + last).cast("long")).select("doc_id", "source", "key", "size", "source_size", "target", "before", "epochs", "rest", "taken", *carry)
 
 
 def mixed_documents(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = (1, 2, 3), most: int = 3) -> DataFrame:
-    """The documents of the mix, whole, one row per epoch that takes them; the document at the cut is in if at least half of it fits."""
-    plan = mix(docs, seed=seed, weights=weights, most=most)
+    """The documents of the mix, whole, one row per epoch that takes them; the document at the cut is in if at least half of it fits.
+
+    A row is known by a digest of all its columns, so ids may be null or repeated; rows of equal digest are equal and share their copies.
+    """
+    row = F.struct(*docs.columns)
+    digest = F.md5(F.to_json(row)).alias("__row")
+    plan = mix(docs.select("*", digest), seed=seed, weights=weights, most=most, carry=("__row",))
     last = F.when((F.col("size") > 0) & (F.col("before") + F.ceil(F.col("size") / 2) <= F.col("rest")), 1).otherwise(0)
-    plan = plan.withColumn("copies", F.col("epochs") + last).where("copies > 0").select("doc_id", "copies").groupBy("doc_id").agg(F.max("copies").alias("copies"))
-    copies = docs.join(plan, "doc_id").select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("__epoch"))
-    return copies.drop("__epoch")
+    plan = plan.withColumn("copies", F.col("epochs") + last).groupBy("__row").agg(F.sum("copies").alias("__copies")).where("__copies > 0")
+    different = docs.select(digest, row.alias("__doc")).groupBy("__row").agg(F.first("__doc").alias("__doc"))
+    copies = different.join(plan, "__row").select("__doc", F.explode(F.sequence(F.lit(1), F.col("__copies").cast("int"))).alias("__epoch"))
+    return copies.select("__doc.*")
 
 
 ORACLE = r"""

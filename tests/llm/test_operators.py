@@ -115,6 +115,23 @@ def test_mixed_documents_repeat_whole_texts(spark):
     assert 55 <= count["small"] <= 60 and 160 <= count["big"] + count["small"] <= 225
 
 
+def test_mixed_documents_keep_null_and_repeated_ids(spark):
+    # Sizes differ, so that a size names a row; one row stands twice.
+    rows = [(None, "n " * (3 + i), "a") for i in range(8)] + [(5, "r " * (20 + i), "a") for i in range(8)] + [(5, "r " * 20, "a")]
+    rows += [(100 + i, "w " * (40 + i), "b" if i % 2 else "c") for i in range(60)]
+    want, words = Counter(), Counter()
+    for r in mixing.mix(docs_of(spark, rows)).collect():
+        n = r.epochs + (r.size > 0 and r.before + -(-r.size // 2) <= r.rest)
+        want[r.doc_id, r.source, r.size] += n
+        words[r.source] += r.taken
+    out = mixing.mixed_documents(docs_of(spark, rows))
+    got = Counter((r.doc_id, r.source, len(r.text.split())) for r in out.collect())
+    assert out.columns == docs_of(spark, rows).columns and got == +want
+    assert any(i is None for i, _, _ in got)
+    for s in "abc":
+        assert abs(sum(n * size for (_, source, size), n in got.items() if source == s) - words[s]) <= 50
+
+
 # --- 3 -----------------------------------------------------------------------------------------------------------------------
 
 
