@@ -1,8 +1,9 @@
 """Secret scans with DataFrame functions only.
 
-Three fixed kinds are found by pattern. A fourth kind, ``markov``, takes every long run of key characters that no
-fixed span touches, and compares two first-order character models: one of random strings, one of ordinary
-identifiers. A run is a secret if its log-likelihood ratio per character exceeds a threshold.
+Three fixed kinds are found by pattern. A fourth kind, ``markov``, takes every long run of key characters outside
+the fixed spans, and compares two first-order character models: one of random strings, one of ordinary identifiers. A
+run is a secret if its log-likelihood ratio per character exceeds a threshold; in a run that does not, so is every long
+stretch of its parts (between / _ - = +) that exceeds it.
 
 Spark has no function that gives the places of all matches, so matches are bracketed by two control characters and the
 places are read off the lengths of the parts. Those two characters are first swapped for another control character in
@@ -34,6 +35,9 @@ HEX_LEAST = 24
 RUN = r"[A-Za-z0-9+/_=-]{20,}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 THRESHOLD = 0.35
+RUN_LEAST = 20
+#: A stretch ends where its sum has fallen this far below its best.
+DROP = 4.0
 
 #: Parts of the ordinary identifiers that the second model is trained on.
 PARTS = (
@@ -113,12 +117,67 @@ def _class_ratio(x: str, y: str, r: int, tr: int, o: int, to: int) -> float:
     return math.log(p_random / p_usual)
 
 
-def _run_ratio(run: Column, table: Column) -> Column:
-    """Mean log ratio over the pairs of a run. Codes are places in the alphabet; the table is one literal array."""
+def _run_sum(run: Column, table: Column) -> tuple[Column, Column]:
+    """Sum of log ratios over the pairs of a run, and their number. Codes are places in the alphabet; the table is one literal array."""
     size = len(ALPHABET)
     codes = F.transform(F.split(run, ""), lambda c: F.instr(F.lit(ALPHABET), c) - 1)
     pairs = F.zip_with(F.slice(codes, 1, F.size(codes) - 1), F.slice(codes, 2, F.size(codes) - 1), lambda x, y: F.get(table, x * size + y))
-    return F.aggregate(pairs, F.lit(0.0).cast("double"), lambda s, v: s + v) / F.greatest(F.size(pairs), F.lit(1))
+    return F.aggregate(pairs, F.lit(0.0).cast("double"), lambda s, v: s + v), F.size(pairs)
+
+
+def _run_ratio(run: Column, table: Column) -> Column:
+    """Mean log ratio over the pairs of a run."""
+    total, pairs = _run_sum(run, table)
+    return total / F.greatest(pairs, F.lit(1))
+
+
+def _stretches(run: Column, first: Column, table: Column, threshold: float) -> Column:
+    """Spans of the long stretches of whole parts of a run whose sums over the threshold are greatest; one pass over the parts."""
+
+    def scored(part: Column) -> Column:
+        core = F.regexp_replace(part, "[/_=+-]$", "")
+        total, pairs = _run_sum(core, table)
+        return F.struct(F.length(part).alias("n"), F.length(core).alias("c"), (total - pairs * threshold).alias("g"))
+
+    zero = F.lit(0.0).cast("double")
+    span = "struct<s:int,e:int,n:int>"
+    start = F.struct(first.cast("int").alias("at"), zero.alias("sum"), first.cast("int").alias("from"), zero.alias("best"), F.lit(0).alias("s"), F.lit(0).alias("e"), F.array().cast(f"array<{span}>").alias("found"))
+
+    def with_best(state: Column) -> Column:
+        long = (state["best"] > 0) & (state["e"] - state["s"] >= RUN_LEAST)
+        here = F.struct(state["s"].alias("s"), state["e"].alias("e"), (state["e"] - state["s"]).alias("n"))
+        return F.when(long, F.concat(state["found"], F.array(here))).otherwise(state["found"])
+
+    def step(state: Column, part: Column) -> Column:
+        fresh = state["sum"] <= 0
+        total = F.when(fresh, part["g"]).otherwise(state["sum"] + part["g"])
+        begin = F.when(fresh, state["at"]).otherwise(state["from"])
+        better = total > state["best"]
+        over = ~better & ((total <= 0) | (total < state["best"] - DROP))
+        return F.struct(
+            (state["at"] + part["n"]).alias("at"),
+            F.when(over, zero).otherwise(total).alias("sum"),
+            begin.alias("from"),
+            F.when(over, zero).when(better, total).otherwise(state["best"]).alias("best"),
+            F.when(better, begin).otherwise(state["s"]).alias("s"),
+            F.when(better, state["at"] + part["c"]).otherwise(state["e"]).alias("e"),
+            F.when(over, with_best(state)).otherwise(state["found"]).alias("found"),
+        )
+
+    return F.aggregate(F.transform(F.split(run, "(?<=[/_=+-])"), scored), start, step, with_best)
+
+
+def _without(text: Column, spans: Column) -> Column:
+    """The text with every character of the spans, which are ordered by start, swapped for one that no pattern matches."""
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
+
+    def step(state: Column, m: Column) -> Column:
+        begin = F.greatest(state["at"], m["s"])
+        end = F.greatest(state["at"], m["e"])
+        pieces = F.array(F.substring(text, state["at"] + 1, begin - state["at"]), F.repeat(F.lit(OTHER), end - begin))
+        return F.struct(end.alias("at"), F.concat(state["out"], pieces).alias("out"))
+
+    return F.aggregate(spans, start, step, lambda s: F.concat(F.array_join(s["out"], ""), F.substring(text, s["at"] + 1, F.length(text))))
 
 
 def span_columns(docs: DataFrame, table: dict[tuple[str, str], float], text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -128,27 +187,31 @@ def span_columns(docs: DataFrame, table: dict[tuple[str, str], float], text_col:
     # Cheap tests first: most texts hold none of the words, so the costly patterns never run on them.
     low = F.lower(F.col("__t"))
     has_word = reduce(lambda p, w: p | low.contains(w), ASSIGN_WORDS[1:], low.contains(ASSIGN_WORDS[0]))
-    long_hex, long_run = F.col("__t").rlike("[0-9a-f]{%d}" % HEX_LEAST), F.col("__t").rlike(RUN)
+    long_hex, long_run = F.col("__t").rlike("[0-9a-f]{%d}" % HEX_LEAST), F.col("__free").rlike(RUN)
     out = docs.withColumn("__t", text)
     kinds = (
         ("__assign", has_word, ASSIGN, "1", ASSIGN_LEAST),
         ("__access", F.col("__t").contains("AKIA"), ACCESS, "0", ACCESS_LEAST),
         ("__hex", long_hex, "[0-9a-f]{%d,}" % HEX_LEAST, "0", HEX_LEAST),
-        ("__run", long_run, RUN, "0", 0),
     )
     for name, there, pattern, group, least in kinds:
         out = out.withColumn(name, F.when(there, _at_least(_with_spans(F.col("__t"), pattern, group), least)).otherwise(none))
     ratios = F.array(*[F.lit(float(table[x, y])) for x in ALPHABET for y in ALPHABET])
-    base = F.concat("__assign", "__access", "__hex")
-    free = F.filter("__run", lambda r: ~F.exists(base, lambda m: (m["s"] < r["e"]) & (m["e"] > r["s"])))
-    scored = F.filter(free, lambda r: _run_ratio(F.substring(F.col("__t"), r["s"] + 1, r["e"] - r["s"]), ratios) > threshold)
-    out = out.withColumn("__markov", F.when(F.size("__run") > 0, scored).otherwise(none))
+    base = F.array_sort(F.concat("__assign", "__access", "__hex"))
+    out = out.withColumn("__free", F.when((F.size(base) > 0) & F.col("__t").rlike(RUN), _without(F.col("__t"), base)).otherwise(F.col("__t")))
+    out = out.withColumn("__run", F.when(long_run, _with_spans(F.col("__free"), RUN, "0")).otherwise(none))
+
+    def found(r: Column) -> Column:
+        run = F.substring(F.col("__t"), r["s"] + 1, r["e"] - r["s"])
+        return F.when(_run_ratio(run, ratios) > threshold, F.array(r)).otherwise(_stretches(run, r["s"], ratios, threshold))
+
+    out = out.withColumn("__markov", F.when(F.size("__run") > 0, F.flatten(F.transform("__run", found))).otherwise(none))
 
     def tagged(name: str, rank: int, kind: str) -> Column:
         return F.transform(name, lambda m: F.struct(m["s"].alias("s"), F.lit(rank).alias("k"), m["e"].alias("e"), F.lit(kind).alias("kind")))
 
     spans = F.concat(tagged("__assign", 0, "assign"), tagged("__access", 1, "access"), tagged("__hex", 2, "hex"), tagged("__markov", 3, "markov"))
-    return out.withColumn("__spans", F.array_sort(spans)).drop("__t", "__run")
+    return out.withColumn("__spans", F.array_sort(spans)).drop("__t", "__free", "__run")
 
 
 def _listed(spans: Column) -> Column:
