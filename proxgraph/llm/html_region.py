@@ -3,7 +3,8 @@
 A page is read once into tokens: words and tags. Words count for the region and tags against it, by weights that are
 log ratios learnt from labelled pages; a linear scan finds the contiguous run of blocks of the greatest sum. Elements
 that never hold the article (menus, footers, forms, scripts, notices, comments of readers ...) lie outside every region:
-they are cut out of it wherever they stand.
+they are cut out of it wherever they stand. Words in class or id only make an element one of these if it is no main
+element, holds none and no main heading inside one, and has at most half of the page's words.
 
 Labelled pages are those with exactly one ``article`` or ``main`` element: tokens in it are content, others are not.
 The learnt weights depend on where a token stands: in such an element, on a page that has one but outside it, or on a
@@ -32,7 +33,7 @@ from pyspark.sql import functions as F
 from proxgraph.llm.shared import small_batches, texts_of
 
 #: Elements whose text is never shown, or is raw.
-RAW = frozenset("script style noscript template textarea title iframe object svg math noembed noframes xmp".split())
+RAW = frozenset("script style noscript template textarea title iframe object annotation annotation-xml metadata desc noembed noframes xmp".split())
 #: Elements that never hold the article's text.
 ASIDE = frozenset("nav footer aside form header menu dialog button select option fieldset head figure-ad".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
@@ -57,21 +58,23 @@ CLOSES = {"p": ("p",), "li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "t
 PRIOR = {("word", "in", 0): (40, 4), ("word", "out", 0): (2, 40), ("word", "none", 0): (30, 6), ("word", "in", 1): (20, 10), ("word", "out", 1): (2, 40), ("word", "none", 1): (4, 20), ("tag", "in", 0): (10, 12), ("tag", "out", 0): (1, 40), ("tag", "none", 0): (8, 12), ("tag", "in", 1): (5, 8), ("tag", "out", 1): (1, 30), ("tag", "none", 1): (4, 20)}
 
 
-def _is_aside(name: str, attributes: str) -> bool:
+def _is_aside(name: str, attributes: str) -> tuple[bool, bool]:
+    """Whether an element is an aside for certain, and whether its class or id only says so."""
     if name in ASIDE:
-        return True
+        return True, False
     if name in ("html", "body", "main") or not attributes:
-        return False
+        return False, False
+    marked = False
     for m in ATTRIBUTE.finditer(attributes):
         key = (m[1] or m[5] or "").lower()
         value = (m[2] or m[3] or m[4] or "").lower()
         if key == "hidden" or (key == "aria-hidden" and value == "true") or (key == "role" and value in ROLES):
-            return True
-        if key in ("class", "id") and any(w in MARKS for w in re.split(r"[^a-z]+", value)):
-            return True
+            return True, False
+        if key in ("class", "id") and name not in MAIN and any(w in MARKS for w in re.split(r"[^a-z]+", value)):
+            marked = True
         if key == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value):
-            return True
-    return False
+            return True, False
+    return False, marked
 
 
 def blocks_of(page: str) -> list[tuple[str, Counter, bool]]:
@@ -79,26 +82,23 @@ def blocks_of(page: str) -> list[tuple[str, Counter, bool]]:
 
     A tag is counted with the block that it opens or closes into.
     """
-    open_: list[tuple[str, bool]] = []  # (name, aside) of elements in force
-    aside = inside = links = 0
-    out: list[tuple[str, Counter, bool]] = []
-    text: list[str] = []
-    tags = Counter()
+    open_: list[tuple[str, bool, int]] = []  # (name, aside, mark in force outside it) of elements in force
+    aside = inside = links = mark = 0
+    # Marks are elements that their class or id names an aside; mark 0 is the page. Which are cut is known at the page's end.
+    parents, words, spared = [0], [0], [True]
+    seen: list[tuple[str | None, int, int, int]] = []  # (text, or none for a tag; words, or -1 at a block's end; in a link or inside; mark)
 
     def flush() -> None:
-        nonlocal tags
-        joined = SPACE.sub(" ", "".join(text)).strip()
-        text.clear()
-        if joined:
-            out.append((joined, tags, inside > 0))
-            tags = Counter()
+        seen.append((None, -1, inside > 0, 0))
 
     def close(at: int) -> None:
-        nonlocal aside, inside, links
-        for name, was_aside in open_[at:]:
+        nonlocal aside, inside, links, mark
+        for name, was_aside, _ in open_[at:]:
             aside -= was_aside
             inside -= name in MAIN
             links -= name == "a"
+        if at < len(open_):
+            mark = open_[at][2]
         del open_[at:]
 
     at, size = 0, len(page)
@@ -108,10 +108,9 @@ def blocks_of(page: str) -> list[tuple[str, Counter, bool]]:
         if m[4] is not None:
             if not aside:
                 piece = html.unescape(m[4])
-                text.append(piece)
                 n = len(piece.split())
-                if n:
-                    tags["word", 1 if links else 0] += n
+                words[mark] += n
+                seen.append((piece, n, 1 if links else 0, mark))
             continue
         if m[2] is None:
             continue
@@ -126,7 +125,7 @@ def blocks_of(page: str) -> list[tuple[str, Counter, bool]]:
                 if open_[i][0] in MAIN and name not in ("body", "html", "main", "article", "section", "div"):
                     break
             if not aside:
-                tags["tag", 1 if links else 0] += 1
+                seen.append((None, 0, 1 if links else 0, mark))
             continue
         if name in RAW:
             if not m[3].rstrip().endswith("/"):
@@ -143,19 +142,51 @@ def blocks_of(page: str) -> list[tuple[str, Counter, bool]]:
                 if open_[i][0] in ("article", "main", "section", "div", "table", "ul", "ol", "dl", "body", "nav", "footer", "header", "aside", "form", "blockquote"):
                     break
         if not aside:
-            tags["tag", 1 if links else 0] += 1
+            seen.append((None, 0, 1 if links else 0, mark))
         if name in VOID or m[3].rstrip().endswith("/"):
             continue
-        mark = _is_aside(name, m[3])
+        certain, marked = _is_aside(name, m[3])
         if name == "header" and inside:  # the article's own heading
-            mark = False
+            certain = marked = False
         if name == "body" and aside:  # an unclosed head ends here
             close(0)
-        open_.append((name, mark))
-        aside += mark
+        open_.append((name, certain, mark))
+        aside += certain
         inside += name in MAIN and not aside
         links += name == "a"
+        if marked and not aside:
+            parents.append(mark)
+            words.append(0)
+            spared.append(False)
+            mark = len(parents) - 1
+        if not aside and (name in MAIN or (name == "h1" and inside)):
+            spared[mark] = True
     flush()
+    for i in range(len(parents) - 1, 0, -1):
+        words[parents[i]] += words[i]
+        spared[parents[i]] |= spared[i]
+    cut = [False]
+    for i in range(1, len(parents)):
+        cut.append(cut[parents[i]] or not (spared[i] or 2 * words[i] > words[0]))
+
+    out: list[tuple[str, Counter, bool]] = []
+    text: list[str] = []
+    tags = Counter()
+    for piece, n, flag, at in seen:
+        if n < 0:
+            joined = SPACE.sub(" ", "".join(text)).strip()
+            text.clear()
+            if joined:
+                out.append((joined, tags, flag))
+                tags = Counter()
+        elif cut[at]:
+            continue
+        elif piece is None:
+            tags["tag", flag] += 1
+        else:
+            text.append(piece)
+            if n:
+                tags["word", flag] += n
     return out
 
 

@@ -402,6 +402,18 @@ def test_main_text():
     assert html_region.extract("a < b and <i>c</i>", weights) == "a < b and c"
 
 
+def test_marked_wrappers_do_not_lose_the_article():
+    weights = html_region.weights_from({})
+    inner = "<div class='article-header'><h1>The head</h1></div><p>One two three four five.<div class='ad'>Buy now</div><p>E is <math><mi>m</mi></math> c."
+    want = "The head\nOne two three four five.\nE is m c."
+    for name in ("article class='post category-social comments-open'", "main id='search'", "article"):
+        article = f"<{name}>{inner}</{name.split()[0]}>"
+        for page in (article, f"<div class='layout with-sidebar'>{article}</div>", f"<body><div id='header'>Site</div><section class='related'><div class='ad-free'>{article}</div></section><div class='comments'>First</div>"):
+            assert html_region.extract(page, weights) == want
+    page = "<div class='sidebar-left'><p>" + "word " * 40 + "<div class='share'>Share this</div></div><div class='related'><p>Other page</div>"
+    assert html_region.extract(page, weights) == ("word " * 40).strip()
+
+
 def test_region_is_the_best_run():
     rng = np.random.default_rng(6)
     weights = {(k, p, link): (1.0 if k == "word" else -1.0) for k in ("word", "tag") for p in ("in", "out", "none") for link in (0, 1)}
