@@ -110,10 +110,14 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.05) -> np.ndarray:
     return w
 
 
-def train(rows: list[tuple[str, int]]) -> CompressionModel:
-    """Fit from (text, label): even rows build the dictionaries, odd rows calibrate."""
+def train(rows: list[tuple[str, int]], stand_for: tuple[float, float] = (1.0, 1.0)) -> CompressionModel:
+    """Fit from (text, label): even rows build the dictionaries, odd rows calibrate.
+
+    ``stand_for``: how many labelled rows each bad and each good row stands for; the intercept and the prior follow these shares.
+    """
     good, bad = ([t for t, q in rows if q == label] for label in (1, 0))
-    model = CompressionModel(prior=len(good) / len(rows) if rows else 0.5)
+    all_bad, all_good = len(bad) * stand_for[0], len(good) * stand_for[1]
+    model = CompressionModel(prior=all_good / (all_good + all_bad) if rows else 0.5)
     if len(good) < 2 or len(bad) < 2:
         return model
     kinds = outline_table()
@@ -128,6 +132,7 @@ def train(rows: list[tuple[str, int]]) -> CompressionModel:
     mean, scale = x.mean(0), x.std(0) + 1e-6
     model.mean, model.scale = mean.tolist(), scale.tolist()
     model.weights = _logistic((x - mean) / scale, np.array([q for _, q in held], float)).tolist()
+    model.weights[-1] += float(np.log(stand_for[1] / stand_for[0]))
     return model
 
 
@@ -137,7 +142,7 @@ def held_out(doc_id):
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> CompressionModel:
-    """Fit on at most ``per_class`` labelled rows of each class outside the test fold, gathered by an id digest."""
+    """Fit on at most ``per_class`` labelled rows of each class outside the test fold, gathered by an id digest; all labels are counted, so that the cap does not change the shares of the classes."""
     usable = labels.where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", F.col("quality").cast("int").alias("quality")).where("quality in (0, 1)").distinct()
     order = F.md5(F.concat(F.lit("fit:"), F.col("doc_id").cast("string")))
     picked = None
@@ -147,7 +152,9 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Compr
     # The picked labels are bounded by 2 * per_class rows, so the texts are filtered by a broadcast of that size.
     rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "quality").collect()
     rows.sort(key=lambda r: (r.doc_id, r.text or ""))
-    return train([(r.text or "", r.quality) for r in rows])
+    counts = {r.quality: r["count"] for r in usable.groupBy("quality").count().collect()}
+    bad, good = (max(1.0, counts.get(label, 0) / max(1, per_class)) for label in (0, 1))
+    return train([(r.text or "", r.quality) for r in rows], (bad, good))
 
 
 def _score_batches(batches: Iterator[pa.RecordBatch], model: CompressionModel) -> Iterator[pa.RecordBatch]:

@@ -383,6 +383,19 @@ def test_quality_edge_cases(spark, odd):
     assert quality.train([]).score([""])[0] == 0.5
 
 
+def test_quality_cap_keeps_the_shares_of_the_classes(spark):
+    good, bad = range(0, 420), range(1000, 1070)
+    labels = spark.createDataFrame([(i, 1, 0) for i in good] + [(i, 0, 0) for i in bad], "doc_id long, quality int, toxic int")
+    rows = [(i, f"good prose number {i} here " * 8, "s") for i in good] + [(i, f"@@@@ {i} #### " * 8, "s") for i in bad]
+    usable = lambda ids: sum(zlib.crc32(str(i).encode()) % 4 != 2 for i in ids)
+    n_good, n_bad = usable(good), usable(bad)
+    capped, whole = (quality.fit(docs_of(spark, rows), labels, per_class=n) for n in (20, 1000))
+    assert abs(whole.prior - n_good / (n_good + n_bad)) < 1e-9 and abs(capped.prior - whole.prior) < 1e-9
+    sample = [(f"good prose number {i} here " * 8, 1) for i in range(20)] + [(f"@@@@ {i} #### " * 8, 0) for i in range(20)]
+    even, shifted = quality.train(sample), quality.train(sample, (2.0, 12.0))
+    assert abs(shifted.weights[-1] - even.weights[-1] - np.log(6)) < 1e-9 and shifted.weights[:-1] == even.weights[:-1]
+
+
 # --- 9 -----------------------------------------------------------------------------------------------------------------------
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var t="</p><p>no</p>";</script></head><body>
