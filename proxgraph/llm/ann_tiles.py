@@ -68,22 +68,26 @@ class TopLists:
             self.score[q], self.id[q] = s[best], i[best]
 
 
-def least_copies(rows: np.ndarray, ids: np.ndarray, keep: int) -> np.ndarray:
-    """Places of rows, by ascending id, without those that come after ``keep`` equal ones."""
+def least_copies(rows: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Places of rows, by ascending id, without those that come after ``k`` equal ones even if any one id is left out."""
     order = np.argsort(ids, kind="stable")
-    seen: dict[bytes, int] = {}
+    seen: dict[bytes, list[int]] = {}  # rows kept, most of one id, the last id and its rows
     out = []
     for i in order:
-        key = rows[i].tobytes()
-        seen[key] = n = seen.get(key, 0) + 1
-        if n <= keep:
+        state = seen.setdefault(rows[i].tobytes(), [0, 0, ids[i], 0])
+        if state[2] != ids[i]:
+            state[1], state[2], state[3] = max(state[1], state[3]), ids[i], 0
+        # A query's own id is never a neighbour: of the other ids, at least this many rows come before.
+        if state[0] - state[1] < k:
             out.append(i)
+            state[0] += 1
+            state[3] += 1
     return np.array(out, np.int64)
 
 
 def search_tile(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, base: np.ndarray, k: int, chunk: int = 2048) -> tuple[TopLists, int]:
     """Best lists of the queries over the base rows of a tile, and how many pairs were recomputed."""
-    places = least_copies(base, ids, k + 1)
+    places = least_copies(base, ids, k)
     ids, base = ids[places], base[places]
     norm_q, norm_b = np.sqrt(ordered_dot(queries, queries)), np.sqrt(ordered_dot(base, base))
     cq, sq, lq, eq = quantise(queries / norm_q[:, None])

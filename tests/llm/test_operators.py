@@ -69,6 +69,24 @@ def test_ann_bounds_hold():
     assert recomputed < 20 * 200 / 2 and np.isfinite(lists.score).all()
 
 
+def test_ann_repeated_ids_leave_their_equals():
+    """One id on many equal rows does not use up the copies that its own queries need."""
+    rng = np.random.default_rng(8)
+    for _ in range(100):
+        ids = np.sort(rng.integers(0, 6, 40))
+        rows = rng.integers(0, 2, (40, 1)).astype(float)
+        kept = ann_tiles.least_copies(rows, ids, 5)
+        for q in range(6):
+            for v in (0.0, 1.0):
+                of = lambda places: [int(ids[i]) for i in places if ids[i] != q and rows[i, 0] == v][:5]
+                assert of(kept) == of(range(40))
+    x = rng.normal(size=(30, 8))
+    x[:12] = x[0]
+    ids = np.array([1] * 8 + list(range(2, 24)))
+    lists, _ = ann_tiles.search_tile(np.array([1]), x[:1], ids, x, 4)
+    assert lists.id[0].tolist() == [2, 3, 4, 5]
+
+
 # --- 2 -----------------------------------------------------------------------------------------------------------------------
 
 
