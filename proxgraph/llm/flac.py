@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from proxgraph.llm.shared import small_batches, texts_of
+from proxgraph.llm.shared import slices, texts_of
 
 BLOCK = 576
 RATE = 8000
@@ -536,7 +536,7 @@ def pcm_features(payload: bytes) -> str:
 
 
 def _encode_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, "text"):
         raw = [t.encode("utf-8", "surrogatepass") for t in texts_of(batch.column("text"))]
         media = encode_payloads([pad_payload(d) for d in raw])
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([len(d) for d in raw], pa.int64()), pa.array(media, pa.binary())], names=["doc_id", "n_bytes", "media"])
@@ -544,12 +544,11 @@ def _encode_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 
 def encode_media(docs: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, media): each text's bytes as a FLAC stream."""
-    small_batches(docs.sparkSession)
     return docs.select("doc_id", "text").mapInArrow(_encode_batches, "doc_id long, n_bytes long, media binary")
 
 
 def _pcm_batches(batches: Iterator[pa.RecordBatch], per_block: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, "media"):
         for doc_id, stream in zip(batch.column("doc_id").to_pylist(), batch.column("media").to_pylist(), strict=True):
             _, seek, _ = metadata(stream)
             pcm = decode_payloads([stream])[0]
@@ -564,7 +563,6 @@ def _pcm_batches(batches: Iterator[pa.RecordBatch], per_block: int) -> Iterator[
 
 def pcm_blocks(media: DataFrame, per_block: int = 16) -> DataFrame:
     """(doc_id, media) to PCM blocks of ``per_block`` frames, each with its sample offset and its place in the stream."""
-    small_batches(media.sparkSession)
     return media.select("doc_id", "media").mapInArrow(lambda b: _pcm_batches(b, per_block), PCM)
 
 
@@ -588,12 +586,11 @@ def digest_rows(ids: pa.Array, texts: list[str]) -> pa.RecordBatch:
 
 
 def _digest_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, "text"):
         if batch.num_rows:
             yield digest_rows(batch.column("doc_id"), texts_of(batch.column("text")))
 
 
 def media_digests(docs: DataFrame) -> DataFrame:
     """Store each text as FLAC, read the stored bytes back and describe both; streams live only as long as their batch."""
-    small_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_digest_batches, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")

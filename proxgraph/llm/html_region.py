@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from proxgraph.llm.shared import small_batches, texts_of
+from proxgraph.llm.shared import slices, texts_of
 
 #: Elements whose text is never shown, or is raw.
 RAW = frozenset("script style noscript template textarea title iframe object annotation annotation-xml metadata desc noembed noframes xmp".split())
@@ -231,7 +231,7 @@ def extract(page: str | None, weights: dict[tuple[str, str, int], float]) -> str
 
 def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total: Counter = Counter()
-    for batch in batches:
+    for batch in slices(batches, "html"):
         for page in texts_of(batch.column("html")):
             blocks = blocks_of(page)
             if any(b[2] for b in blocks) and len(re.findall(r"<(?:article|main)[\s>]", page, re.I)) == 1:
@@ -247,7 +247,6 @@ def learn(pages: DataFrame) -> dict[tuple[str, str, int], float]:
 
     Tokens of labelled pages stand for the place ``none`` as well, as if the element's tag were not there.
     """
-    small_batches(pages.sparkSession)
     found = pages.select("html").mapInArrow(_count_batches, "kind string, link int, inside boolean, n long").groupBy("kind", "link", "inside").agg(F.sum("n").alias("n")).collect()
     n = {(r.kind, r.link, r.inside): r.n for r in found}
     counts = {}
@@ -262,14 +261,13 @@ def learn(pages: DataFrame) -> dict[tuple[str, str, int], float]:
 
 
 def _extract_batches(batches: Iterator[pa.RecordBatch], weights: dict) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, "html"):
         out = [extract(p, weights) for p in texts_of(batch.column("html"))]
         yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(out, pa.string()), pa.array([len(t) for t in out], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
 
 def main_text(pages: DataFrame, weights: dict | None = None) -> DataFrame:
     """Per page: page_id, url, text, n_chars."""
-    small_batches(pages.sparkSession)
     weights = learn(pages) if weights is None else weights
     slim = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), "html")
     return slim.mapInArrow(lambda b: _extract_batches(b, weights), "page_id long, url string, text string, n_chars long")

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from proxgraph.llm.shared import WORD, keyed_runs, pin, small_batches, texts_of, worker_cache
+from proxgraph.llm.shared import WORD, keyed_runs, pin, slices, texts_of, worker_cache
 
 PLACES = 48
 BITS = 16
@@ -118,7 +118,7 @@ def place_seeds(places: int = PLACES) -> np.ndarray:
 
 def _sign_batches(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
     seeds = place_seeds()
-    for batch in batches:
+    for batch in slices(batches, "text"):
         sizes, digests, signs = [], [], []
         for text in texts_of(batch.column("text")):
             h = shingle_hashes(text, width)
@@ -186,7 +186,7 @@ def _near_batches(batches: Iterator[pa.RecordBatch], bound: int) -> Iterator[pa.
 
 def _set_batches(batches: Iterator[pa.RecordBatch], width: int, bits: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Sets of the rows whose slot is in the filter."""
-    for batch in batches:
+    for batch in slices(batches, "text"):
         slots = batch.column("slot").to_numpy(zero_copy_only=False).astype(np.int64)
         hit = pa.array((bits[slots >> 6] >> (slots & 63).astype(np.uint64) & np.uint64(1)).astype(bool))
         batch = batch.filter(hit)
@@ -298,8 +298,6 @@ def components(links: DataFrame) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors: int = 1, miss: float = 1e-5) -> DataFrame:
     """Per row: doc_id, n_shingles, component_id (least id reachable over links of at least ``percent``), kept."""
-    spark = docs.sparkSession
-    small_batches(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     bound = distance_bound(percent / 100, miss=miss)
     keys = chunk_keys(bound, errors)

@@ -24,7 +24,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from proxgraph.llm.shared import small_batches, texts_of, worker_cache
+from proxgraph.llm.shared import slices, texts_of, worker_cache
 
 #: How the tokenizer file splits text; a fixed pattern of that file.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -134,7 +134,7 @@ def _chunk_counts(chunk: str, machine: LongestMatch, words) -> int:
 def _count_batches(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.RecordBatch]:
     machine, words, mask = automaton(path), regex.compile(SPLIT), (1 << FIELD) - 1
     known = worker_cache().setdefault(("piece-counts", path), {})
-    for batch in batches:
+    for batch in slices(batches, "text"):
         rows = [[], [], []]
         for text in texts_of(batch.column("text")):
             chunks = text.split()  # no piece crosses white space
@@ -153,5 +153,4 @@ def _count_batches(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.
 
 def count_tokens(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     """Per row: doc_id, n_words, n_tokens (unknown words count one), n_unknown."""
-    small_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lambda b: _count_batches(b, tokenizer_path), "doc_id long, n_words long, n_tokens long, n_unknown long")

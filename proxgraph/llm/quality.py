@@ -23,7 +23,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from proxgraph.llm.shared import small_batches, texts_of
+from proxgraph.llm.shared import slices, texts_of
 
 LEVEL = 3
 DICT_BYTES = 64 * 1024
@@ -158,7 +158,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Compr
 
 
 def _score_batches(batches: Iterator[pa.RecordBatch], model: CompressionModel) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, "__text"):
         scores = model.score(texts_of(batch.column("__text")))
         kept = [n for n in batch.schema.names if n != "__text"]
         yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in kept], pa.array(scores, pa.float64())], names=[*kept, "score"])
@@ -166,7 +166,6 @@ def _score_batches(batches: Iterator[pa.RecordBatch], model: CompressionModel) -
 
 def score(docs: DataFrame, model: CompressionModel, keep: list[str] | None = None, text_col: str = "text") -> DataFrame:
     """``keep`` columns of every row plus ``score``."""
-    small_batches(docs.sparkSession)
     keep = docs.columns if keep is None else keep
     slim = docs.select(*[F.col(c) for c in keep if c != "score"], F.col(text_col).alias("__text"))
     schema = slim.drop("__text").withColumn("score", F.lit(0.0)).schema

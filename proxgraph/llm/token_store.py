@@ -1,7 +1,7 @@
 """Token ids in binary shards, with Elias-Fano document boundaries.
 
-Documents are range-partitioned and sorted by id; a task streams its documents through the tokenizer into one shard
-file, ids as little-endian integers (two bytes if the vocabulary allows, else four). A shard ends with two
+Documents are encoded where they are read; their ids, little-endian integers of two bytes if the vocabulary allows, else
+four, are range-partitioned and sorted by document id, and a task streams them into one shard file. A shard ends with two
 Elias-Fano sequences, the ends of its documents in the id array and their doc_ids, and a footer that finds them. A
 select on the sequence gives any document's offset in about two bits more than its share of the range, with no
 table of 64-bit offsets.
@@ -9,8 +9,8 @@ table of 64-bit offsets.
 Files are written beside their final name and moved, so that a repeated or speculative task leaves one whole file.
 
 Edge cases: null and empty texts are one end id; null ids come first and are counted in the footer; rows of equal id
-are ordered by text, which fixes their places; very long texts pass through one at a time; an empty table writes
-no shard and gives no rows.
+are ordered by a digest of their text, then by their ids, which fixes their places; very long texts pass through one at a
+time; an empty table writes no shard and gives no rows; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -28,13 +28,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from proxgraph.llm.piece_counts import byte_signs
-from proxgraph.llm.shared import fresh_dir, open_fs, pin, small_batches, texts_of, worker_cache
+from proxgraph.llm.shared import fresh_dir, open_fs, pin, slices, texts_of, worker_cache
 
 MAGIC = b"PGTOK1\0\0"
 END_ID = 2
 #: Every so many set bits the select structure keeps a place.
 SAMPLE = 256
-ROWS = "doc_id long, local_start long, n_tokens long, ids_crc32 long, shard long"
 CACHE_WORDS = 1_000_000
 
 
@@ -104,6 +103,18 @@ class EliasFano:
         return cls(head["n"], head["low_bits"], low, high, samples)
 
 
+class _Numbers(dict):
+    """Numbers keys in the order in which they are first asked for."""
+
+    def __init__(self):
+        self.fresh: list[str] = []
+
+    def __missing__(self, key: str) -> int:
+        self[key] = n = len(self)
+        self.fresh.append(key)
+        return n
+
+
 class WordEncoder:
     """Ids of texts by a tokenizer whose ids of white-space separated words do not depend on each other.
 
@@ -120,7 +131,8 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, int] = {}
+        self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
+        self.known = _Numbers()
         self.flat = np.empty(1 << 20, np.uint32)
         self.starts = np.zeros(1 << 18, np.int64)
         self.size = 0
@@ -131,11 +143,13 @@ class WordEncoder:
         tried = ("the", "zxqvw", "straße", "çéàñ", "überkeitñ")
         self.by_model = all(self._merged(w) == self.tokenizer.encode(w, add_special_tokens=False).ids for w in tried)
 
-    def _add(self, words: list[str], ids: list[list[int]]) -> None:
-        if not words:
-            return
-        k, lengths = len(self.known), np.fromiter(map(len, ids), np.int64, len(ids))
-        while k + len(words) >= len(self.starts):
+    def _learn(self, words: list[str]) -> None:
+        """Append the ids of new words. A run of letters is one piece for the tokenizer and goes to its merges directly; other words go in whole."""
+        direct = [self.by_model and w.isalpha() for w in words]
+        rest = iter(self.tokenizer.encode_batch_fast([w for w, d in zip(words, direct, strict=True) if not d], add_special_tokens=False))
+        ids = [self._merged(w) if d else next(rest).ids for w, d in zip(words, direct, strict=True)]
+        k, lengths = len(self.known) - len(words), np.fromiter(map(len, ids), np.int64, len(ids))
+        while len(self.known) >= len(self.starts):
             self.starts = np.append(self.starts, np.zeros(len(self.starts), np.int64))
         total = int(lengths.sum())
         while self.size + total > len(self.flat):
@@ -143,48 +157,53 @@ class WordEncoder:
         self.flat[self.size : self.size + total] = np.fromiter(chain.from_iterable(ids), np.uint32, total)
         self.starts[k + 1 : k + 1 + len(words)] = self.size + np.cumsum(lengths)
         self.size += total
-        self.known.update(zip(words, range(k, k + len(words)), strict=True))
-
-    def _learn(self, missing: set[str]) -> None:
-        """A run of letters is one piece for the tokenizer and goes to its merges directly; other words go in whole."""
-        if len(self.known) + len(missing) > CACHE_WORDS:
-            self.known.clear()
-            self.size = 0
-        letters = [w for w in missing if w.isalpha()] if self.by_model else []
-        others = list(missing.difference(letters))
-        self._add(letters, list(map(self._merged, letters)))
-        self._add(others, [e.ids for e in self.tokenizer.encode_batch_fast(others, add_special_tokens=False)])
 
     def _merged(self, letters: str) -> list[int]:
         text = letters if letters.isascii() else letters.encode().decode("latin-1").translate(self.signs)
         return [t.id for t in self.tokenizer.model.tokenize(text)]
 
-    def _gather(self, codes: list[int]) -> np.ndarray:
-        if not codes:
-            return np.empty(0, np.uint32)
-        codes = np.array(codes)
-        first = self.starts[codes]
-        lengths = self.starts[codes + 1] - first
-        ends = np.cumsum(lengths)
-        return self.flat[np.arange(ends[-1]) + np.repeat(first - (ends - lengths), lengths)]
-
-    def encode_many(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of each text; words are looked up for all texts together."""
-        split: list[list[str] | None] = []
-        for text in texts:
-            usual = self.by_word and not self.UNUSUAL.search(text)
-            # A full stop or comma between a letter and white space is a piece of its own.
-            split.append(self.ENDS.sub(r" \1", text.lower()).split() if usual else None)
-        missing = set().union(*(s for s in split if s)) - self.known.keys()
-        if missing:
-            if len(self.known) + len(missing) > CACHE_WORDS:
-                missing = set().union(*(s for s in split if s))
-            self._learn(missing)
-        known = self.known.__getitem__
-        return [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, np.uint32) if s is None else self._gather(list(map(known, s))) for t, s in zip(texts, split, strict=True)]
-
-    def encode(self, text: str) -> np.ndarray:
-        return self.encode_many([text])[0]
+    def _table(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(first place, length) of each word's ids in a table of them all; new words are learnt together."""
+        if len(self.known) > CACHE_WORDS:
+            self.known.clear()
+            self.size = 0
+        codes = np.fromiter(map(self.known.__getitem__, words), np.int64, len(words))
+        if self.known.fresh:
+            self._learn(self.known.fresh)
+            self.known.fresh = []
+        far = self.starts[codes]
+        lengths = self.starts[codes + 1] - far
+        first = np.cumsum(lengths) - lengths
+        return first, lengths, self.flat[np.arange(int(lengths.sum())) + np.repeat(far - first, lengths)]
+
+    def encode_flat(self, texts: list[str], end_id: int) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, each with the end id; how many ids each has)."""
+        words: list[str] = []
+        sizes = np.zeros(len(texts), np.int64)
+        whole: dict[int, np.ndarray] = {}
+        for i, text in enumerate(texts):
+            if self.by_word and not self.UNUSUAL.search(text):
+                # A full stop or comma between a letter and white space is a piece of its own.
+                part = self.ENDS.sub(r" \1", text.lower()).split()
+                sizes[i] = len(part)
+                words += part
+            else:
+                whole[i] = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
+        # Words of these texts get small numbers first: the large table is then asked once for each different word.
+        local = _Numbers()
+        places = np.fromiter(map(local.__getitem__, words), np.int64, len(words))
+        first, lengths, table = self._table(local.fresh)
+        first, lengths = first[places], lengths[places]
+        upto = np.concatenate([[0], np.cumsum(lengths)])
+        flat = table[np.arange(upto[-1]) + np.repeat(first - upto[:-1], lengths)]
+        ends = upto[np.cumsum(sizes)]
+        counts = np.diff(ends, prepend=0)
+        if whole:
+            parts = np.split(flat, ends[:-1])
+            for i, ids in whole.items():
+                parts[i], counts[i] = ids, len(ids)
+            flat, ends = np.concatenate(parts), np.cumsum(counts)
+        return np.insert(flat, ends, np.uint32(end_id)), counts + 1
 
 
 def encoder(path: str) -> WordEncoder:
@@ -204,26 +223,28 @@ class ShardWriter:
         self.out = self.fs.open_output_stream(self.draft)
         self.type = np.dtype("<u2" if width == 2 else "<u4")
         self.out.write(MAGIC)
-        self.ends: list[int] = []
-        self.docs: list[int] = []
+        self.ends: list[np.ndarray] = [np.empty(0, np.int64)]
+        self.docs: list[np.ndarray] = [np.empty(0, np.int64)]
         self.nulls = self.total = self.crc = 0
 
     def add(self, doc_id: int | None, ids: np.ndarray) -> None:
-        data = ids.astype(self.type).tobytes()
+        self.add_many([doc_id], np.array([len(ids)]), ids.astype(self.type).tobytes())
+
+    def add_many(self, doc_ids: list[int | None], counts: np.ndarray, data: bytes) -> None:
+        """Documents in order: their ids, how many token ids each has, and all token ids as bytes."""
         self.out.write(data)
         self.crc = zlib.crc32(data, self.crc)
-        self.total += len(ids)
-        self.ends.append(self.total)
-        if doc_id is None:
-            self.nulls += 1
-        else:
-            self.docs.append(doc_id)
+        self.ends.append(self.total + np.cumsum(counts))
+        self.total += int(counts.sum())
+        known = [d for d in doc_ids if d is not None]
+        self.nulls += len(doc_ids) - len(known)
+        self.docs.append(np.array(known, np.int64))
 
     def close(self) -> None:
-        base = self.docs[0] if self.docs else 0
-        ends = EliasFano.build(np.array(self.ends, np.uint64)).to_bytes()
-        docs = EliasFano.build(np.array([d - base for d in self.docs], np.uint64)).to_bytes()
-        footer = json.dumps({"n_docs": len(self.ends), "nulls": self.nulls, "base": base, "n_ids": self.total, "type": self.type.str, "crc": self.crc, "ends": len(ends), "docs": len(docs)}).encode()
+        known, places = np.concatenate(self.docs), np.concatenate(self.ends)
+        base = int(known[0]) if len(known) else 0
+        ends, docs = (EliasFano.build(v.astype(np.uint64)).to_bytes() for v in (places, known - base))
+        footer = json.dumps({"n_docs": len(places), "nulls": self.nulls, "base": base, "n_ids": self.total, "type": self.type.str, "crc": self.crc, "ends": len(ends), "docs": len(docs)}).encode()
         self.out.write(ends + docs + footer + len(footer).to_bytes(4, "little") + MAGIC)
         self.out.close()
         self.fs.move(self.draft, self.final)
@@ -252,46 +273,108 @@ class ShardReader:
         return np.frombuffer(self.file.read_at((self.ends.select(i) - first) * self.type.itemsize, len(MAGIC) + first * self.type.itemsize), self.type)
 
     def documents(self) -> Iterator[tuple[int | None, int, np.ndarray]]:
-        """(doc_id, start, ids) of all documents in order, by windows of the id array."""
+        """(doc_id, start, ids) of all documents in order."""
+        for docs, start, counts, window in self.windows():
+            ends = np.cumsum(counts)
+            for doc_id, a, b in zip(docs, (ends - counts).tolist(), ends.tolist(), strict=True):
+                yield doc_id, start + a, window[a:b]
+
+    def windows(self) -> Iterator[tuple[list[int | None], int, np.ndarray, np.ndarray]]:
+        """(doc_ids, start, counts, ids) of all documents in order, some documents at a time; the checksum is verified at the end."""
         ends = self.ends.all().astype(np.int64)
         docs = [None] * self.footer["nulls"] + [int(d) + self.footer["base"] for d in self.docs.all().tolist()]
         crc, at, i = 0, 0, 0
         while i < len(ends):
-            j = max(i + 1, int(np.searchsorted(ends, at + (1 << 21), "right")))
+            j = min(i + 4096, max(i + 1, int(np.searchsorted(ends, at + (1 << 21), "right"))))
             data = self.file.read_at(int(ends[j - 1] - at) * self.type.itemsize, len(MAGIC) + at * self.type.itemsize)
             crc = zlib.crc32(data, crc)
-            window = np.frombuffer(data, self.type)
-            start = at
-            for k in range(i, j):
-                yield docs[k], start, window[start - at : int(ends[k]) - at]
-                start = int(ends[k])
+            yield docs[i:j], at, np.diff(ends[i:j], prepend=at), np.frombuffer(data, self.type)
             at, i = int(ends[j - 1]), j
         if crc != self.footer["crc"]:
             raise ValueError("the id array fails its checksum")
 
 
-def _write_batches(batches: Iterator[pa.RecordBatch], folder: str, path: str, end_id: int) -> Iterator[pa.RecordBatch]:
-    from pyspark import TaskContext
+ENCODED = "shard int, doc_id long, tie long, n long, ids binary"
+#: Documents that one shard is meant to hold.
+SHARD_ROWS = 1 << 16
+
+
+class Ranges:
+    """Bounds of the shards: the least (id, tie) of each but the first, null ids before all others. One row per shard."""
+
+    def __init__(self, bounds: list[tuple[int | None, int]]):
+        self.nulls = [t for d, t in bounds if d is None]
+        self.ids, self.ties = (np.array([b[i] for b in bounds if b[0] is not None], np.int64) for i in (0, 1))
+
+    def place(self, ids: pa.Array, ties: np.ndarray) -> np.ndarray:
+        from bisect import bisect_right
+
+        missing = ids.is_null().to_numpy(zero_copy_only=False)
+        known = ids.fill_null(0).to_numpy()
+        low, out = np.searchsorted(self.ids, known, "left"), np.searchsorted(self.ids, known, "right")
+        for i in np.flatnonzero((low < out) & ~missing):  # bounds within one repeated id
+            out[i] = bisect_right(self.ties, ties[i], lo=low[i], hi=out[i])
+        out += len(self.nulls)
+        for i in np.flatnonzero(missing):
+            out[i] = bisect_right(self.nulls, ties[i])
+        return out
+
+
+def _encode_batches(batches: Iterator[pa.RecordBatch], path: str, end_id: int, ranges: Ranges) -> Iterator[pa.RecordBatch]:
+    coder = encoder(path)
+    kind = np.dtype("<u2" if coder.width == 2 else "<u4")
+    for batch in slices(batches, "text"):
+        flat, counts = coder.encode_flat(texts_of(batch.column("text")), end_id)
+        offsets = np.concatenate([[0], np.cumsum(counts)]) * kind.itemsize
+        ids = pa.Array.from_buffers(pa.binary(), len(counts), [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(flat.astype(kind))])
+        shard = ranges.place(batch.column("doc_id"), batch.column("tie").to_numpy())
+        yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int32()), batch.column("doc_id"), batch.column("tie"), pa.array(counts, pa.int64()), ids], names=["shard", "doc_id", "tie", "n", "ids"])
+
+
+def _write_batches(batches: Iterator[pa.RecordBatch], folder: str, path: str) -> Iterator[pa.RecordBatch]:
+    writer = shard = None
+    width = encoder(path).width
+
+    def closed() -> pa.RecordBatch:
+        writer.close()
+        return pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int64()), "n_docs": pa.array([sum(map(len, writer.ends))], pa.int64()), "n_ids": pa.array([writer.total], pa.int64())})
 
-    coder, writer, shard = encoder(path), None, TaskContext.get().partitionId()
     for batch in batches:
-        ids = batch.column("doc_id").to_pylist()
-        for doc_id, tokens in zip(ids, coder.encode_many(texts_of(batch.column("text"))), strict=True):
-            if writer is None:
-                writer = ShardWriter(folder, f"shard-{shard:06d}.tok", 2 if coder.tokenizer.get_vocab_size() <= 1 << 16 else 4)
-            writer.add(doc_id, np.append(tokens, np.uint32(end_id)))
+        shards = batch.column("shard").to_numpy()
+        cuts = [0, *(np.flatnonzero(np.diff(shards)) + 1), batch.num_rows]
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            if a == b:
+                continue
+            if shards[a] != shard:
+                if writer is not None:
+                    yield closed()
+                shard = int(shards[a])
+                writer = ShardWriter(folder, f"shard-{shard:06d}.tok", width)
+            part = batch.slice(a, b - a)
+            writer.add_many(part.column("doc_id").to_pylist(), part.column("n").to_numpy(), b"".join(part.column("ids").to_pylist()))
     if writer is not None:
-        writer.close()
-        yield pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int64()), "n_docs": pa.array([len(writer.ends)], pa.int64()), "n_ids": pa.array([writer.total], pa.int64())})
+        yield closed()
 
 
 def write_shards(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int = END_ID, shards: int | None = None) -> DataFrame:
-    """Write all documents in ascending order of id; returns (shard, n_docs, n_ids, first), one row per shard written."""
-    small_batches(docs.sparkSession, 256)
-    narrow = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ranged = narrow.repartitionByRange(F.col("doc_id").asc_nulls_first()) if shards is None else narrow.repartitionByRange(shards, F.col("doc_id").asc_nulls_first())
-    ordered = ranged.sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.col("text").asc_nulls_first())
-    written = pin(ordered.mapInArrow(lambda b: _write_batches(b, folder, tokenizer_path, end_id), "shard long, n_docs long, n_ids long"))
+    """Write all documents in ascending order of id; returns (shard, n_docs, n_ids, first), one row per shard written.
+
+    Shards are ranges of (id, digest of the text), so that rows of one repeated id are dealt to several where they are many.
+    Their bounds come from the keys alone; texts are encoded where they are read, and only token ids are shuffled.
+    """
+    spark = docs.sparkSession
+    narrow = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tie"), F.col("text").cast("string").alias("text"))
+    keys = pin(narrow.select("doc_id", "tie"))
+    if shards is None:
+        shards = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-keys.count() // SHARD_ROWS))
+    order = (F.col("doc_id").asc_nulls_first(), F.col("tie"))
+    least = keys.repartitionByRange(shards, *order).groupBy(F.spark_partition_id()).agg(F.min(F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "tie")).alias("m"))
+    bounds = sorted((r.m.known, r.m.doc_id or 0, r.m.tie) for r in least.collect())
+    ranges = Ranges([(d if known else None, tie) for known, d, tie in bounds[1:]])
+    count = max(1, len(bounds))
+    encoded = narrow.mapInArrow(lambda b: _encode_batches(b, tokenizer_path, end_id, ranges), ENCODED)
+    ordered = encoded.repartitionById(count, "shard").sortWithinPartitions("shard", *order, "ids")
+    written = pin(ordered.mapInArrow(lambda b: _write_batches(b, folder, tokenizer_path), "shard long, n_docs long, n_ids long"))
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     return written.withColumn("first", F.coalesce(F.sum("n_ids").over(before), F.lit(0)))
 
@@ -299,24 +382,17 @@ def write_shards(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
 def _read_batches(batches: Iterator[pa.RecordBatch], folder: str) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for shard, first in zip(batch.column("shard").to_pylist(), batch.column("first").to_pylist(), strict=True):
-            rows: list[list] = [[], [], [], []]
-            for doc_id, start, ids in ShardReader(f"{folder}/shard-{shard:06d}.tok").documents():
-                for column, value in zip(rows, (doc_id, first + start, len(ids), zlib.crc32(ids.astype("<u4").tobytes())), strict=True):
-                    column.append(value)
-                if len(rows[0]) == 4096:
-                    yield _read_rows(rows)
-                    rows = [[], [], [], []]
-            if rows[0]:
-                yield _read_rows(rows)
-
-
-def _read_rows(rows: list[list]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in rows], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+            for docs, start, counts, window in ShardReader(f"{folder}/shard-{shard:06d}.tok").windows():
+                ends = np.cumsum(counts)
+                data = memoryview(np.ascontiguousarray(window, "<u4")).cast("B")
+                crcs = [zlib.crc32(data[4 * a : 4 * b]) for a, b in zip((ends - counts).tolist(), ends.tolist(), strict=True)]
+                columns = [pa.array(docs, pa.int64()), pa.array(first + start + ends - counts), pa.array(counts), pa.array(crcs, pa.int64())]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
 def read_shards(written: DataFrame, folder: str) -> DataFrame:
-    """Per document, from the files: doc_id, start, n_tokens, ids_crc32."""
-    one_each = written.select("shard", "first").repartitionByRange(F.col("shard"))
+    """Per document, from the files: doc_id, start, n_tokens, ids_crc32. As many tasks as shards."""
+    one_each = written.select("shard", "first", F.col("shard").cast("int").alias("task")).repartitionById(max(1, written.count()), "task")
     return one_each.mapInArrow(lambda b: _read_batches(b, folder), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
