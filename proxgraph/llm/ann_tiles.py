@@ -7,11 +7,13 @@ bound reaches the query's k-th best lower bound; survivors are recomputed in dou
 coordinate from left to right, and a heap keeps each query's k best. The lists of the tiles of a query are merged by
 one more grouped heap.
 
-Of equal base vectors in a tile only the k + 1 of least id can be in any answer; the others are left out beforehand.
+Of equal base vectors in a tile only those of the k + 1 least ids can be in any answer; the others are left out beforehand.
 
 Edge cases: vectors that are null, empty, zero, or hold null or non-finite components take no part, as queries or
-candidates; queries only meet vectors of their own dimension; a query with fewer than k candidates gets them all;
-repeated rows of one id count once per row but never as the query's own partner; an empty table gives no rows.
+candidates; very small and very large vectors are scaled by powers of two, which changes no score; queries only meet
+vectors of their own dimension; a query with fewer than k candidates gets them all. Where rows repeat an id, a query id
+has one list and a list names an id once, by its best score; rows of the query's own id are never in it. Null ids take no
+part; other columns, whatever their names, are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -22,6 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, FloatType
 
 QUERY_BLOCK = 4096
 BASE_BLOCK = 16384
@@ -53,42 +56,61 @@ def ordered_dot(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return total
 
 
+def rescaled(x: np.ndarray) -> np.ndarray:
+    """Rows times the power of two that brings their largest component to between 1/2 and 1: exact, and products neither vanish nor overflow."""
+    return np.ldexp(x, -np.frexp(np.abs(x).max(1))[1][:, None])
+
+
 class TopLists:
-    """The k best (score, id) of every query; ties go to the smaller id."""
+    """The k best (score, id) of every query, each id once; ties go to the smaller id."""
 
     def __init__(self, n: int, k: int):
         self.k, self.score, self.id = k, np.full((n, k), -np.inf), np.full((n, k), np.iinfo(np.int64).max)
 
     def offer(self, query: np.ndarray, score: np.ndarray, ids: np.ndarray) -> None:
-        """Merge candidates, given in any order; each query's list stays sorted."""
-        for q in np.unique(query):
-            own = query == q
-            s, i = np.append(self.score[q], score[own]), np.append(self.id[q], ids[own])
-            best = np.lexsort((i, -s))[: self.k]
-            self.score[q], self.id[q] = s[best], i[best]
+        """Merge candidates, given in ascending order of their query; each query's list stays sorted."""
+        cuts = [0, *(np.flatnonzero(np.diff(query)) + 1).tolist(), len(query)]
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            if a == b:
+                continue
+            q = query[a]
+            s, i = np.append(self.score[q], score[a:b]), np.append(self.id[q], ids[a:b])
+            order = np.lexsort((i, -s))
+            best = order[np.sort(np.unique(i[order], return_index=True)[1])[: self.k]]
+            self.score[q], self.id[q] = -np.inf, np.iinfo(np.int64).max
+            self.score[q, : len(best)], self.id[q, : len(best)] = s[best], i[best]
 
 
 def least_copies(rows: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
-    """Places of rows, by ascending id, without those that come after ``k`` equal ones even if any one id is left out."""
+    """Places of rows, by ascending id: of equal rows those of the ``k + 1`` least ids, at most ``k`` of each id."""
     order = np.argsort(ids, kind="stable")
-    seen: dict[bytes, list[int]] = {}  # rows kept, most of one id, the last id and its rows
+    seen: dict[bytes, list[int]] = {}  # different ids, the last one, and its rows
     out = []
     for i in order:
-        state = seen.setdefault(rows[i].tobytes(), [0, 0, ids[i], 0])
-        if state[2] != ids[i]:
-            state[1], state[2], state[3] = max(state[1], state[3]), ids[i], 0
-        # A query's own id is never a neighbour: of the other ids, at least this many rows come before.
-        if state[0] - state[1] < k:
+        state = seen.setdefault(rows[i].tobytes(), [0, -1, 0])
+        if state[0] == 0 or state[1] != ids[i]:
+            state[0], state[1], state[2] = state[0] + 1, ids[i], 0
+        # A query's own id is never a neighbour: of the other ids, at least k come before.
+        if state[0] <= k + 1 and state[2] < k:
             out.append(i)
-            state[0] += 1
-            state[3] += 1
+            state[2] += 1
     return np.array(out, np.int64)
 
 
+def _kth_best(low: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Each row's k-th best value over different ids; the ids are sorted."""
+    first = np.flatnonzero(np.diff(ids, prepend=ids[0] - 1))
+    if len(first) < len(ids):
+        low = np.maximum.reduceat(low, first, axis=1)
+    if low.shape[1] < k:
+        return np.full(len(low), -np.inf)
+    return np.partition(low, low.shape[1] - k, axis=1)[:, low.shape[1] - k]
+
+
 def search_tile(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, base: np.ndarray, k: int, chunk: int = 2048) -> tuple[TopLists, int]:
     """Best lists of the queries over the base rows of a tile, and how many pairs were recomputed."""
     places = least_copies(base, ids, k)
-    ids, base = ids[places], base[places]
+    ids, base, queries = ids[places], rescaled(base[places]), rescaled(queries)
     norm_q, norm_b = np.sqrt(ordered_dot(queries, queries)), np.sqrt(ordered_dot(base, base))
     cq, sq, lq, eq = quantise(queries / norm_q[:, None])
     cb, sb, _, eb = quantise(base / norm_b[:, None])
@@ -100,10 +122,7 @@ def search_tile(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, bas
         own = query_ids[:, None] == ids[part][None, :]
         low = np.where(own, -np.inf, near - error)
         # The k-th best that is sure: from the list so far or from this part's lower bounds.
-        if low.shape[1] >= k:
-            floor = np.maximum(lists.score[:, -1], np.partition(low, low.shape[1] - k, axis=1)[:, low.shape[1] - k])
-        else:
-            floor = lists.score[:, -1]
+        floor = np.maximum(lists.score[:, -1], _kth_best(low, ids[part], k))
         q, b = np.nonzero((near + error >= floor[:, None]) & ~own)
         recomputed += len(q)
         for at in range(0, len(q), 1 << 18):
@@ -134,14 +153,11 @@ def _merge(table: pa.Table, k: int) -> pa.Table:
     """The k best of many tiles' lists for each query of a group of queries."""
     import heapq
 
-    lists: dict[int, list] = {}
+    lists: dict[int, dict[int, float]] = {}
     for q, v, s in zip(*(table.column(c).to_pylist() for c in ("query_id", "vec_id", "score")), strict=True):
-        heap = lists.setdefault(q, [])
-        if len(heap) < k:
-            heapq.heappush(heap, (s, -v))
-        elif (s, -v) > heap[0]:
-            heapq.heapreplace(heap, (s, -v))
-    rows = [(q, i + 1, -v, s) for q, heap in lists.items() for i, (s, v) in enumerate(sorted(heap, reverse=True))]
+        best = lists.setdefault(q, {})
+        best[v] = max(s, best.get(v, s))
+    rows = [(q, i + 1, v, s) for q, best in lists.items() for i, (v, s) in enumerate(heapq.nsmallest(k, best.items(), key=lambda e: (-e[1], e[0])))]
     return pa.table({"query_id": pa.array([r[0] for r in rows], pa.int64()), "rank": pa.array([r[1] for r in rows], pa.int32()), "vec_id": pa.array([r[2] for r in rows], pa.int64()), "score": pa.array([r[3] for r in rows], pa.float64())})
 
 
@@ -149,8 +165,9 @@ RESULT = "query_id long, rank int, vec_id long, score double"
 
 
 def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-    """(vec_id, v) of the vectors that take part, in double precision."""
-    v = F.transform(F.col(vec_col), lambda x: x.cast("double"))
+    """(vec_id, v) of the vectors that take part, in their own precision; kernels compute in double precision."""
+    own = vectors.schema[vec_col].dataType
+    v = F.col(vec_col) if isinstance(getattr(own, "elementType", None), (FloatType, DoubleType)) else F.transform(F.col(vec_col), lambda x: x.cast("double"))
     fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0)
     return vectors.select(F.col(id_col).cast("long").alias("vec_id"), v.alias("v")).where(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & F.coalesce(fine, F.lit(False)))
 

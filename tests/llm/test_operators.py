@@ -4,6 +4,7 @@ import hashlib
 import re
 import zlib
 from collections import Counter
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -87,6 +88,47 @@ def test_ann_repeated_ids_leave_their_equals():
     assert lists.id[0].tolist() == [2, 3, 4, 5]
 
 
+def brute_nearest(rows, k, every=50):
+    """(query, rank) to vec_id: one list a query id, every id once by its best cosine, in exact fractions."""
+    best = {}
+    for i, a in rows:
+        if i % every == 0:
+            for j, b in rows:
+                if j != i:
+                    fa, fb = [[Fraction(v) for v in x] for x in (a, b)]
+                    dot = sum(x * y for x, y in zip(fa, fb, strict=True))
+                    cos = dot * abs(dot) / (sum(x * x for x in fa) * sum(x * x for x in fb))
+                    best[i, j] = max(cos, best.get((i, j), cos))
+    out = {}
+    for q in {i for i, _ in best}:
+        ranked = sorted((-s, j) for (i, j), s in best.items() if i == q)
+        out |= {(q, r): j for r, (_, j) in enumerate(ranked[:k], 1)}
+    return out
+
+
+def test_ann_repeated_rows_tiny_vectors_and_clashing_columns(spark):
+    rng = np.random.default_rng(12)
+    grid = lambda: [float(v) for v in rng.integers(-3, 4, 4)]
+    rows = [(int(i), v) for i in rng.integers(0, 40, 160) if any(v := grid())]
+    rows += [(0, rows[0][1]), (0, rows[0][1]), (50, rows[3][1]), (50, rows[4][1])]
+    rows += [(99, rows[3][1])] + [(50, rows[3][1])] * 7  # an equal vector behind many rows of the query's own id
+    rows += [(60 + i, [v * s for v in rows[i][1]]) for i in range(6) for s in (1e-170, 1e160)]
+    frame = spark.createDataFrame([(i, v, 1, 2, 3.0) for i, v in rows], "vec_id long, embedding array<double>, rank int, v int, score double")
+    want = brute_nearest(rows, 5)
+    for blocks in ((4096, 16384), (2, 17)):
+        base = ann_tiles.usable(frame, "vec_id", "embedding")
+        got = ann_tiles.nearest(base.where("vec_id % 50 = 0"), base, 5, *blocks).collect()
+        assert len(got) == len(want)
+        for r in got:
+            a, b = want[r.query_id, r.rank], r.vec_id
+            assert a == b or abs(dict_cos(rows, r.query_id, a) - dict_cos(rows, r.query_id, b)) < 1e-12  # ties but for rounding
+
+
+def dict_cos(rows, q, j):
+    unit = lambda x: np.array(x) / np.abs(x).max() / np.linalg.norm(np.array(x) / np.abs(x).max())
+    return max(float(unit(a) @ unit(b)) for i, a in rows if i == q for k, b in rows if k == j)
+
+
 # --- 2 -----------------------------------------------------------------------------------------------------------------------
 
 
