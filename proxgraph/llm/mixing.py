@@ -5,8 +5,9 @@ sizes, kept in two levels (key ranges, then rows of a range), tells how many wor
 budget buys whole epochs of the source and then the words of the order up to its remainder, to the word.
 
 Edge cases: null text has size 0 and takes nothing; sources that are null form one source, ordered last; documents
-without words belong to their source but never take; repeated rows are separate documents of equal key and share
-ranks by their order of size; an empty table gives no rows. Extra columns pass through unchanged.
+without words belong to their source but never take; null ids are an id like others; repeated rows are separate documents
+of equal key and share ranks by their order of size; an empty table gives no rows. Other columns, whatever their names, are
+not read by ``mix``; ``mixed_documents`` returns them unchanged.
 """
 
 from __future__ import annotations
@@ -56,15 +57,16 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3), most:
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", weights: tuple[int, ...] = (1, 2, 3), most: int = 3, carry: tuple[str, ...] = ()) -> DataFrame:
     """One row per document: doc_id, source, key, size, source_size, target, before (words ahead in its source's order), taken.
 
-    Columns named in ``carry`` pass through and break ties of the order.
+    Columns named in ``carry`` pass through and break ties of the order; they must not be named like the result's. The key is
+    that of the id and the text, so that rows of one repeated or missing id are dealt to all key ranges.
     """
-    sized = pin(docs.select(*carry, F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size")))
+    key = random_key(seed, F.col(id_col), F.md5(F.coalesce(F.col(text_col), F.lit(""))))
+    sized = pin(docs.select(*carry, F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), key.alias("key"), word_count(F.col(text_col)).alias("size")))
     targets = source_targets(sized, weights, most)
-    keyed = sized.withColumn("key", random_key(seed, F.col("doc_id")))
     spread = F.conv(F.substring("key", 1, 8), 16, 10).cast("long")
     same_source = F.col("d.source").eqNullSafe(F.col("t.source"))
     # The table of targets has a row per source: broadcast only if Spark finds it small, else a shuffled join that AQE splits.
-    placed = keyed.alias("d").join(targets.alias("t"), same_source).select("d.*", "t.source_size", "t.source_rows", "t.target")
+    placed = sized.alias("d").join(targets.alias("t"), same_source).select("d.*", "t.source_size", "t.source_rows", "t.target")
     ranges = F.greatest(F.lit(1), F.ceil(F.col("source_rows") / RANGE_ROWS))
     placed = placed.withColumn("slot", F.floor(spread * ranges / KEY_SPACE))
     slots = placed.groupBy("source", "slot").agg(F.sum("size").alias("slot_size"))
@@ -85,9 +87,9 @@ def mixed_documents(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...]
 
     A row is known by a digest of all its columns, so ids may be null or repeated; rows of equal digest are equal and share their copies.
     """
-    row = F.struct(*docs.columns)
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
     digest = F.md5(F.to_json(row)).alias("__row")
-    plan = mix(docs.select("*", digest), seed=seed, weights=weights, most=most, carry=("__row",))
+    plan = mix(docs.select(digest, "doc_id", "text", "source"), seed=seed, weights=weights, most=most, carry=("__row",))
     last = F.when((F.col("size") > 0) & (F.col("before") + F.ceil(F.col("size") / 2) <= F.col("rest")), 1).otherwise(0)
     plan = plan.withColumn("copies", F.col("epochs") + last).groupBy("__row").agg(F.sum("copies").alias("__copies")).where("__copies > 0")
     different = docs.select(digest, row.alias("__doc")).groupBy("__row").agg(F.first("__doc").alias("__doc"))
@@ -96,7 +98,7 @@ def mixed_documents(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...]
 
 
 ORACLE = r"""
-WITH sized AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents),
+WITH sized AS (SELECT doc_id, source, md5('mix:' || coalesce(doc_id::VARCHAR, '~') || ':' || md5(coalesce(text, ''))) AS key, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents),
 per AS (SELECT source, sum(size)::BIGINT AS source_size, count(*) AS n FROM sized GROUP BY source),
 weighed AS (SELECT *, ((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1)::BIGINT AS weight FROM per),
 sums AS (SELECT *, 3 * source_size AS cap, sum(source_size) OVER ()::BIGINT AS total, sum(weight) OVER ()::BIGINT AS all_weight,
@@ -106,7 +108,7 @@ levels AS (SELECT *, (total - cap_before)::DOUBLE / (all_weight - weight_before)
 water AS (SELECT arg_min(level, 3.0::DOUBLE * source_size / weight) AS w FROM levels WHERE level * weight < cap),
 targets AS (SELECT source, source_size, CASE WHEN level * weight >= cap THEN cap::DOUBLE ELSE (SELECT w FROM water) * weight END AS target FROM levels),
 ahead AS (SELECT d.doc_id, d.size, t.source_size, t.target,
-  coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY md5('mix:' || coalesce(d.doc_id::VARCHAR, '~')), d.doc_id NULLS FIRST, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS before
+  coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.key, d.doc_id NULLS FIRST, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS before
   FROM sized d JOIN targets t ON d.source IS NOT DISTINCT FROM t.source),
 budget AS (SELECT *, floor(target + 1e-6)::BIGINT AS budget, CASE WHEN source_size > 0 THEN floor(target + 1e-6)::BIGINT // source_size ELSE 0 END AS epochs FROM ahead)
 SELECT doc_id, size, source_size, target, (epochs * size + least(size, greatest(0, budget - epochs * source_size - before)))::BIGINT AS taken FROM budget

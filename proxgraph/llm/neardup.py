@@ -14,8 +14,8 @@ sets are one node throughout.
 
 Edge cases: null, empty and white-space texts have no shingles, size 0, and are linked with nothing; texts with fewer
 words than a shingle have one shingle, all their words; rows that repeat a doc_id verbatim give equal rows; null ids
-give a null component and are kept; where different texts carry one id they are one document, compared by the text of
-the least digest; an empty table gives no rows.
+give a null component and are kept; where different texts carry one id, each of them is compared, and all that they are
+linked with is one component; an empty table gives no rows; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -27,7 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from proxgraph.llm.shared import WORD, keyed_runs, pin, slices, texts_of, worker_cache
@@ -37,10 +37,11 @@ BITS = 16
 #: Bytes of sets in one block of a tile.
 BLOCK_BYTES = 8 << 20
 #: Rows of one block, of signatures and of sets.
-SIGN_ROWS = 8192
+SIGN_ROWS = 1024
 BLOCK_ROWS = 2048
-#: Bits of the filter that spares most texts a shuffle; fixed, so that its size does not grow with the data.
-FILTER_BITS = 1 << 24
+#: Bits of the filter that spares most texts a shuffle, for each wanted text and at most; beyond, texts are joined before they are hashed.
+FILTER_SHARE = 8
+FILTER_BITS = 1 << 28
 
 
 def distance_bound(threshold: float, places: int = PLACES, miss: float = 1e-5) -> int:
@@ -125,7 +126,7 @@ def _sign_batches(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.
             sizes.append(len(h))
             digests.append(hashlib.blake2b(h.tobytes(), digest_size=16).digest() if len(h) else None)
             signs.append(signature(h, seeds).tobytes() if len(h) else None)
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(signs, pa.binary())], names=["doc_id", "n_shingles", "digest", "sign"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("tie"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(signs, pa.binary())], names=["doc_id", "tie", "n_shingles", "digest", "sign"])
 
 
 def _key_batches(batches: Iterator[pa.RecordBatch], keys: list[tuple[int, list[int]]]) -> Iterator[pa.RecordBatch]:
@@ -184,22 +185,25 @@ def _near_batches(batches: Iterator[pa.RecordBatch], bound: int) -> Iterator[pa.
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(near), batch.column("b").filter(near), pa.array(apart, pa.int32()).filter(near)], names=["a", "b", "apart"])
 
 
-def _set_batches(batches: Iterator[pa.RecordBatch], width: int, bits: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """Sets of the rows whose slot is in the filter."""
+def _set_batches(batches: Iterator[pa.RecordBatch], width: int, bits: np.ndarray | None) -> Iterator[pa.RecordBatch]:
+    """Sets of the rows whose slot is in the filter; of all rows without one."""
     for batch in slices(batches, "text"):
-        slots = batch.column("slot").to_numpy(zero_copy_only=False).astype(np.int64)
-        hit = pa.array((bits[slots >> 6] >> (slots & 63).astype(np.uint64) & np.uint64(1)).astype(bool))
-        batch = batch.filter(hit)
+        if bits is not None:
+            slots = batch.column("slot").to_numpy(zero_copy_only=False).astype(np.int64)
+            batch = batch.filter(pa.array((bits[slots >> 6] >> (slots & 63).astype(np.uint64) & np.uint64(1)).astype(bool)))
         sets = [shingle_hashes(t, width).tobytes() for t in texts_of(batch.column("text"))]
-        yield pa.RecordBatch.from_arrays([batch.column("node"), pa.array(sets, pa.binary())], names=["node", "shingles"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("tie"), pa.array(sets, pa.binary())], names=["doc_id", "tie", "shingles"])
 
 
-def _filter_bits(wanted: DataFrame) -> np.ndarray:
-    """A bitmap of hashed ids, of fixed size: built by a grouped OR, at most FILTER_BITS / 64 words reach the driver."""
-    slot = F.pmod(F.xxhash64("node"), F.lit(FILTER_BITS))
-    words = wanted.select(slot.alias("slot")).groupBy(F.shiftright("slot", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(CAST(1 AS BIGINT), CAST(slot % 64 AS INT))")).alias("bits"))
+def _slot(size: int):
+    return F.pmod(F.xxhash64("doc_id", "tie"), F.lit(size))
+
+
+def _filter_bits(wanted: DataFrame, size: int) -> np.ndarray:
+    """A bitmap of hashed rows, built by a grouped OR: at most ``size`` / 64 words reach the driver."""
+    words = wanted.select(_slot(size).alias("slot")).groupBy(F.shiftright("slot", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(CAST(1 AS BIGINT), CAST(slot % 64 AS INT))")).alias("bits"))
     t = words.toArrow()
-    out = np.zeros(FILTER_BITS >> 6, np.uint64)
+    out = np.zeros(size >> 6, np.uint64)
     out[t.column("at").to_numpy()] = t.column("bits").to_numpy().view(np.uint64)
     return out
 
@@ -296,16 +300,24 @@ def components(links: DataFrame) -> DataFrame:
     return pin(nodes.unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("component"))).groupBy("node").agg(F.min("component").alias("component")))
 
 
-def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors: int = 1, miss: float = 1e-5) -> DataFrame:
-    """Per row: doc_id, n_shingles, component_id (least id reachable over links of at least ``percent``), kept."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+def rows_of(docs: DataFrame) -> DataFrame:
+    """(doc_id, tie, text): a digest of the text tells apart the rows of one id."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tie"), F.col("text").cast("string").alias("text"))
+
+
+def clusters(docs: DataFrame, width: int, percent: int, errors: int = 1, miss: float = 1e-5, by_id: bool = True) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, tie, n_shingles, digest) of every row, and (digest, least, component) of every different set: the least id that has it, and the least node reachable.
+
+    ``by_id``: the sets of one id are in one component.
+    """
+    docs = rows_of(docs)
     bound = distance_bound(percent / 100, miss=miss)
     keys = chunk_keys(bound, errors)
-    signed = pin(docs.mapInArrow(lambda b: _sign_batches(b, width), "doc_id long, n_shingles long, digest binary, sign binary"))
-    groups = signed.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("node"), F.min("sign").alias("sign"), F.min("n_shingles").alias("n"))
-    # One node per different set; an id that two sets claim stays with the first of them.
-    groups = pin(groups.withColumn("first", F.row_number().over(Window.partitionBy("node").orderBy("digest"))))
-    nodes = groups.where("first = 1").select("node", "n", "sign")
+    signed = pin(docs.mapInArrow(lambda b: _sign_batches(b, width), "doc_id long, tie long, n_shingles long, digest binary, sign binary"))
+    # One node per different set, numbered once and for all by the checkpoint; its row of least id stands for it.
+    groups = signed.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min(F.struct("doc_id", "tie")).alias("row"), F.min("sign").alias("sign"), F.min("n_shingles").alias("n"))
+    groups = pin(groups.withColumn("node", F.monotonically_increasing_id()))
+    nodes = groups.select("node", "n", "sign")
     filed = nodes.select("node", "sign").mapInArrow(lambda b: _key_batches(b, keys), "bucket long, node long")
     buckets = filed.groupBy("bucket").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("rows")).where("rows > 1")
     members = pin(filed.join(buckets.select("bucket", "leader"), "bucket").select("bucket", "node", "leader"))
@@ -318,17 +330,25 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors:
     star = pin(star.groupBy("a").agg(F.min(F.struct("apart", "b"))["b"].alias("b")))
 
     def sets_of(wanted: DataFrame) -> DataFrame:
-        """Sets of the wanted nodes. Only texts that pass the filter are hashed, and only their sets are shuffled."""
-        wanted = pin(wanted)
-        bits = _filter_bits(wanted)
-        slotted = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("node"), F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)).alias("slot"), "text")
-        found = slotted.mapInArrow(lambda b: _set_batches(b, width, bits), "node long, shingles binary")
-        return found.join(wanted, "node", "left_semi").dropDuplicates(["node"])
+        """(node, shingles) of the wanted nodes. Only texts that pass the filter are hashed, and only their sets are shuffled."""
+        rows = pin(wanted.join(groups.select("node", "row.doc_id", "row.tie"), "node"))
+        size = 1 << max(6, (FILTER_SHARE * rows.count()).bit_length())
+        if size <= FILTER_BITS:
+            bits, some = _filter_bits(rows, size), docs.where("doc_id IS NOT NULL").withColumn("slot", _slot(size))
+        else:
+            bits, some = None, docs.join(rows.select("doc_id", "tie"), ["doc_id", "tie"], "left_semi")
+        found = some.mapInArrow(lambda b: _set_batches(b, width, bits), "doc_id long, tie long, shingles binary")
+        return found.join(rows, ["doc_id", "tie"]).select("node", "shingles").dropDuplicates(["node"])
 
     wanted = star.select(F.col("a").alias("node")).unionByName(star.select(F.col("b").alias("node"))).distinct()
     sets = pin(sets_of(wanted))
     paired = star.join(sets.toDF("a", "set_a"), "a").join(sets.toDF("b", "set_b"), "b")
-    links = pin(paired.mapInArrow(lambda b: _confirm_batches(b, percent), "a long, b long"))
+    links = paired.mapInArrow(lambda b: _confirm_batches(b, percent), "a long, b long")
+    if by_id:
+        claims = signed.where("digest is not null and doc_id is not null").select("doc_id", "digest").distinct().join(groups.select("digest", "node"), "digest").select("doc_id", "node")
+        several = claims.groupBy("doc_id").agg(F.min("node").alias("b"), F.count(F.lit(1)).alias("sets")).where("sets > 1")
+        links = links.unionByName(claims.join(several, "doc_id").where("node <> b").select(F.col("node").alias("a"), "b"))
+    links = pin(links)
     known = components(links)
 
     # Second pass: buckets that still hold several components. Of buckets with the same members one is enough.
@@ -347,18 +367,30 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors:
     tiles = tiled.join(more, "node").repartition("tile").sortWithinPartitions("tile", "node")
     late = tiles.mapInArrow(lambda b: _tile_batches(b, percent), "a long, b long")
     final = components(pin(links.unionByName(late)))
+    return signed.drop("sign"), groups.select("digest", "node", F.col("row.doc_id").alias("least")).join(final, "node", "left").select("digest", "least", F.coalesce("component", "node").alias("component"))
 
-    reach = groups.select("digest", "node").join(final, "node", "left").select("digest", F.coalesce("component", "node").alias("component"))
-    out = signed.select("doc_id", "n_shingles", "digest").join(reach, "digest", "left")
-    component = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component", "doc_id"))
+
+def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, errors: int = 1, miss: float = 1e-5) -> DataFrame:
+    """Per row: doc_id, n_shingles, component_id (least id reachable over links of at least ``percent``), kept."""
+    signed, sets = clusters(docs, width, percent, errors, miss)
+    named = sets.groupBy("component").agg(F.min("least").alias("component_id"))
+    reach = sets.join(named, "component").select("digest", "component_id")
+    out = signed.join(reach, "digest", "left")
+    component = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """One document of each group of near duplicates: that of the least id; of rows that repeat it, one."""
-    kept = near_duplicates(docs, width, percent).where("kept").select("doc_id").distinct()
-    some = docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return some.unionByName(docs.where("doc_id is null")).select(*docs.columns)
+    """One document of each group of near duplicates: that of the least id. Different texts of one id are documents of their own
+    here, each kept unless it is near to another; of rows that repeat an id and its text, one stays; rows without an id all stay."""
+    signed, sets = clusters(docs, width, percent, by_id=False)
+    rows = signed.where("doc_id is not null").join(sets, "digest", "left")
+    # Rows without words are groups of their own.
+    apart = F.when(F.col("digest").isNull(), F.struct("doc_id", "tie"))
+    kept = rows.groupBy("component", apart.alias("apart")).agg(F.min(F.struct("doc_id", "tie")).alias("row")).select(F.col("row.doc_id").alias("id"), F.col("row.tie").alias("tie"))
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("tie"))
+    some = whole.join(kept, ["id", "tie"], "left_semi").dropDuplicates(["id", "tie"])
+    return some.unionByName(whole.where("id is null")).select("row.*")
 
 
 ORACLE = r"""

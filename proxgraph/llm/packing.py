@@ -6,8 +6,8 @@ it and goes on to looser ones until the bin's bitmaps of sources and of duplicat
 A document longer than a bin is cut into full bins and one last piece; its pieces belong to one cluster.
 
 Edge cases: null text or no words gives a piece of length 0, which takes no room but obeys the conflicts; null
-sources and null clusters conflict with nothing; rows that repeat a doc_id count as copies and never share a bin;
-an empty table gives no rows.
+sources and null clusters conflict with nothing; rows that repeat a doc_id and its text count as copies and never share a
+bin; null ids are packed like others; an empty table gives no rows; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -25,6 +25,8 @@ PACKED = "doc_id long, piece int, length long, bin_id long, position int, start
 #: Rows of one shard; its size is bounded whatever the sources and clusters are.
 SHARD_ROWS = 4096
 SHARD_BINS = 1 << 31
+#: Shards of one task, where there are many: packing is work of the processor, which the bytes of its rows don't tell.
+TASK_SHARDS = 16
 
 
 def pack_shard(ids: list, lengths: list[int], sources: list, clusters: list, capacity: int, per_source: int = 1) -> list[tuple]:
@@ -99,9 +101,12 @@ def _pack_runs(batches: Iterator[pa.RecordBatch], capacity: int, per_source: int
 def pack(items: DataFrame, capacity: int = 2048, per_source: int = 1, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Pack (doc_id long, length long, source string, cluster long) into bins of ``capacity``; rows of ``PACKED``."""
     items = pin(items.select("doc_id", "length", "source", "cluster"))
-    shards = items.agg(F.greatest(F.lit(1), F.ceil(F.count(F.lit(1)) / shard_rows)).cast("long")).scalar()
-    dealt = items.withColumn("shard", F.pmod(F.xxhash64("doc_id", "length", "source", "cluster"), shards))
-    ordered = dealt.repartition(F.col("shard")).sortWithinPartitions("shard", F.col("doc_id").asc_nulls_last(), "length", "source", "cluster")
+    shards = max(1, -(-items.count() // shard_rows))
+    tasks = min(shards, max(int(items.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-shards // TASK_SHARDS)))
+    # ``items`` is pinned, so numbering its rows salts the copies of a row the same way each time.
+    salt = F.when(F.col("doc_id").isNull(), F.monotonically_increasing_id()).otherwise(F.lit(0))
+    dealt = items.withColumn("shard", F.pmod(F.xxhash64("doc_id", "length", "source", "cluster", salt), F.lit(shards)))
+    ordered = dealt.withColumn("task", F.pmod("shard", F.lit(tasks)).cast("int")).repartitionById(tasks, "task").drop("task").sortWithinPartitions("shard", F.col("doc_id").asc_nulls_last(), "length", "source", "cluster")
     return ordered.mapInArrow(lambda batches: _pack_runs(batches, capacity, per_source), PACKED)
 
 

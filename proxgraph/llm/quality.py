@@ -9,7 +9,8 @@ the id. Labels, language, source and id are never inputs of a score.
 
 Edge cases: null and empty texts get the score that calibration gives to an empty text; rows without a usable label
 train nothing; where one class has no labels the score is the share of good labels (one half without any);
-an empty table gives no rows; repeated rows get equal scores.
+an empty table gives no rows; repeated rows get equal scores; null ids are scored and never learnt from; other columns,
+whatever their names, are kept by ``keep_good`` and not read by the rest.
 """
 
 from __future__ import annotations
@@ -158,25 +159,31 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Compr
 
 
 def _score_batches(batches: Iterator[pa.RecordBatch], model: CompressionModel) -> Iterator[pa.RecordBatch]:
-    for batch in slices(batches, "__text"):
-        scores = model.score(texts_of(batch.column("__text")))
-        kept = [n for n in batch.schema.names if n != "__text"]
-        yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in kept], pa.array(scores, pa.float64())], names=[*kept, "score"])
+    for batch in slices(batches, "text"):
+        scores = model.score(texts_of(batch.column("text")))
+        yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(scores, pa.float64())], names=["row", "score"])
 
 
-def score(docs: DataFrame, model: CompressionModel, keep: list[str] | None = None, text_col: str = "text") -> DataFrame:
-    """``keep`` columns of every row plus ``score``."""
-    keep = docs.columns if keep is None else keep
-    slim = docs.select(*[F.col(c) for c in keep if c != "score"], F.col(text_col).alias("__text"))
-    schema = slim.drop("__text").withColumn("score", F.lit(0.0)).schema
+def score(docs: DataFrame, model: CompressionModel, text_col: str = "text") -> DataFrame:
+    """(row, score): all columns of every row as one struct, so that no name can clash with the score's."""
+    slim = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(text_col).cast("string").alias("text"))
+    schema = slim.select("row", F.lit(0.0).alias("score")).schema
     return slim.mapInArrow(lambda batches: _score_batches(batches, model), schema)
 
 
 def classify(spark: SparkSession, docs: DataFrame, labels: DataFrame, cut: float = CUT) -> DataFrame:
-    scored = score(docs, fit(docs, labels), keep=["doc_id"])
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    model = fit(slim, labels)
+    rows = slim.select("doc_id", "text")
+    scored = rows.mapInArrow(lambda batches: _score_ids(batches, model), "doc_id long, score double")
     return scored.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "score", (F.col("score") >= cut).cast("int").alias("predicted"))
 
 
+def _score_ids(batches: Iterator[pa.RecordBatch], model: CompressionModel) -> Iterator[pa.RecordBatch]:
+    for batch in slices(batches, "text"):
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(model.score(texts_of(batch.column("text"))), pa.float64())], names=["doc_id", "score"])
+
+
 def keep_good(docs: DataFrame, labels: DataFrame, cut: float = CUT) -> DataFrame:
     """The documents that the classifier does not reject, with their own columns."""
-    return score(docs, fit(docs, labels)).where(F.col("score") >= cut).select(*docs.columns)
+    return score(docs, fit(docs, labels)).where(F.col("score") >= cut).select("row.*")

@@ -235,15 +235,20 @@ def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 def redact(docs: DataFrame, mask: str = "[SECRET]") -> DataFrame:
     """The documents with every span replaced by ``mask``; overlapping spans become one. ``n_chars``, if there, follows the new text."""
-    found = span_columns(docs, log_ratios(docs.sparkSession))
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    found = span_columns(whole, log_ratios(docs.sparkSession), "row.text")
+    text = F.col("row.text")
 
+    # Of spans that overlap, the first starts the mask and the greatest end so far ends it.
     def step(state: Column, m: Column) -> Column:
-        gap = F.concat(state["out"], F.substring(F.col("text"), state["at"] + 1, m["s"] - state["at"]), F.lit(mask))
-        return F.struct(F.greatest(state["at"], m["e"]).alias("at"), F.when(m["s"] >= state["at"], gap).otherwise(state["out"]).alias("out"))
+        pieces = F.concat(state["out"], F.array(F.substring(text, state["at"] + 1, m["s"] - state["at"]), F.lit(mask)))
+        return F.struct(F.greatest(state["at"], m["e"]).alias("at"), F.when(m["s"] >= state["at"], pieces).otherwise(state["out"]).alias("out"))
 
-    clean = F.aggregate("__spans", start, step, lambda s: F.concat(s["out"], F.substring(F.col("text"), s["at"] + 1, F.length("text"))))
-    out = found.withColumn("text", F.when(F.size("__spans") > 0, clean).otherwise(F.col("text")))
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
+    clean = F.aggregate("__spans", start, step, lambda s: F.concat(F.array_join(s["out"], ""), F.substring(text, s["at"] + 1, F.length(text))))
+    some = F.size("__spans") > 0
+    out = found.withColumn("__clean", F.when(some, clean).otherwise(text))
+    columns = {c: F.col("row").getField(c) for c in docs.columns} | {"text": F.col("__clean")}
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.size("__spans") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+        columns["n_chars"] = F.when(some, F.length("__clean").cast("long")).otherwise(F.col("row.n_chars"))
+    return out.select(*[columns[c].alias(c) for c in docs.columns])
