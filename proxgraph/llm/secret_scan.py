@@ -1,26 +1,37 @@
 """Secret scans with DataFrame functions only.
 
 Three fixed kinds are found by pattern. A fourth kind, ``markov``, takes every long run of key characters outside
-the fixed spans, and compares two first-order character models: one of random strings, one of ordinary identifiers. A
-run is a secret if its log-likelihood ratio per character exceeds a threshold; in a run that does not, so is every long
-stretch of its parts (between / _ - = +) that exceeds it.
+the fixed spans, and compares two first-order character models: one of random strings, one of ordinary identifiers. Secrets
+are the long stretches of a run's parts (between / _ - = +) whose log-likelihood ratio exceeds a threshold for each character;
+without one, the run itself if its mean ratio exceeds it.
+
+The models are fitted on labelled strings from a bounded sample of the documents (``sample`` rows, picked by a digest).
+Random ones are what the fixed patterns catch there, and digests in two alphabets. Ordinary ones are the sample's own words: short
+ones, long ones that stand in two documents or more, compounds of words that follow each other, and compounds of a list
+of programmers' words. Three quarters of the strings are counted; the threshold is the one that serves the rest best.
 
 Spark has no function that gives the places of all matches, so matches are bracketed by two control characters and the
 places are read off the lengths of the parts. Those two characters are first swapped for another control character in
-the text, which no pattern can match and which has the same length.
+the text, which no pattern can match and which has the same length. Folds over matches go in blocks, so that arrays which grow
+are short.
 
-Edge cases: null is the empty text; texts without matches give empty strings and zero counts; the work for one text
-is linear in its length, also for very long texts; repeated rows give equal rows.
+Edge cases: null is the empty text; texts without matches give empty strings and zero counts; the scan of one text is
+linear in its length but for the matches' block sums, the redaction takes its length once for each mask; repeated rows give
+equal rows; null ids pass through; an empty table gives no rows; other columns, whatever their names, are kept by ``redact``
+and not read by ``scan``.
 """
 
 from __future__ import annotations
 
+import math
+from collections import Counter
+from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from proxgraph.llm.shared import shared_dir  # noqa: F401  (tables are written by callers)
+from proxgraph.llm.shared import pin
 
 OPEN, CLOSE, OTHER = "\x01", "\x02", "\x03"
 #: Fixed patterns of the three base kinds, and the least length of what they must hold.
@@ -34,12 +45,18 @@ HEX_LEAST = 24
 #: Candidates of the trained kind.
 RUN = r"[A-Za-z0-9+/_=-]{20,}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
-THRESHOLD = 0.35
 RUN_LEAST = 20
+#: Documents that a fit reads, about, and how much dearer a wrong find is than a miss when the threshold is picked.
+SAMPLE = 2000
+WRONG = 20
+#: Share of the classes' part in the smoothing, and its least strength in counts: an unseen pair of letters stays likely.
+BACK_OFF, BACK_OFF_LEAST = 0.25, 20.0
+#: Matches of one block of a fold.
+FOLD = 256
 #: A stretch ends where its sum has fallen this far below its best.
 DROP = 4.0
 
-#: Parts of the ordinary identifiers that the second model is trained on.
+#: Programmers' words for ordinary identifiers, besides the words of the documents.
 PARTS = (
     "get set is has make build find load save open close read write parse format render update delete insert create "
     "user name file path index count total value list item node edge graph query result error message event handler "
@@ -48,38 +65,87 @@ PARTS = (
 ).split()
 
 
+def _folded(items: Column, first: Column, weigh, join, found: str, step) -> Column:
+    """Concatenated results of a fold over ``items`` by blocks: ``weigh`` gives what an item adds to the state ``at``, ``join`` adds it, and
+    ``step`` turns (state, item) into the next state (at, found)."""
+    n = F.size(items)
+    blocks = F.transform(F.sequence(F.lit(0), F.greatest(F.lit(0), F.ceil(n / FOLD).cast("int") - 1)), lambda b: F.slice(items, b * FOLD + 1, FOLD))
+    blocks = F.when(n > 0, blocks).otherwise(F.array(items))
+    added = F.transform(blocks, lambda block: F.aggregate(block, F.lit(0), lambda s, x: join(s, weigh(x))))
+    start = F.struct(first.cast("int").alias("at"), F.array().cast("array<int>").alias("out"))
+    starts = F.aggregate(added, start, lambda s, x: F.struct(join(s["at"], x).alias("at"), F.concat(s["out"], F.array(s["at"])).alias("out")), lambda s: s["out"])
+    empty = F.array().cast(found)
+    return F.flatten(F.zip_with(blocks, starts, lambda block, at: F.aggregate(block, F.struct(at.alias("at"), empty.alias("found")), step, lambda s: s["found"])))
+
+
+def _plus(a: Column, b: Column) -> Column:
+    return a + b
+
+
 def _with_spans(text: Column, pattern: str, least: str) -> Column:
     """Array of (start, end, inner length) of all matches: ``least`` names the counted group, 0 or 1."""
     marked = F.regexp_replace(text, pattern, f"{OPEN}$0{CLOSE}" if least == "0" else f"{OPEN}$0{CLOSE}$1{CLOSE}")
     pieces = F.split(marked, OPEN)
-    empty = F.array().cast("array<struct<s:int,e:int,n:int>>")
 
-    def step(state: Column, piece: Column) -> Column:
+    def measured(piece: Column) -> Column:
         parts = F.split(piece, CLOSE)
         matched = F.length(parts[0])
-        inner = F.length(parts[1]) if least == "1" else matched
-        rest = F.length(parts[2] if least == "1" else parts[1])
-        span = F.struct(state["at"].alias("s"), (state["at"] + matched).alias("e"), inner.alias("n"))
-        return F.struct((state["at"] + matched + rest).alias("at"), F.concat(state["found"], F.array(span)).alias("found"))
+        return F.struct(matched.alias("m"), (F.length(parts[1]) if least == "1" else matched).alias("n"), F.length(parts[2] if least == "1" else parts[1]).alias("r"))
 
-    start = F.struct(F.length(pieces[0]).alias("at"), empty.alias("found"))
-    return F.aggregate(F.slice(pieces, 2, F.greatest(F.size(pieces) - 1, F.lit(0))), start, step, lambda s: s["found"])
+    def step(state: Column, x: Column) -> Column:
+        span = F.struct(state["at"].alias("s"), (state["at"] + x["m"]).alias("e"), x["n"].alias("n"))
+        return F.struct((state["at"] + x["m"] + x["r"]).alias("at"), F.concat(state["found"], F.array(span)).alias("found"))
+
+    items = F.transform(F.slice(pieces, 2, F.greatest(F.size(pieces) - 1, F.lit(0))), measured)
+    return _folded(items, F.length(pieces[0]), lambda x: x["m"] + x["r"], _plus, "array<struct<s:int,e:int,n:int>>", step)
 
 
 def _at_least(spans: Column, least: int) -> Column:
     return F.filter(spans, lambda m: m["n"] >= least)
 
 
-def log_ratios(spark: SparkSession) -> dict[tuple[str, str], float]:
-    """Log ratio of each character pair: random strings against ordinary identifiers, both labelled samples made here.
+@dataclass(frozen=True)
+class Model:
+    """Log ratio of each character pair, the threshold, and what it does to held-out strings: the share of random ones found, the
+    share of ordinary ones taken for random, and the precision at equal shares."""
+
+    ratios: dict[tuple[str, str], float]
+    threshold: float = 0.35
+    recall: float = 0.0
+    false_rate: float = 0.0
+
+    @property
+    def precision(self) -> float:
+        return self.recall / max(self.recall + self.false_rate, 1e-300)
+
+
+def labelled_strings(docs: DataFrame, text_col: str, sample: int) -> DataFrame:
+    """(t, kind): different strings, random ones of kind 1 and ordinary ones of kind 0."""
+    spark, space = docs.sparkSession, 1 << 30
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    share = min(1.0, sample / max(1, docs.count()))
+    picked = docs.select(text.alias("t"))
+    picked = picked if share == 1.0 else picked.where(F.pmod(F.xxhash64("t"), F.lit(space)) < int(share * space))
+    caught = F.concat(F.regexp_extract_all("t", F.lit(ASSIGN), F.lit(1)), F.regexp_extract_all("t", F.lit("(" + ACCESS + ")"), F.lit(1)), F.regexp_extract_all("t", F.lit("([0-9a-f]{%d,})" % HEX_LEAST), F.lit(1)))
+    plain = reduce(lambda t, p: F.regexp_replace(t, p, " "), (ASSIGN, ACCESS, "[0-9a-f]{%d,}" % HEX_LEAST), F.col("t"))
+    words = F.filter(F.split(plain, "[^A-Za-z0-9+/_=-]+"), lambda w: w != "")
+    read = picked.select(F.array_distinct(caught).alias("caught"), words.alias("words"))
+    found = read.select(F.explode("caught").alias("t"), F.lit(1).alias("kind")).where(F.length("t") >= RUN_LEAST)
+    seen = read.select(F.explode(F.array_distinct("words")).alias("t")).groupBy("t").agg(F.count(F.lit(1)).alias("docs"))
+    common = seen.where((F.length("t") < RUN_LEAST) | (F.col("docs") > 1)).select("t", F.lit(0).alias("kind"))
+    letters = read.select(F.filter("words", lambda w: w.rlike("^[A-Za-z]{1,15}$")).alias("w")).where(F.size("w") > 3)
+
+    def compound(i: Column) -> Column:
+        between = F.element_at(F.array(*map(F.lit, ("_", "-", "/", ""))), (F.pmod(F.floor(i / 4), F.lit(4)) + 1).cast("int"))
+        return F.concat(F.element_at("w", i), between, F.initcap(F.element_at("w", i + 1)), between, F.element_at("w", i + 2), between, F.element_at("w", i + 3))
+
+    joined = F.transform(F.sequence(F.lit(1), F.size("w") - 3, F.lit(4)), compound)
+    joined = letters.select(F.explode(joined).alias("t"), F.lit(0).alias("kind"))
 
-    Random strings: digests in hex and in base 64. Identifiers: pairs and triples of ordinary parts in four styles.
-    Counted by Spark; the table has at most as many rows as there are pairs of characters.
-    """
     n = spark.range(0, 4000)
-    hexes = n.select(F.md5(F.col("id").cast("string")).alias("t"))
+    hexes = n.where("id < 2000").select(F.md5(F.col("id").cast("string")).alias("t"))
     base64 = n.select(F.regexp_replace(F.base64(F.unhex(F.sha2(F.col("id").cast("string"), 256))), "=", "").alias("t"))
-    random = hexes.limit(2000).unionByName(base64.unionByName(base64.select(F.regexp_replace("t", "[+/]", "").alias("t"))))
+    random = hexes.unionByName(base64.unionByName(base64.select(F.regexp_replace("t", "[+/]", "").alias("t")))).withColumn("kind", F.lit(1))
     parts = F.array(*[F.lit(p) for p in PARTS])
 
     def part(factor: int) -> Column:
@@ -87,34 +153,65 @@ def log_ratios(spark: SparkSession) -> dict[tuple[str, str], float]:
 
     a, b, c = part(1), part(2), part(3)
     snake, camel = F.concat_ws("_", a, b, c), F.concat(a, F.initcap(b), F.initcap(c))
-    ordinary = n.select(F.explode(F.array(snake, camel, F.concat_ws("-", a, b, c), F.upper(F.concat_ws("_", a, b)), F.concat(a, b, c), F.concat_ws("/", a, b, c), F.concat(F.initcap(a), F.initcap(b), F.pmod("id", F.lit(100)).cast("string")))).alias("t"))
-    both = random.withColumn("kind", F.lit(1)).unionByName(ordinary.withColumn("kind", F.lit(0)))
-    pairs = both.select("kind", F.explode(F.transform(F.sequence(F.lit(1), F.length("t") - 1), lambda i: F.substring("t", i, F.lit(2)))).alias("pair"))
-    counts = pairs.groupBy("pair").agg(F.sum("kind").alias("r"), F.sum(1 - F.col("kind")).alias("o")).collect()
-    seen = {row.pair: (row.r, row.o) for row in counts}
-    out = {}
-    for x in ALPHABET:
-        tr = sum(seen.get(x + y, (0, 0))[0] for y in ALPHABET)
-        to = sum(seen.get(x + y, (0, 0))[1] for y in ALPHABET)
-        for y in ALPHABET:
-            r, o = seen.get(x + y, (0, 0))
-            out[x, y] = _class_ratio(x, y, r, tr, o, to)
-    return out
+    ordinary = n.select(F.explode(F.array(snake, camel, F.concat_ws("-", a, b, c), F.upper(F.concat_ws("_", a, b)), F.concat(a, b, c), F.concat_ws("/", a, b, c), F.concat(F.initcap(a), F.initcap(b), F.pmod("id", F.lit(100)).cast("string")))).alias("t"), F.lit(0).alias("kind"))
+    return reduce(DataFrame.unionByName, (found, common, joined, random, ordinary)).groupBy("t").agg(F.max("kind").alias("kind"))
+
+
+def fit(docs: DataFrame, text_col: str = "text", sample: int = SAMPLE) -> Model:
+    """The models and the threshold, from labelled strings; tables of at most as many rows as there are character pairs and buckets reach the driver."""
+    strings = pin(labelled_strings(docs, text_col, sample))
+    held = F.pmod(F.crc32("t"), F.lit(4)) == 3
+    pairs = strings.where(~held & (F.length("t") > 1)).select("kind", F.explode(F.transform(F.sequence(F.lit(1), F.length("t") - 1), lambda i: F.substring("t", i, F.lit(2)))).alias("pair"))
+    counts = ({}, {})
+    for row in pairs.groupBy("pair", "kind").agg(F.count(F.lit(1)).alias("n")).collect():
+        if all(c in ALPHABET for c in row.pair):
+            counts[row.kind][row.pair] = row.n
+    usual, random = map(_pair_model, counts)
+    ratios = {pair: math.log(random[pair] / usual[pair]) for pair in usual}
+    table = _literal(ratios)
+    scored = strings.where(held & F.col("t").rlike("^" + RUN + "$")).select("kind", F.round(_run_ratio(F.col("t"), table), 2).alias("ratio"))
+    ranked = sorted((r.ratio, r.kind, r["count"]) for r in scored.groupBy("ratio", "kind").count().collect())
+    total = Counter()
+    for _, kind, n in ranked:
+        total[kind] += n
+    best, below = Model(ratios), Counter()
+    worth = -math.inf
+    steps = sorted({r for r, _, _ in ranked})
+    for at, up in zip(steps, [*steps[1:], None], strict=True):
+        for ratio, kind, n in ranked:
+            if ratio == at:
+                below[kind] += n
+        recall, wrong = (1 - below[kind] / max(1, total[kind]) for kind in (1, 0))
+        if up is not None and total[0] and total[1] and recall - WRONG * wrong > worth:
+            # Below 0 an ordinary string is the likelier one, whatever the held-out strings say.
+            worth, best = recall - WRONG * wrong, Model(ratios, max(0.0, (at + up) / 2), recall, wrong)
+    return best
 
 
 def _class(c: str) -> str:
     return "a" if c.islower() else "A" if c.isupper() else "0" if c.isdigit() else "_"
 
 
-def _class_ratio(x: str, y: str, r: int, tr: int, o: int, to: int) -> float:
-    """Smoothed by the classes of the two characters, so that an unseen pair of lower-case letters still counts as ordinary."""
-    import math
+def _pair_model(counts: dict[str, int]) -> dict[tuple[str, str], float]:
+    """Probability of each character after each other one, smoothed by the counted steps between their classes."""
+    sizes = Counter(map(_class, ALPHABET))
+    steps, first = Counter(), Counter()
+    for pair, n in counts.items():
+        steps[_class(pair[0]), _class(pair[1])] += n
+        first[pair[0]] += n
+    out = {}
+    for x in ALPHABET:
+        k = _class(x)
+        total = sum(steps[k, other] for other in sizes)
+        weight = max(BACK_OFF_LEAST, BACK_OFF * first[x])
+        for y in ALPHABET:
+            by_class = (steps[k, _class(y)] + 1) / (total + len(sizes)) / sizes[_class(y)]
+            out[x, y] = (counts.get(x + y, 0) + weight * by_class) / (first[x] + weight)
+    return out
 
-    within = {"a": 26, "A": 26, "0": 10, "_": 5}[_class(y)]
-    usual = {("a", "a"): 0.90, ("A", "A"): 0.80, ("0", "0"): 0.60, ("_", "a"): 0.80}.get((_class(x), _class(y)), 0.05)
-    p_random = (r + 5.0 / len(ALPHABET)) / (tr + 5.0)
-    p_usual = (o + 200.0 * usual / within) / (to + 200.0)
-    return math.log(p_random / p_usual)
+
+def _literal(ratios: dict[tuple[str, str], float]) -> Column:
+    return F.array(*[F.lit(float(ratios[x, y])) for x in ALPHABET for y in ALPHABET])
 
 
 def _run_sum(run: Column, table: Column) -> tuple[Column, Column]:
@@ -167,22 +264,21 @@ def _stretches(run: Column, first: Column, table: Column, threshold: float) -> C
     return F.aggregate(F.transform(F.split(run, "(?<=[/_=+-])"), scored), start, step, with_best)
 
 
-def _without(text: Column, spans: Column) -> Column:
-    """The text with every character of the spans, which are ordered by start, swapped for one that no pattern matches."""
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
+def _without(text: Column, pattern: str, group: str, least: int) -> Column:
+    """The text with every character of the matches swapped for one that no pattern matches; matches too short stay."""
+    marked = F.regexp_replace(text, pattern, f"{OPEN}$0{CLOSE}" if group == "0" else f"{OPEN}$0{CLOSE}$1{CLOSE}")
 
-    def step(state: Column, m: Column) -> Column:
-        begin = F.greatest(state["at"], m["s"])
-        end = F.greatest(state["at"], m["e"])
-        pieces = F.array(F.substring(text, state["at"] + 1, begin - state["at"]), F.repeat(F.lit(OTHER), end - begin))
-        return F.struct(end.alias("at"), F.concat(state["out"], pieces).alias("out"))
+    def masked(piece: Column) -> Column:
+        parts = F.split(piece, CLOSE)
+        inner, rest = (parts[0], parts[1]) if group == "0" else (parts[1], parts[2])
+        return F.when(F.size(parts) == 1, piece).otherwise(F.concat(F.when(F.length(inner) >= least, F.repeat(F.lit(OTHER), F.length(parts[0]))).otherwise(parts[0]), rest))
 
-    return F.aggregate(spans, start, step, lambda s: F.concat(F.array_join(s["out"], ""), F.substring(text, s["at"] + 1, F.length(text))))
+    return F.array_join(F.transform(F.split(marked, OPEN), masked), "")
 
 
-def span_columns(docs: DataFrame, table: dict[tuple[str, str], float], text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+def span_columns(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     """Adds ``__spans``: array of (s, e, kind number, kind) ordered by start, then kind; base kinds are 0, 1, 2, the trained kind 3."""
-    text = F.translate(F.coalesce(F.col(text_col), F.lit("")), OPEN + CLOSE, OTHER + OTHER)
+    text = F.translate(F.coalesce(F.col(text_col).cast("string"), F.lit("")), OPEN + CLOSE, OTHER + OTHER)
     none = F.array().cast("array<struct<s:int,e:int,n:int>>")
     # Cheap tests first: most texts hold none of the words, so the costly patterns never run on them.
     low = F.lower(F.col("__t"))
@@ -196,14 +292,16 @@ def span_columns(docs: DataFrame, table: dict[tuple[str, str], float], text_col:
     )
     for name, there, pattern, group, least in kinds:
         out = out.withColumn(name, F.when(there, _at_least(_with_spans(F.col("__t"), pattern, group), least)).otherwise(none))
-    ratios = F.array(*[F.lit(float(table[x, y])) for x in ALPHABET for y in ALPHABET])
-    base = F.array_sort(F.concat("__assign", "__access", "__hex"))
-    out = out.withColumn("__free", F.when((F.size(base) > 0) & F.col("__t").rlike(RUN), _without(F.col("__t"), base)).otherwise(F.col("__t")))
+    ratios, threshold = _literal(model.ratios), model.threshold
+    out = out.withColumn("__free", F.col("__t"))
+    for name, _, pattern, group, least in kinds:
+        out = out.withColumn("__free", F.when((F.size(name) > 0) & F.col("__free").rlike(RUN), _without(F.col("__free"), pattern, group, least)).otherwise(F.col("__free")))
     out = out.withColumn("__run", F.when(long_run, _with_spans(F.col("__free"), RUN, "0")).otherwise(none))
 
     def found(r: Column) -> Column:
         run = F.substring(F.col("__t"), r["s"] + 1, r["e"] - r["s"])
-        return F.when(_run_ratio(run, ratios) > threshold, F.array(r)).otherwise(_stretches(run, r["s"], ratios, threshold))
+        whole = F.when(_run_ratio(run, ratios) > threshold, F.array(r)).otherwise(none)
+        return F.transform(F.array(_stretches(run, r["s"], ratios, threshold)), lambda parts: F.when(F.size(parts) > 0, parts).otherwise(whole))[0]
 
     out = out.withColumn("__markov", F.when(F.size("__run") > 0, F.flatten(F.transform("__run", found))).otherwise(none))
 
@@ -220,7 +318,7 @@ def _listed(spans: Column) -> Column:
 
 def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Per row: doc_id, counts of the base kinds, digest of the base spans, all spans as text, number of trained spans."""
-    found = span_columns(docs.select("doc_id", F.col(text_col).alias("__text")), log_ratios(docs.sparkSession), "__text")
+    found = span_columns(docs.select("doc_id", F.col(text_col).alias("__text")), fit(docs, text_col), "__text")
     base = F.filter("__spans", lambda m: m["k"] < 3)
     return found.select(
         "doc_id",
@@ -236,7 +334,7 @@ def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
 def redact(docs: DataFrame, mask: str = "[SECRET]") -> DataFrame:
     """The documents with every span replaced by ``mask``; overlapping spans become one. ``n_chars``, if there, follows the new text."""
     whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
-    found = span_columns(whole, log_ratios(docs.sparkSession), "row.text")
+    found = span_columns(whole, fit(docs), "row.text")
     text = F.col("row.text")
 
     # Of spans that overlap, the first starts the mask and the greatest end so far ends it.
