@@ -8,7 +8,8 @@ PCM blocks with their sample offsets. ``decode_stream`` is a decoder of one stre
 subframe type, partitions, escapes, up to 8 channels of up to 32 bits, with or without a seek table.
 
 Edge cases: null and empty texts are one frame of padding; very long texts are many frames of one stream; equal
-texts give equal streams; a stream with a wrong checksum raises an error that names it.
+texts give equal streams, repeated rows equal rows; null ids pass through; an empty table gives no rows; other columns, whatever
+their names, are not read; a stream with a wrong checksum raises an error that names it.
 """
 
 from __future__ import annotations
@@ -570,6 +571,7 @@ def digest_rows(ids: pa.Array, texts: list[str]) -> pa.RecordBatch:
     raw = [t.encode("utf-8", "surrogatepass") for t in texts]
     media = encode_payloads([pad_payload(d) for d in raw])
     pcm = decode_payloads(media)
+    seek = [metadata(m)[1] for m in media]
     return pa.RecordBatch.from_arrays(
         [
             ids,
@@ -580,8 +582,10 @@ def digest_rows(ids: pa.Array, texts: list[str]) -> pa.RecordBatch:
             pa.array([len(m) for m in media], pa.int64()),
             pa.array([hashlib.sha256(m).hexdigest() for m in media]),
             pa.array([pcm_features(p) for p in pcm]),
+            pa.array([len(s) for s in seek], pa.int64()),
+            pa.array([int(s[-1, 0]) if len(s) else 0 for s in seek], pa.int64()),
         ],
-        names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"],
+        names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "seek_points", "last_sample"],
     )
 
 
@@ -592,5 +596,6 @@ def _digest_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 
 
 def media_digests(docs: DataFrame) -> DataFrame:
-    """Store each text as FLAC, read the stored bytes back and describe both; streams live only as long as their batch."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_digest_batches, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    """Store each text as FLAC, read the stored bytes back and describe both, with the number of seekable blocks and the sample offset of the last;
+    streams live only as long as their batch."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_digest_batches, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, seek_points long, last_sample long")

@@ -9,7 +9,7 @@ Words are runs of letters or of single digits or of other signs, as the tokenize
 sequence of pieces spells counts as one unknown piece.
 
 Edge cases: null and empty texts have no words and count 0; very long words are read in linear time; repeated rows
-give equal rows; an empty table gives no rows.
+give equal rows; null ids pass through; an empty table gives no rows; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
