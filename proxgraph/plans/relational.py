@@ -84,12 +84,10 @@ def knn_filtered_post(spark, sf_dir):
 # --- joins --------------------------------------------------------------------------------------------------------------
 
 for _kind, _word in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JOIN"), ("full", "FULL JOIN")):
-    # The oracle still takes one order in seven; the query joins the whole tables.
-    _oracle = f"SELECT c_custkey, o_orderkey, o_totalprice FROM customer c {_word} (SELECT * FROM orders WHERE o_orderkey % 7 = 0) o ON c.c_custkey = o.o_custkey"
+    _oracle = f"SELECT c_custkey, o_orderkey, o_totalprice FROM customer c {_word} orders o ON c.c_custkey = o.o_custkey"
     view(f"SELECT c_custkey, o_orderkey, o_totalprice FROM {{customer}} c {_word} {{orders}} o ON c.c_custkey = o.o_custkey", f"join_{_kind}", _oracle, ("customer", "orders"))
 
-# The oracle still takes one order in five; the queries join the whole tables.
-_JOINED = "SELECT l_orderkey, l_linenumber, l_extendedprice, o_orderpriority FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderkey % 5 = 0"
+_JOINED = "SELECT l_orderkey, l_linenumber, l_extendedprice, o_orderpriority FROM lineitem JOIN orders ON l_orderkey = o_orderkey"
 for _name, _hint in (("join_broadcast", "broadcast"), ("join_sortmerge", "merge"), ("join_shuffle_hash", "shuffle_hash")):
 
     @query(_JOINED, _name)
@@ -108,9 +106,9 @@ def join_anti(spark, sf_dir):
     return b.select("id").join(knn.exact_knn(b, b, 10).select(F.col("dst").alias("id")), "id", "left_anti")
 
 
-@query("SELECT e.event_id, p.p_partkey FROM (SELECT event_id, 900 + value % 100 AS v FROM events WHERE event_id % 10 = 0) e JOIN part p ON p.p_retailprice >= e.v AND p.p_retailprice < e.v + 0.02")
+@query("SELECT e.event_id, p.p_partkey FROM (SELECT event_id, 900 + value % 100 AS v FROM events) e JOIN part p ON p.p_retailprice >= e.v AND p.p_retailprice < e.v + 0.02")
 def join_range(spark, sf_dir):
-    """Range join of all events by buckets as wide as the range: an equality on the bucket, then the residual test. The oracle still takes one event in ten."""
+    """Range join of all events by buckets as wide as the range: an equality on the bucket, then the residual test."""
     width = 0.02
     e = table(spark, sf_dir, "events").select("event_id", (900 + F.col("value") % 100).alias("v"))
     e = e.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("v") / width), F.floor((F.col("v") + width) / width))))
@@ -135,9 +133,9 @@ def join_asof(spark, sf_dir):
     return e.withColumn("last_click", F.last(click, ignorenulls=True).over(w)).where("event_type = 'purchase'").select("event_id", "last_click")
 
 
-@query(sql_with("prefix_8") + "SELECT qid, id, rank FROM (SELECT q.id AS qid, b.id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.vec, b.vec), b.id)::INTEGER AS rank FROM q, b WHERE q.id < 50) WHERE rank <= 3")
+@query(sql_with("prefix_8") + "SELECT qid, id, rank FROM (SELECT q.id AS qid, b.id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.vec, b.vec), b.id)::INTEGER AS rank FROM q, b) WHERE rank <= 3")
 def join_lateral_topk(spark, sf_dir):
-    """For every query of the set, a fifth of its rows, the three nearest base rows. The oracle still takes ids below 50."""
+    """For every query of the set, a fifth of its rows, the three nearest base rows."""
     s = load(spark, sf_dir, "prefix_8")
     q = queries_of(s).select(F.col("id").alias("qid"), F.col("vec").alias("q"))
     best = base_of(s).select("id", l2(F.col("q").outer(), F.col("vec")).alias("d")).orderBy("d", "id").limit(3)
@@ -319,11 +317,11 @@ def grouped_build(spark, sf_dir):
 
 
 def _scratch(spark, label):
-    import tempfile
     import uuid
 
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="proxgraph-")
-    return f"{base}/{label}-{uuid.uuid4().hex}"
+    from proxgraph.operators.topology import shared_dir
+
+    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
 _ROUND = "SELECT vec_id, label, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE)), 4) AS total FROM embeddings"
@@ -382,9 +380,9 @@ def scan_parquet(spark, sf_dir):
     return table(spark, sf_dir, "region")
 
 
-@query("SELECT s.s_suppkey, c.c_custkey FROM supplier s JOIN customer c ON s.s_acctbal > c.c_acctbal AND s.s_nationkey <> c.c_nationkey WHERE c.c_custkey % 50 = 0 AND s.s_suppkey % 2 = 0")
+@query("SELECT s.s_suppkey, c.c_custkey FROM supplier s JOIN customer c ON s.s_acctbal > c.c_acctbal AND s.s_nationkey <> c.c_nationkey")
 def join_theta_nested_loop(spark, sf_dir):
-    """No equality to join on: a nested loop over both whole tables. The oracle still takes half of the suppliers and one customer in fifty."""
+    """No equality to join on: a nested loop over both whole tables."""
     s = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey")
     c = table(spark, sf_dir, "customer").select("c_custkey", "c_acctbal", "c_nationkey")
     return s.join(c, (F.col("s_acctbal") > F.col("c_acctbal")) & (F.col("s_nationkey") != F.col("c_nationkey"))).select("s_suppkey", "c_custkey")

@@ -69,13 +69,12 @@ def doc_unit256(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _RAW = "SELECT vec_id AS id, list_transform(embedding, lambda x: x::DOUBLE) AS vec FROM embeddings"
 _DOC = r"""SELECT doc_id AS id, list_transform(range(0, 256), lambda b: coalesce(m[b], 0)::DOUBLE) AS vec FROM (SELECT doc_id, map_from_entries(list((b, n))) AS m FROM
- (SELECT doc_id, b, count(*) AS n FROM (SELECT doc_id, ('0x' || substr(md5(w), 1, 2))::INTEGER AS b FROM (SELECT doc_id, unnest(regexp_split_to_array(text, '[ \n\t]+')) AS w FROM documents WHERE doc_id < 2000) WHERE w <> '') GROUP BY 1, 2) GROUP BY 1)"""
-#: The SQL of ``part2``, ``order4``, ``doc_count256`` and ``doc_unit256`` still holds only ids below 2000; the DataFrames hold the whole tables.
+ (SELECT doc_id, b, count(*) AS n FROM (SELECT doc_id, ('0x' || substr(md5(w), 1, 2))::INTEGER AS b FROM (SELECT doc_id, unnest(regexp_split_to_array(text, '[ \n\t]+')) AS w FROM documents) WHERE w <> '') GROUP BY 1, 2) GROUP BY 1)"""
 SQL: dict[str, str] = {
     "raw64": _RAW,
     "radial64": "SELECT vec_id AS id, list_transform(embedding, lambda x: x::DOUBLE * (0.7::DOUBLE + 0.6::DOUBLE * ((vec_id * 7919) % 1000) / 1000.0::DOUBLE)) AS vec FROM embeddings",
-    "part2": "SELECT p_partkey AS id, [p_size / 50.0::DOUBLE, (p_retailprice - 1000) / 500.0::DOUBLE] AS vec FROM part WHERE p_partkey < 2000",
-    "order4": "SELECT l_orderkey AS id, [sum(l_quantity::BIGINT)::DOUBLE, count(*)::DOUBLE, sum(round(l_discount * 100)::BIGINT)::DOUBLE, sum(round(l_tax * 100)::BIGINT)::DOUBLE] AS vec FROM lineitem WHERE l_orderkey < 2000 GROUP BY 1",
+    "part2": "SELECT p_partkey AS id, [p_size / 50.0::DOUBLE, (p_retailprice - 1000) / 500.0::DOUBLE] AS vec FROM part",
+    "order4": "SELECT l_orderkey AS id, [sum(l_quantity::BIGINT)::DOUBLE, count(*)::DOUBLE, sum(round(l_discount * 100)::BIGINT)::DOUBLE, sum(round(l_tax * 100)::BIGINT)::DOUBLE] AS vec FROM lineitem GROUP BY 1",
     "user8": "SELECT user_id AS id, [" + ", ".join(f"sum((event_type = '{k}')::INT)::DOUBLE" for k in KINDS) + ", sum((hour(ts) < 8)::INT)::DOUBLE, sum((hour(ts) >= 8 AND hour(ts) < 16)::INT)::DOUBLE, sum((value > 100)::INT)::DOUBLE] AS vec FROM events GROUP BY 1",
     "doc_count256": _DOC,
     "doc_unit256": f"SELECT id, list_transform(vec, lambda x: x / sqrt(list_inner_product(vec, vec))) AS vec FROM ({_DOC}) WHERE list_inner_product(vec, vec) > 0",

@@ -27,13 +27,9 @@ def query(oracle: str | None = None):
 
 
 def shared(spark: SparkSession) -> str:
-    sc = spark.sparkContext
-    base = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
-    if not base:
-        import tempfile
+    from proxgraph.operators.topology import shared_dir
 
-        base = tempfile.mkdtemp(prefix="proxgraph-")
-    return f"{base}/stream-{uuid.uuid4().hex}"
+    return f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
 
 
 #: First days of the bands of a month that arrive as one file each.
