@@ -206,7 +206,7 @@ def refined_kernel(ids: np.ndarray, x: np.ndarray, p: Params) -> pa.Table:
 
 
 def attach(lists: list[np.ndarray], d: Distances, root: int, most: int) -> list[np.ndarray]:
-    """Give every node that cannot be reached from ``root`` an edge from its nearest reached node with room."""
+    """Give every node that cannot be reached from ``root`` an edge from its nearest reached node with room, from the nearest of all where none has."""
     n = len(lists)
     while True:
         seen, stack = {root}, [root]
@@ -218,9 +218,7 @@ def attach(lists: list[np.ndarray], d: Distances, root: int, most: int) -> list[
         lost = [i for i in range(n) if i not in seen]
         if not lost:
             return lists
-        reached = np.array([i for i in sorted(seen) if len(lists[i]) < most], int)
-        if not len(reached):
-            return lists
+        reached = np.array([i for i in sorted(seen) if len(lists[i]) < most] or sorted(seen), int)
         dist = d(lost[0], reached)
         y = int(reached[np.lexsort((reached, dist))[0]])
         lists[y] = np.append(lists[y], lost[0])
@@ -282,18 +280,56 @@ def build(vectors: DataFrame, name: str, params: Params = Params()) -> DataFrame
     return by_cell(vectors, lambda i, x: kernel(i, x, params), EDGES)
 
 
-def merge_cells(edges: DataFrame, most: int) -> DataFrame:
-    """Union of overlapping cells' edges, the ``most`` shortest of each source."""
-    return first_ranks(edges.select("src", "dst", "dist").distinct(), most)
+#: Rows that one cell is meant to hold, and cells at most: ``build_cells`` and the searches over cells go by it.
+CELL_ROWS = 8192
+CELLS = 4096
+
+
+def cells_for(rows: int) -> int:
+    return max(1, min(CELLS, -(-rows // CELL_ROWS)))
+
+
+def merge_cells(edges: DataFrame, most: int, vectors: DataFrame | None = None, rule: Rule | None = None, seeds: DataFrame | None = None) -> DataFrame:
+    """Union of overlapping cells' edges: the ``most`` shortest of each source, or with ``vectors`` and a ``rule`` each source's pool pruned by that rule.
+
+    With ``seeds`` (node), nodes that these no longer reach get an edge from their nearest reached node.
+    """
+    from proxgraph.operators.topology import pruned_union, repaired
+
+    if rule is None:
+        return first_ranks(edges.select("src", "dst", "dist").distinct(), most)
+    merged = pruned_union(edges, vectors, rule, most)
+    return merged if seeds is None else repaired(merged, vectors, seeds, most)
+
+
+def build_cells(vectors: DataFrame, name: str, params: Params = Params(), cells: int | None = None, overlap: int = 2) -> DataFrame:
+    """The graph of a builder over overlapping k-means cells, merged by the strict rule (the builder's own, for the ratio and offset ones) and with every
+    node reachable from the medoid. One cell, where the set has at most ``CELL_ROWS`` rows: the builder's graph as it is."""
+    from proxgraph.operators.knn import assign_cells, kmeans_centres
+    from proxgraph.operators.search import entry_medoid
+    from proxgraph.operators.topology import pinned
+
+    vectors = pinned(vectors.select("id", "vec"))
+    cells = cells_for(vectors.count()) if cells is None else cells
+    if cells == 1 or name in ("uniform_random", "layered_occlusion"):
+        return build(vectors, name, params)
+    placed = assign_cells(vectors, kmeans_centres(vectors, cells), overlap)
+    rule = ratio(params.ratio) if name in ("ratio_knnpool", "relaxed_ratio") else strict()
+    edges = pinned(build(placed, name, params))
+    if name == "flat_knn":
+        return merge_cells(edges, params.most)
+    if name == "relaxed_offset":
+        rule = offset(params.tau if params.tau is not None else 0.03 * edges.where("rank = 1").agg(F.median("dist")).first()[0])
+    return merge_cells(edges, params.most, vectors, rule, entry_medoid(vectors))
 
 
 def random_graph(vectors: DataFrame, most: int, seed: int = 7) -> DataFrame:
     """``most`` draws of a head for every node by a linear congruence over dense node numbers; loops and repeats are dropped."""
-    from pyspark.sql import Window
-
     from proxgraph.functions.distance import l2
+    from proxgraph.operators.topology import numbered
 
-    numbered = vectors.select("id", "vec", (F.row_number().over(Window.orderBy("id")) - 1).cast("long").alias("at"))
+    # Only ids are numbered, and vectors joined to them.
+    numbered = vectors.join(numbered(vectors.select("id"), "id"), "id").select("id", "vec", "at")
     n = vectors.agg(F.count(F.lit(1))).scalar()
     drawn = numbered.select(F.col("id").alias("src"), F.col("vec").alias("a"), F.col("at").alias("s"), F.explode(F.sequence(F.lit(1), F.lit(most))).alias("draw")).withColumn("n", n)
     drawn = drawn.withColumn("t", F.pmod(F.pmod((F.col("s") * 1000003 + F.col("draw") * 7919 + seed) * 48271, F.lit(2147483647)) * 16807, F.lit(2147483647)) % F.col("n"))

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from proxgraph.operators.topology import numbered
+
 
 def recall(found: DataFrame, truth: DataFrame, k: int) -> DataFrame:
     """(qid, recall): share of the k true neighbours found; 0 for queries without results."""
@@ -26,17 +28,27 @@ def costs(found: DataFrame, truth: DataFrame, k: int) -> DataFrame:
 
 
 def halves(cost: DataFrame, column: str = "ndc") -> DataFrame:
-    """(qid, cost, cls): the dearer half is OQ, the cheaper TQ; ties by id."""
-    half = F.ntile(2).over(Window.orderBy(F.col(column).desc(), "qid"))
-    return cost.select("qid", F.col(column).alias("cost"), F.when(half == 1, "OQ").otherwise("TQ").alias("cls"))
+    """(qid, cost, cls): the dearer half is OQ, the cheaper TQ, and the odd one OQ; ties by id. Costs are ordered by ranges, not in one task."""
+    placed = numbered(cost.select("qid", F.col(column).alias("cost"), (-F.col(column)).alias("__down")), "__down", "qid", at="__at")
+    half = F.ceil(placed.agg(F.count(F.lit(1))).scalar() / 2)
+    return placed.select("qid", "cost", F.when(F.col("__at") < half, "OQ").otherwise("TQ").alias("cls"))
 
 
 def cost_to_recall(sweep: DataFrame, target: float) -> DataFrame:
-    """(qid, beam, cost): least beam of a sweep (qid, beam, recall, ndc) that reaches the target; the widest beam where none does."""
-    reached = F.when(F.col("recall") >= target - 1e-9, F.struct(F.col("beam"), F.col("ndc")))
-    per = sweep.groupBy("qid").agg(F.min(reached).alias("hit"), F.max(F.struct("beam", "ndc")).alias("most"))
-    pick = F.coalesce("hit", "most")
-    return per.select("qid", pick["beam"].alias("beam"), pick["ndc"].alias("cost"), F.col("hit").isNotNull().alias("reached"))
+    """(qid, beam, cost, reached): least beam of a sweep (qid, beam, recall, ndc) that reaches the target and what it costs; both null where none does."""
+    hit = F.when(F.col("recall") >= target - 1e-9, F.struct(F.col("beam"), F.col("ndc")))
+    per = sweep.groupBy("qid").agg(F.min(hit).alias("hit"))
+    return per.select("qid", F.col("hit.beam").alias("beam"), F.col("hit.ndc").alias("cost"), F.col("hit").isNotNull().alias("reached"))
+
+
+def rank_correlation(rows: DataFrame, x: str, y: str) -> DataFrame:
+    """One row (n, rho): correlation of the ranks of two columns of a small table, ties sharing their mean rank."""
+
+    def ranked(c: str):
+        return F.rank().over(Window.orderBy(c)) + (F.count(F.lit(1)).over(Window.partitionBy(c)) - 1) / 2
+
+    r = rows.where(F.col(x).isNotNull() & F.col(y).isNotNull()).select(ranked(x).cast("double").alias("x"), ranked(y).cast("double").alias("y"))
+    return r.agg(F.count(F.lit(1)).alias("n"), F.corr("x", "y").alias("rho"))
 
 
 def truth_connectivity(truth: DataFrame, degrees: DataFrame, cls: DataFrame, m: int = 100) -> DataFrame:
@@ -72,6 +84,45 @@ def fit_tail(records: DataFrame, x: str, y: str) -> DataFrame:
     return records.agg(F.regr_slope(F.col(y), F.col(x)).alias("slope"), F.regr_intercept(F.col(y), F.col(x)).alias("intercept"), F.regr_r2(F.col(y), F.col(x)).alias("r2"))
 
 
+def query_features(truth: DataFrame, degrees: DataFrame, hubs: DataFrame, skew: float) -> DataFrame:
+    """(qid, f0..f4) of a query's true neighbours: their mean and least in-degree, the share of anti-hubs, the query's intrinsic dimension times the graph's
+    skew, and that dimension. What a query needs for them is its nearest neighbours, such as a first search finds."""
+    far = F.max("dist").over(Window.partitionBy("qid"))
+    near = truth.withColumn("far", far).join(degrees, F.col("id") == F.col("node")).join(hubs.where("cls = 'antihub'").select(F.col("node").alias("low"), F.lit(1).alias("anti")), F.col("id") == F.col("low"), "left")
+    per = near.groupBy("qid").agg(F.avg("indeg").alias("f0"), F.min("indeg").cast("double").alias("f1"), F.avg(F.coalesce("anti", F.lit(0))).alias("f2"), (-1.0 / F.avg(F.when((F.col("dist") > 0) & (F.col("dist") < F.col("far")), F.log(F.col("dist") / F.col("far"))))).alias("lid"))
+    lid = F.coalesce("lid", F.lit(0.0))
+    return per.select("qid", "f0", "f1", "f2", (lid * skew).alias("f3"), lid.alias("f4"))
+
+
+FEATURES = ("f0", "f1", "f2", "f4")
+
+
+def fit_cost(rows: DataFrame, target: str = "ndc") -> list[float]:
+    """Least squares of a cost on ``FEATURES`` by normal equations: one aggregated row of sums reaches the driver; the last weight is the constant."""
+    import numpy as np
+
+    names = [*FEATURES, "one"]
+    r = rows.withColumn("one", F.lit(1.0))
+    sums = r.agg(*[F.sum(F.col(a) * F.col(b)).alias(f"{a}_{b}") for a in names for b in names], *[F.sum(F.col(a) * F.col(target)).alias(f"{a}_y") for a in names]).first()
+    xx, xy = np.array([[sums[f"{a}_{b}"] for b in names] for a in names], float), np.array([sums[f"{a}_y"] for a in names], float)
+    return np.linalg.lstsq(xx + 1e-9 * np.trace(xx) * np.eye(len(names)), xy, rcond=None)[0].tolist()
+
+
+def predicted_cost(rows: DataFrame, weights: list[float]) -> DataFrame:
+    total = F.lit(float(weights[-1]))
+    for name, w in zip(FEATURES, weights, strict=False):
+        total = total + F.col(name) * F.lit(float(w))
+    return rows.withColumn("predicted", total)
+
+
+def assign_beams(predicted: DataFrame, beams: tuple[int, ...]) -> DataFrame:
+    """(qid, beam): queries in order of predicted cost, in as many even classes as there are beams."""
+    placed = numbered(predicted.select("qid", "predicted"), "predicted", "qid", at="__at")
+    n = placed.agg(F.count(F.lit(1))).scalar()
+    place = F.floor(F.col("__at") * len(beams) / n).cast("int")
+    return placed.select("qid", F.element_at(F.array(*[F.lit(b) for b in sorted(beams)]), place + 1).alias("beam"))
+
+
 def suggest_beam(curves: DataFrame, target: float) -> DataFrame:
     """(algo, cls, beam): least beam whose mean recall reaches the target."""
     return curves.where(F.col("recall") >= target).groupBy("algo", "cls").agg(F.min("beam").alias("beam"))

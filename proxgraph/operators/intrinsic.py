@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from proxgraph.functions.distance import l2
+from proxgraph.operators.topology import numbered
 
 
 def lid(knn: DataFrame) -> DataFrame:
@@ -65,9 +66,18 @@ def concentration(vectors: DataFrame, references: DataFrame) -> DataFrame:
     return to_references(vectors, references).agg(F.count(F.lit(1)).alias("pairs"), (F.stddev_pop("dist") / F.avg("dist")).alias("ratio"))
 
 
+def deciles(rows: DataFrame, *order: str) -> DataFrame:
+    """Rows with their tenth of an order, from 1; the first tenths hold the odd ones. Ranges are ordered, not all rows in one task."""
+    placed = numbered(rows, *order, at="__at")
+    n = placed.agg(F.count(F.lit(1))).scalar()
+    whole, odd = F.floor(n / 10), n % 10
+    decile = F.when(F.col("__at") < odd * (whole + 1), F.floor(F.col("__at") / (whole + 1))).otherwise(odd + F.floor((F.col("__at") - odd * (whole + 1)) / F.greatest(whole, F.lit(1))))
+    return placed.withColumn("decile", (decile + 1).cast("int")).drop("__at")
+
+
 def centrality_gap(vectors: DataFrame, references: DataFrame) -> DataFrame:
     """One row: mean distance of the tenth farthest from the mean less that of the tenth nearest, over the overall mean."""
-    c = centrality(vectors, references).withColumn("decile", F.ntile(10).over(Window.orderBy("to_mean", "id")))
+    c = deciles(centrality(vectors, references), "to_mean", "id")
     at = lambda d: F.avg(F.when(F.col("decile") == d, F.col("mean_dist")))
     return c.agg(((at(10) - at(1)) / F.avg("mean_dist")).alias("gap"))
 

@@ -3,7 +3,8 @@
 ``exact_knn`` deals both sides to a grid of blocks (as many as their row counts need) and computes one block
 pair per task: candidates by a matrix product, the final order by distances added in double precision from left to
 right. Its memory per task is bounded; its work is the product of both sides, so at scale it serves sampled truths and
-cells, not whole sets.
+cells, not whole sets. ``pruned_knn`` gives the same lists of sets of few dimensions at a fraction of the work: vectors are
+dealt to balls around centres, and a row meets only the balls that its k-th distance so far can reach.
 """
 
 from __future__ import annotations
@@ -16,11 +17,16 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from proxgraph.functions.distance import block_l2, l2, l2sq, near_candidates
+from proxgraph.operators.topology import pinned
 
 EDGES = "src long, dst long, dist double, rank int"
 BLOCK = 4096
 #: Candidates kept beyond k, against rounding in the matrix product.
 SLACK = 16
+#: Sets of at most so many dimensions, and of more rows than four blocks, go through balls of about so many rows; at most so many balls.
+FEW_DIMS = 8
+BALL = 512
+BALLS = 4096
 
 
 def matrix(column: pa.ChunkedArray) -> np.ndarray:
@@ -69,6 +75,12 @@ def block_lists(src: np.ndarray, a: np.ndarray, dst: np.ndarray, b: np.ndarray,
 
 def exact_knn(left: DataFrame, right: DataFrame, k: int, block: int = BLOCK) -> DataFrame:
     """Edges from every row of ``left`` to its k nearest rows of ``right`` of another id."""
+    first = right.select(F.size("vec").alias("d")).first()
+    if first and first.d <= FEW_DIMS:
+        right = pinned(right.select("id", "vec"))
+        rows = right.count()
+        if rows > 4 * block:
+            return pruned_knn(left, right, k, max(1, min(BALLS, rows // BALL)), block)
 
     def blocks(frame: DataFrame):
         return frame.agg(F.greatest(F.lit(1), F.ceil(F.count(F.lit(1)) / block)).cast("long")).scalar()
@@ -88,6 +100,78 @@ def exact_knn(left: DataFrame, right: DataFrame, k: int, block: int = BLOCK) ->
     return first_ranks(partial.drop("rank"), k)
 
 
+def _dealt(vectors: DataFrame, centres: np.ndarray) -> DataFrame:
+    """(id, vec, cell, far): every vector with its nearest centre and the distance to it."""
+
+    def deal(batches):
+        for batch in batches:
+            if batch.num_rows:
+                d = block_l2(matrix(pa.Table.from_batches([batch]).column("vec")), centres)
+                near = d.argmin(1)
+                yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("vec"), pa.array(near, pa.int32()), pa.array(d[np.arange(len(d)), near])], names=["id", "vec", "cell", "far"])
+
+    return vectors.select(F.col("id").cast("long").alias("id"), F.col("vec").cast("array<double>").alias("vec")).mapInArrow(deal, "id long, vec array<double>, cell int, far double")
+
+
+def pruned_knn(left: DataFrame, right: DataFrame, k: int, cells: int, block: int = BLOCK) -> DataFrame:
+    """The lists of ``exact_knn`` by balls: first each row's own ball, then every other ball that is nearer than the k-th distance found.
+
+    What the driver and each task hold of the balls is their centres, radii and counts, ``BALLS`` rows at most. A ball of many
+    rows is split into parts of about ``block``.
+    """
+    centres = kmeans_centres(right, cells)
+    base = pinned(_dealt(right, centres))
+    radius, parts = np.full(len(centres), -np.inf), np.zeros(len(centres), np.int64)
+    for r in base.groupBy("cell").agg(F.max("far").alias("far"), F.ceil(F.count(F.lit(1)) / block).cast("long").alias("parts")).collect():
+        radius[r.cell], parts[r.cell] = r.far, r.parts
+    own = pinned(_dealt(left, centres))
+
+    def routed(batches, nearest: bool):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            cell = batch.column("cell").to_numpy()
+            if nearest:
+                hit = np.zeros((len(cell), len(centres)), bool)
+                hit[np.arange(len(cell)), cell] = True
+            else:
+                d = block_l2(matrix(pa.Table.from_batches([batch]).column("vec")), centres)
+                # Rounding slack: a ball at the very border is visited.
+                hit = d - radius <= batch.column("reach").to_numpy()[:, None] * (1 + 1e-9) + d * 1e-9
+                hit[np.arange(len(cell)), cell] = False
+            row, ball = np.nonzero(hit & (parts > 0))
+            times = parts[ball]
+            row, ball = np.repeat(row, times), np.repeat(ball, times)
+            part = np.arange(len(row)) - np.repeat(np.cumsum(times) - times, times)
+            for at in range(0, len(row), 10_000):
+                take = pa.array(row[at : at + 10_000])
+                yield pa.RecordBatch.from_arrays([pa.array(ball[at : at + 10_000], pa.int32()), pa.array(part[at : at + 10_000], pa.int32()), batch.column("id").take(take), batch.column("vec").take(take)], names=["cell", "part", "src", "a"])
+
+    schema = "cell int, part int, src long, a array<double>"
+    counts = F.array(*[F.lit(int(max(1, p))) for p in parts])
+    held = base.select("cell", F.pmod(F.xxhash64("id"), F.get(counts, F.col("cell"))).cast("int").alias("part"), F.col("id").alias("dst"), F.col("vec").alias("b"))
+
+    def run(_, x: pa.Table, y: pa.Table) -> pa.Table:
+        if not x.num_rows or not y.num_rows:
+            return edge_table([], [], [], [])
+        return block_lists(x.column("src").to_numpy(), matrix(x.column("a")), y.column("dst").to_numpy(), matrix(y.column("b")), k)
+
+    def met(visits: DataFrame) -> DataFrame:
+        # Any number of rows may meet a ball, so they come in blocks too; the ball's parts are repeated for each of its blocks.
+        visits = pinned(visits)
+        most = {r.cell: r.n for r in visits.where("part = 0").groupBy("cell").agg(F.count(F.lit(1)).alias("n")).collect()}
+        turns = F.get(F.array(*[F.lit(max(1, -(-most.get(c, 0) // (4 * block)))) for c in range(len(centres))]), F.col("cell"))
+        visits = visits.withColumn("turn", F.pmod(F.xxhash64("src"), turns).cast("int"))
+        again = held.withColumn("turn", F.explode(F.sequence(F.lit(0), turns - 1)))
+        keys = ("cell", "part", "turn")
+        return visits.groupBy(*keys).cogroup(again.groupBy(*keys)).applyInArrow(run, EDGES).drop("rank")
+
+    near = pinned(first_ranks(met(own.mapInArrow(lambda b: routed(b, True), schema)), k))
+    reach = near.where(F.col("rank") == k).select(F.col("src").alias("id"), F.col("dist").alias("reach"))
+    rest = own.join(reach, "id", "left").select("id", "vec", "cell", F.coalesce("reach", F.lit(float("inf"))).alias("reach"))
+    return first_ranks(near.drop("rank").unionByName(met(rest.mapInArrow(lambda b: routed(b, False), schema))), k)
+
+
 def first_ranks(edges: DataFrame, k: int) -> DataFrame:
     """The k nearest of each source, by window: Spark limits every group before the shuffle and after it."""
     order = Window.partitionBy("src").orderBy("dist", "dst")

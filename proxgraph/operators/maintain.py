@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from proxgraph.operators.builders import Params, _as_edges, _repruned
-from proxgraph.operators.knn import EDGES, exact_knn, first_ranks, matrix
-from proxgraph.operators.prune import Distances, strict
+from proxgraph.functions.distance import l2
+from proxgraph.operators.builders import Params
+from proxgraph.operators.knn import exact_knn, first_ranks
+from proxgraph.operators.prune import strict
+from proxgraph.operators.topology import pruned_union
 
 
 def remove(edges: DataFrame, gone: DataFrame) -> DataFrame:
@@ -39,22 +39,10 @@ def apply_updates(vectors: DataFrame, edges: DataFrame, added: DataFrame, gone:
     back = fresh.where(F.col("rank") <= params.most).select(F.col("dst").alias("src"), F.col("src").alias("dst"))
     more = patched.unionByName(fresh.select("src", "dst")).unionByName(back).distinct()
     touched = more.select("src").distinct()
-    pool = kept.join(touched, "src", "left_semi").unionByName(more).distinct()
-    ends = pool.select(F.col("dst").alias("id")).unionByName(touched.select(F.col("src").alias("id"))).distinct()
-    local = vectors.join(ends, "id", "left_semi").select(F.lit(0).alias("cell"), "id", "vec")
-
-    def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        ids = left.column("id").to_numpy()
-        order = np.argsort(ids)
-        ids, x = ids[order], matrix(left.column("vec"))[order]
-        d = Distances(x)
-        src, dst = np.searchsorted(ids, right.column("src").to_numpy()), np.searchsorted(ids, right.column("dst").to_numpy())
-        lists: list[np.ndarray] = [np.empty(0, int) for _ in ids]
-        for i in np.unique(src):
-            lists[i] = _repruned(int(i), dst[src == i], d, strict(), params.most)
-        return _as_edges(ids, lists, d)
-
-    redone = local.groupBy("cell").cogroup(pool.select(F.lit(0).alias("cell"), "src", "dst").groupBy("cell")).applyInArrow(run, EDGES)
+    pool = kept.join(touched, "src", "left_semi").unionByName(more).distinct().where("src <> dst")
+    # Every touched node is pruned on its own, with the vectors of its candidates: groups of nodes, dealt by hash.
+    ends = pool.join(vectors.select(F.col("id").alias("src"), F.col("vec").alias("a")), "src").join(vectors.select(F.col("id").alias("dst"), F.col("vec").alias("b")), "dst")
+    redone = pruned_union(ends.select("src", "dst", l2("a", "b").alias("dist")), vectors, strict(), params.most)
     same = remove(edges, gone).join(touched, "src", "left_anti").select("src", "dst", "dist")
     return first_ranks(same.unionByName(redone.select("src", "dst", "dist")), params.most)
 
@@ -84,7 +72,5 @@ def quantised_knn(queries: DataFrame, base: DataFrame, k: int, keep: int = 4) ->
         return frame.crossJoin(F.broadcast(box)).withColumn("vec", F.zip_with("vec", "box", lambda x, b: F.round((x - b["lo"]) / b["step"]) * b["step"] + b["lo"])).select("id", "vec")
 
     near = exact_knn(coded(queries), coded(base), keep * k).select(F.col("src").alias("qid"), F.col("dst").alias("id"))
-    from proxgraph.functions.distance import l2
-
     exact = near.join(queries.select(F.col("id").alias("qid"), F.col("vec").alias("q")), "qid").join(base.select("id", "vec"), "id").select("qid", "id", l2("q", "vec").alias("dist"))
     return exact.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist", "id"))).where(F.col("rank") <= k).select("qid", "rank", "id", "dist")

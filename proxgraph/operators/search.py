@@ -48,11 +48,14 @@ class Graph:
 
 @dataclass
 class Adaptive:
-    """Reaction to capture: after ``patience`` expansions that improve the best distance by less than ``epsilon`` (as a share), widen the beam by ``widen``, once."""
+    """Reaction to capture: after ``patience`` expansions that improve the best distance by less than ``epsilon`` (as a share), widen the beam by ``widen``, once,
+    and go on from ``restarts`` vertices drawn at random as well."""
 
     epsilon: float = 0.0
     patience: int = 4
     widen: float = 2.0
+    restarts: int = 0
+    seed: int = 5
 
 
 def distances(x: np.ndarray, rows: np.ndarray, q: np.ndarray) -> np.ndarray:
@@ -96,6 +99,14 @@ def beam(graph: Graph, q: np.ndarray, k: int, width: int, stop: str = "beam", ad
             last = near
             if stalled >= adaptive.patience and adaptive.epsilon > 0:
                 keep, stalled = int(np.ceil(width * adaptive.widen)), -(1 << 30)
+                # Drawn vertices are expanded whatever their distance: as seeds, with room made for them.
+                drawn = [r for r in np.random.default_rng(adaptive.seed + row).integers(0, len(graph.ids), adaptive.restarts).tolist() if r not in seen]
+                for r in dict.fromkeys(drawn):
+                    seen[r] = None
+                    far = float(distances(graph.x, np.array([r]), q)[0])
+                    ndc, raw, keep = ndc + 1, raw + 1, keep + 1
+                    heapq.heappush(open_, (far, r, row))
+                    heapq.heappush(best, (-far, -r))
         heads = graph.out(row)
         raw += sum(1 for h in heads.tolist() if h not in expanded)
         fresh = [h for h in heads.tolist() if h not in seen]
@@ -131,6 +142,19 @@ def greedy(graph: Graph, q: np.ndarray, seed: int) -> list[tuple[int, float]]:
         path.append((here, dist))
 
 
+def layered_beam(layers: list[Graph], q: np.ndarray, k: int, width: int, top: int) -> tuple[list[tuple[float, int]], int, int, int]:
+    """Search of a layered graph: from ``top`` the greedy walk of each upper layer, down to a beam on the lowest; the result of ``beam``, with the walks' costs."""
+    at, ndc, hops = top, 0, 0
+    for g in reversed(layers[1:]):
+        path = greedy(g, q, at)
+        hops += len(path) - 1
+        ndc += len({at}.union(*(g.out(r).tolist() for r, _ in path)))
+        at = path[-1][0]
+    layers[0].seeds = [at]
+    found, n, raw, steps = beam(layers[0], q, k, width)
+    return found, ndc + n, ndc + raw, hops + steps
+
+
 def entry_medoid(vectors: DataFrame) -> DataFrame:
     """(node): the vector nearest the mean, ties by id."""
     from proxgraph.operators.intrinsic import centroid
@@ -168,7 +192,8 @@ def graph_of(t: pa.Table) -> Graph:
     inside = np.isin(dst, ids)
     g = Graph.build(ids, matrix(t.column("vec")), src[inside], dst[inside])
     seeds = np.sort(ids[t.column("seed").to_numpy(zero_copy_only=False)])
-    g.seeds = np.searchsorted(g.ids, seeds).tolist() if len(seeds) else [0]
+    # A cell without a seed starts at its own medoid.
+    g.seeds = np.searchsorted(g.ids, seeds).tolist() if len(seeds) else [int(np.argmin(((g.x - g.x.mean(0)) ** 2).sum(1)))]
     return g
 
 
@@ -177,23 +202,33 @@ def sharded(nodes: DataFrame, queries: DataFrame, k: int, width: int, stop: str
 
     Two shuffles: queries to the cells of their nearest centres, and k results of each cell back to the query.
     """
+    def search(g: Graph, q: np.ndarray):
+        return g.ids, beam(g, q, k, width, stop, adaptive)
+
+    return _per_cell(nodes, _routed(queries, centres, probes), k, graph_of, search, centres)
+
+
+def _routed(queries: DataFrame, centres: np.ndarray | None, probes: int) -> DataFrame:
     if centres is None:
-        routed = queries.select(F.col("id").alias("qid"), F.col("vec").alias("q"), F.lit(0).alias("cell"))
-    else:
-        from proxgraph.operators.knn import assign_cells
+        return queries.select(F.col("id").alias("qid"), F.col("vec").alias("q"), F.lit(0).alias("cell"))
+    from proxgraph.operators.knn import assign_cells
 
-        routed = assign_cells(queries, centres, probes).select(F.col("id").alias("qid"), F.col("vec").alias("q"), "cell")
+    return assign_cells(queries, centres, probes).select(F.col("id").alias("qid"), F.col("vec").alias("q"), "cell")
+
+
+def _per_cell(nodes: DataFrame, routed: DataFrame, k: int, prepare, search, centres: np.ndarray | None) -> DataFrame:
+    """Rows of ``FOUND``: every cell's graph is prepared once and searched for each query that was routed to it; the cells' lists are merged."""
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         out: list[list] = [[] for _ in range(8)]
         if left.num_rows and right.num_rows:
-            g = graph_of(left)
+            graph = prepare(left)
             for qid, q in zip(right.column("qid").to_pylist(), matrix(right.column("q")), strict=True):
                 began = time.perf_counter_ns()
-                found, ndc, raw, hops = beam(g, q, k, width, stop, adaptive)
+                ids, (found, ndc, raw, hops) = search(graph, q)
                 took = time.perf_counter_ns() - began
                 for rank, (dist, row) in enumerate(found, 1):
-                    for column, value in zip(out, (qid, rank, int(g.ids[row]), dist, ndc, raw, hops, took), strict=True):
+                    for column, value in zip(out, (qid, rank, int(ids[row]), dist, ndc, raw, hops, took), strict=True):
                         column.append(value)
         kinds = (pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.int64(), pa.int64())
         return pa.table({n: pa.array(c, t) for n, c, t in zip(("qid", "rank", "id", "dist", "ndc", "ndc_raw", "hops", "ns"), out, kinds, strict=True)})
@@ -206,6 +241,37 @@ def sharded(nodes: DataFrame, queries: DataFrame, k: int, width: int, stop: str
     return merged.join(costs, "qid").select("qid", "rank", "id", "dist", "ndc", "ndc_raw", "hops", "ns")
 
 
+def layered(vectors: DataFrame, edges: DataFrame, queries: DataFrame, k: int, width: int, most: int, centres: np.ndarray | None = None, probes: int = 1) -> DataFrame:
+    """Search of a graph with a ``layer`` column through its layers, from the first vertex of the top one; rows of ``FOUND``. Cells as in ``sharded``.
+
+    The layers of a vertex follow from its id and ``most``, as in the builder.
+    """
+    from proxgraph.operators.builders import level_of
+
+    cell = "cell" in vectors.columns
+    nodes = vectors.select(F.col("cell") if cell else F.lit(0).alias("cell"), "id", "vec")
+    keys = ["cell", "id"] if cell and "cell" in edges.columns else ["id"]
+    heads = edges.withColumnRenamed("src", "id").groupBy(*keys).agg(F.collect_list(F.struct("layer", "dst")).alias("heads"))  # layers and out-degree are bounded
+    nodes = nodes.join(heads, keys, "left").select("cell", "id", "vec", "heads")
+
+    def prepare(t: pa.Table):
+        ids, x = t.column("id").to_numpy(), matrix(t.column("vec"))
+        flat = [(i, h["layer"], h["dst"]) for i, hs in zip(ids.tolist(), t.column("heads").to_pylist(), strict=True) for h in hs or []]
+        src, at, dst = (np.array([f[c] for f in flat], np.int64) for c in range(3))
+        inside = np.isin(dst, ids)
+        layers = [Graph.build(ids, x, src[inside & (at == l)], dst[inside & (at == l)]) for l in range(int(at.max(initial=0)) + 1)]
+        level = level_of(layers[0].ids, most)
+        order = (layers[0].ids.astype(np.int64) * 2654435761) % 4294967296
+        top = int(min(np.flatnonzero(level >= len(layers) - 1 if (level >= len(layers) - 1).any() else level >= 0), key=lambda r: order[r]))
+        return layers, top
+
+    def search(graph, q):
+        layers, top = graph
+        return layers[0].ids, layered_beam(layers, q, k, width, top)
+
+    return _per_cell(nodes, _routed(queries, centres, probes), k, prepare, search, centres)
+
+
 def traced(nodes: DataFrame, queries: DataFrame, k: int, width: int, walk: str = "beam") -> DataFrame:
     """Expansions of every query in order, rows of ``TRACE``; ``walk='greedy'``: the greedy path from the first seed."""
 
@@ -228,7 +294,7 @@ def traced(nodes: DataFrame, queries: DataFrame, k: int, width: int, walk: str =
     return nodes.groupBy("cell").cogroup(queries.select(F.col("id").alias("qid"), F.col("vec").alias("q"), F.lit(0).alias("cell")).groupBy("cell")).applyInArrow(run, TRACE)
 
 
-def superstep(nodes: DataFrame, queries: DataFrame, k: int, width: int, max_hops: int = 400) -> DataFrame:
+def superstep(nodes: DataFrame, queries: DataFrame, k: int, width: int) -> DataFrame:
     """The same search by joins only, one expansion of every unfinished query per round; (qid, rank, id, dist, ndc, hops).
 
     State: one row per query and seen vertex (qid, id, dist, expanded). A round takes the nearest unexpanded of each query's
@@ -243,7 +309,7 @@ def superstep(nodes: DataFrame, queries: DataFrame, k: int, width: int, max_hops
     vectors = nodes.select("id", "vec")
     state = pinned(qs.crossJoin(nodes.where("seed").select("id", "vec")).select("qid", "id", l2("q", "vec").alias("dist"), F.lit(False).alias("expanded")))
     best = Window.partitionBy("qid").orderBy("dist", "id")
-    for _ in range(max_hops):
+    while True:  # a round expands a vertex of every unfinished query, so the rounds end
         ranked = state.withColumn("place", F.row_number().over(best))
         turn = ranked.where((F.col("place") <= width) & ~F.col("expanded")).withColumn("first", F.row_number().over(best)).where("first = 1").select("qid", F.col("id").alias("now"))
         turn = pinned(turn)

@@ -27,6 +27,17 @@ def pinned(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def numbered(df: DataFrame, *order: str, at: str = "at") -> DataFrame:
+    """``df`` with its rows' places, from 0, in an order of its columns: ranges are sorted apart, and counts of the ranges, one row each, give their
+    offsets, so no task sees all rows. Ties of the whole order are numbered arbitrarily."""
+    low = (1 << 33) - 1
+    parts = pinned(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__m", F.monotonically_increasing_id()))
+    part = F.shiftright("__m", 33)
+    counts = parts.groupBy(part.alias("__p")).agg(F.count(F.lit(1)).alias("__n"))
+    before = counts.select("__p", F.coalesce(F.sum("__n").over(Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__b"))
+    return parts.withColumn("__p", part).join(before, "__p").withColumn(at, F.col("__b") + F.col("__m").bitwiseAND(low)).drop("__m", "__p", "__b")
+
+
 def in_degree(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     """(node, indeg) of every node, zeros too. Counts are pre-aggregated, so hubs do not weigh on the shuffle."""
     counted = edges.groupBy(F.col("dst").alias("node")).agg(F.count(F.lit(1)).alias("n"))
@@ -86,16 +97,24 @@ def gateways(edges: DataFrame, targets: DataFrame) -> DataFrame:
     return targets.select("node").join(counted, "node", "left").select("node", F.coalesce("n", F.lit(0)).alias("size"))
 
 
-def reach(edges: DataFrame, seeds: DataFrame, max_hops: int = 64) -> DataFrame:
-    """(node, hops) of everything reachable from ``seeds`` (node): breadth-first rounds, each a join and an anti-join."""
+def reach(edges: DataFrame, seeds: DataFrame, max_hops: int | None = None, stride: int = 4) -> DataFrame:
+    """(node, hops) of everything reachable from ``seeds`` (node), within ``max_hops`` where given: breadth-first rounds, each a join and a grouped minimum.
+
+    ``stride`` rounds go between two checkpoints; the rounds end when a stride has found nothing new.
+    """
     edges = pinned(edges.select("src", "dst").distinct())
-    seen = frontier = pinned(seeds.select("node").distinct().withColumn("hops", F.lit(0)))
-    for hop in range(1, max_hops + 1):
-        found = edges.join(frontier.select(F.col("node").alias("src")), "src", "left_semi").select(F.col("dst").alias("node")).distinct()
-        frontier = pinned(found.join(seen, "node", "left_anti").withColumn("hops", F.lit(hop)))
-        if frontier.isEmpty():
+    seen = pinned(seeds.select("node").distinct().withColumn("hops", F.lit(0)))
+    known, hop = seen.count(), 0
+    while max_hops is None or hop < max_hops:
+        for _ in range(stride if max_hops is None else min(stride, max_hops - hop)):
+            step = edges.join(seen.where(F.col("hops") == hop).select(F.col("node").alias("src")), "src", "left_semi").select(F.col("dst").alias("node"), F.lit(hop + 1).alias("hops"))
+            seen = seen.unionByName(step).groupBy("node").agg(F.min("hops").alias("hops"))
+            hop += 1
+        seen = pinned(seen)
+        now = seen.count()
+        if now == known or seen.where(F.col("hops") == hop).isEmpty():
             break
-        seen = pinned(seen.unionByName(frontier))
+        known = now
     return seen
 
 
@@ -108,12 +127,78 @@ def clustering(edges: DataFrame) -> DataFrame:
     return per.agg(F.count(F.lit(1)).alias("nodes"), F.avg("c").alias("clustering"))
 
 
-def backlinks(edges: DataFrame, cap: int) -> DataFrame:
-    """Edges and their reverses, the ``cap`` shortest of each source; each task first keeps only what can stay of its own rows (the window's group limit)."""
+def backlinks(edges: DataFrame, cap: int, vectors: DataFrame | None = None, rule=None) -> DataFrame:
+    """Edges and their reverses: the ``cap`` shortest of each source, or with ``vectors`` and a ``rule`` its pool pruned by that rule where it
+    exceeds the cap. In the first form each task keeps only what can stay of its own rows (the window's group limit)."""
     from proxgraph.operators.knn import first_ranks
 
     both = edges.select("src", "dst", "dist").unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "dist")).distinct()
-    return first_ranks(both, cap)
+    if rule is None:
+        return first_ranks(both, cap)
+    both = pinned(both)
+    over = both.groupBy("src").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > cap).select("src")
+    again = pruned_union(both.join(over, "src", "left_semi"), vectors, rule, cap)
+    return first_ranks(both.join(over, "src", "left_anti").unionByName(again.drop("rank")), cap)
+
+
+def pruned_union(edges: DataFrame, vectors: DataFrame, rule, most: int, rows: int = 4096) -> DataFrame:
+    """Each source's heads (src, dst, dist) as one pool, pruned by ``rule`` to at most ``most``: (src, dst, dist, rank).
+
+    Sources are dealt by hash to groups of about ``rows`` edges, each with the vectors of its heads.
+    """
+    import numpy as np
+    import pyarrow as pa
+
+    from proxgraph.operators.knn import EDGES, edge_table, matrix
+    from proxgraph.operators.prune import Distances, occlude
+
+    pool = pinned(edges.select("src", "dst", "dist").distinct())
+    groups = max(1, -(-pool.count() // rows))
+    placed = pool.join(vectors.select(F.col("id").alias("dst"), "vec"), "dst").select(F.pmod(F.xxhash64("src"), F.lit(groups)).alias("part"), "src", "dst", "dist", "vec")
+
+    def run(t: pa.Table) -> pa.Table:
+        src, dst, dist = (t.column(c).to_numpy() for c in ("src", "dst", "dist"))
+        order = np.lexsort((dst, dist, src))
+        src, dst, dist, x = src[order], dst[order], dist[order], matrix(t.column("vec"))[order]
+        kept, ranks = [], []
+        cuts = [0, *(np.flatnonzero(np.diff(src)) + 1).tolist(), len(src)]
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            own = occlude(-1, np.arange(b - a), dist[a:b], Distances(x[a:b]), rule, most) + a
+            kept.append(own)
+            ranks.append(np.arange(1, len(own) + 1))
+        at = np.concatenate(kept)
+        return edge_table(src[at], dst[at], dist[at], np.concatenate(ranks))
+
+    return placed.groupBy("part").applyInArrow(run, EDGES)
+
+
+def repaired(edges: DataFrame, vectors: DataFrame, seeds: DataFrame, most: int) -> DataFrame:
+    """Edges and, for every node that ``seeds`` (node) do not reach, one more from its nearest reached node with room (with any, if none has).
+
+    One round: the nearest reached node of every lost one is found exactly, so all that were lost are attached. Only nodes that are the nearest of
+    more lost ones than they have room for exceed ``most``.
+    """
+    from proxgraph.operators.knn import exact_knn, first_ranks
+
+    edges = pinned(edges.select("src", "dst", "dist"))
+    seen = reach(edges, seeds).select(F.col("node").alias("id"))
+    lost = pinned(vectors.join(seen, "id", "left_anti").select("id", "vec"))
+    if lost.isEmpty():
+        return first_ranks(edges, 1 << 30)
+    full = edges.groupBy(F.col("src").alias("id")).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= most).select("id")
+    reached = pinned(vectors.join(seen, "id", "left_semi").select("id", "vec"))
+    room = pinned(reached.join(full, "id", "left_anti"))
+    nearest = exact_knn(lost, reached if room.isEmpty() else room, 1)
+    return first_ranks(edges.unionByName(nearest.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "dist")).distinct(), 1 << 30)
+
+
+def average_path(edges: DataFrame, sources: DataFrame) -> DataFrame:
+    """One row (sources, pairs, mean_hops): mean number of hops from the sources (node) to all other nodes that each of them reaches."""
+    out = None
+    for row in sources.select("node").collect():  # a stated few
+        one = reach(edges, edges.sparkSession.createDataFrame([(row.node,)], "node long")).where("hops > 0")
+        out = one if out is None else out.unionByName(one)
+    return out.agg(F.lit(sources.count()).cast("long").alias("sources"), F.count(F.lit(1)).alias("pairs"), F.avg("hops").alias("mean_hops"))
 
 
 def transitivity(knn: DataFrame) -> DataFrame:
