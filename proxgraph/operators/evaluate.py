@@ -27,6 +27,16 @@ def costs(found: DataFrame, truth: DataFrame, k: int) -> DataFrame:
     return recall(found, truth, k).join(adr(found, truth, k), "qid").join(per, "qid", "left")
 
 
+def sweep_costs(found: DataFrame, truth: DataFrame, k: int) -> DataFrame:
+    """(qid, beam, recall, adr, ndc, hops) of results with a ``beam``: what ``costs`` gives, for all beams at once; queries without results are left out."""
+    top = found.where(F.col("rank") <= k)
+    best = truth.where(F.col("rank") <= k)
+    hits = top.join(best.select("qid", "id", F.lit(1).alias("hit")), ["qid", "id"], "left")
+    per = hits.groupBy("qid", "beam").agg(F.sum(F.coalesce("hit", F.lit(0))).alias("hits"), F.avg("dist").alias("got"), F.max(F.when(F.col("rank") == 1, F.struct("ndc", "hops"))).alias("cost"))
+    per = per.join(best.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.avg("dist").alias("best")), "qid")
+    return per.select("qid", "beam", (F.col("hits") / F.col("n")).alias("recall"), F.when(F.col("best") > 0, F.col("got") / F.col("best")).alias("adr"), "cost.ndc", "cost.hops")
+
+
 def halves(cost: DataFrame, column: str = "ndc") -> DataFrame:
     """(qid, cost, cls): the dearer half is OQ, the cheaper TQ, and the odd one OQ; ties by id. Costs are ordered by ranges, not in one task."""
     placed = numbered(cost.select("qid", F.col(column).alias("cost"), (-F.col(column)).alias("__down")), "__down", "qid", at="__at")

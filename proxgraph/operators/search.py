@@ -197,6 +197,15 @@ def graph_of(t: pa.Table) -> Graph:
     return g
 
 
+def sweep(nodes: DataFrame, queries: DataFrame, k: int, widths: tuple[int, ...]) -> DataFrame:
+    """Rows of ``FOUND`` and ``beam``: one cell searched with several beams in one pass, each query of each beam on its own."""
+
+    def search(g: Graph, q: np.ndarray):
+        return g.ids, [beam(g, q, k, w) for w in widths]
+
+    return _per_cell(nodes, _routed(queries, None, 1), k, graph_of, search, None, widths)
+
+
 def sharded(nodes: DataFrame, queries: DataFrame, k: int, width: int, stop: str = "beam", adaptive: Adaptive | None = None, centres: np.ndarray | None = None, probes: int = 1) -> DataFrame:
     """Search every cell a query is routed to and merge; rows of ``FOUND``. One cell: the local engine.
 
@@ -216,24 +225,27 @@ def _routed(queries: DataFrame, centres: np.ndarray | None, probes: int) -> Data
     return assign_cells(queries, centres, probes).select(F.col("id").alias("qid"), F.col("vec").alias("q"), "cell")
 
 
-def _per_cell(nodes: DataFrame, routed: DataFrame, k: int, prepare, search, centres: np.ndarray | None) -> DataFrame:
+def _per_cell(nodes: DataFrame, routed: DataFrame, k: int, prepare, search, centres: np.ndarray | None, widths: tuple[int, ...] | None = None) -> DataFrame:
     """Rows of ``FOUND``: every cell's graph is prepared once and searched for each query that was routed to it; the cells' lists are merged."""
+    names = ("qid", "rank", "id", "dist", "ndc", "ndc_raw", "hops", "ns", "beam")
+    kinds = (pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32())
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        out: list[list] = [[] for _ in range(8)]
+        out: list[list] = [[] for _ in names]
         if left.num_rows and right.num_rows:
             graph = prepare(left)
             for qid, q in zip(right.column("qid").to_pylist(), matrix(right.column("q")), strict=True):
                 began = time.perf_counter_ns()
-                ids, (found, ndc, raw, hops) = search(graph, q)
+                ids, results = search(graph, q)
                 took = time.perf_counter_ns() - began
-                for rank, (dist, row) in enumerate(found, 1):
-                    for column, value in zip(out, (qid, rank, int(ids[row]), dist, ndc, raw, hops, took), strict=True):
-                        column.append(value)
-        kinds = (pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.int64(), pa.int64())
-        return pa.table({n: pa.array(c, t) for n, c, t in zip(("qid", "rank", "id", "dist", "ndc", "ndc_raw", "hops", "ns"), out, kinds, strict=True)})
-
-    per_cell = nodes.groupBy("cell").cogroup(routed.groupBy("cell")).applyInArrow(run, FOUND)
+                for width, (found, ndc, raw, hops) in zip(widths or (0,), results if widths else [results], strict=True):
+                    for rank, (dist, row) in enumerate(found, 1):
+                        for column, value in zip(out, (qid, rank, int(ids[row]), dist, ndc, raw, hops, took, width), strict=True):
+                            column.append(value)
+        table = pa.table({n: pa.array(c, t) for n, c, t in zip(names, out, kinds, strict=True)})
+        return table if widths else table.drop_columns("beam")
+
+    per_cell = nodes.groupBy("cell").cogroup(routed.groupBy("cell")).applyInArrow(run, FOUND + ", beam int" if widths else FOUND)
     if centres is None:
         return per_cell
     costs = per_cell.where("rank = 1").groupBy("qid").agg(*[F.sum(c).alias(c) for c in ("ndc", "ndc_raw", "hops", "ns")])
@@ -241,8 +253,9 @@ def _per_cell(nodes: DataFrame, routed: DataFrame, k: int, prepare, search, cent
     return merged.join(costs, "qid").select("qid", "rank", "id", "dist", "ndc", "ndc_raw", "hops", "ns")
 
 
-def layered(vectors: DataFrame, edges: DataFrame, queries: DataFrame, k: int, width: int, most: int, centres: np.ndarray | None = None, probes: int = 1) -> DataFrame:
-    """Search of a graph with a ``layer`` column through its layers, from the first vertex of the top one; rows of ``FOUND``. Cells as in ``sharded``.
+def layered(vectors: DataFrame, edges: DataFrame, queries: DataFrame, k: int, width: int | tuple[int, ...], most: int, centres: np.ndarray | None = None, probes: int = 1) -> DataFrame:
+    """Search of a graph with a ``layer`` column through its layers, from the first vertex of the top one; rows of ``FOUND``, with several widths also ``beam``.
+    Cells as in ``sharded``.
 
     The layers of a vertex follow from its id and ``most``, as in the builder.
     """
@@ -267,9 +280,11 @@ def layered(vectors: DataFrame, edges: DataFrame, queries: DataFrame, k: int, wi
 
     def search(graph, q):
         layers, top = graph
+        if isinstance(width, tuple):
+            return layers[0].ids, [layered_beam(layers, q, k, w, top) for w in width]
         return layers[0].ids, layered_beam(layers, q, k, width, top)
 
-    return _per_cell(nodes, _routed(queries, centres, probes), k, prepare, search, centres)
+    return _per_cell(nodes, _routed(queries, centres, probes), k, prepare, search, centres, width if isinstance(width, tuple) else None)
 
 
 def traced(nodes: DataFrame, queries: DataFrame, k: int, width: int, walk: str = "beam") -> DataFrame:

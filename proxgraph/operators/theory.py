@@ -6,14 +6,16 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def capture_rate(trace: DataFrame, edges: DataFrame, hubs: DataFrame) -> DataFrame:
-    """One row: of the steps at whose vertex a hub is a neighbour, the share whose next vertex is a hub."""
+def capture_rate(trace: DataFrame, edges: DataFrame, hubs: DataFrame, buckets: DataFrame | None = None) -> DataFrame:
+    """One row (chances, captures): the steps at whose vertex a hub is a neighbour, and those of them whose next vertex is a hub; with ``buckets``
+    (node, decile), a row for each decile of the vertices left."""
     w = Window.partitionBy("qid").orderBy("step")
     steps = trace.withColumn("next", F.lead("node").over(w)).where("next IS NOT NULL")
     heads = edges.join(hubs.select(F.col("node").alias("dst")), "dst", "left_semi").select(F.col("src").alias("node")).distinct()
     tried = steps.join(heads, "node", "left_semi")
     hit = tried.join(hubs.select(F.col("node").alias("next"), F.lit(1).alias("hit")), "next", "left")
-    return hit.agg(F.count(F.lit(1)).alias("chances"), F.sum(F.coalesce("hit", F.lit(0))).alias("captures"))
+    counted = (F.count(F.lit(1)).alias("chances"), F.sum(F.coalesce("hit", F.lit(0))).alias("captures"))
+    return hit.agg(*counted) if buckets is None else hit.join(buckets, "node").groupBy("decile").agg(*counted)
 
 
 def gateway_hits(trace: DataFrame, edges: DataFrame, truth: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from proxgraph.functions.distance import dot, l2, to_mips, to_unit
-from proxgraph.operators import builders, evaluate, intrinsic, knn, maintain, rebalance, search, theory, topology
+from proxgraph.operators import builders, evaluate, intrinsic, knn, maintain, prune, rebalance, search, theory, topology
 from proxgraph.operators.builders import Params
 from proxgraph.plans import sqlgraph
 from proxgraph.sources.sets import base_of, load, queries_of, sql_knn, sql_with, table
@@ -16,7 +16,14 @@ from proxgraph.sources.sets import base_of, load, queries_of, sql_knn, sql_with,
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 SETS = ("raw64", "prefix_32", "radial64", "part2", "order4", "user8")
+#: Sets of the tables of data sets: those above and the two that stand for text embeddings.
+TABLE_SETS = (*SETS, "doc_count256", "doc_unit256")
 HUBBY = ("raw64", "prefix_32", "radial64")
+#: Builders whose pools come from searches, which SQL cannot rebuild.
+SEARCHED = ("layered_occlusion", "refined_occlusion", "relaxed_ratio")
+#: The six builders that are rebalanced, and the six with the control.
+SIX = (*SEARCHED, "relaxed_offset", "budgeted_exchange", "density_scaled")
+SEVEN = ("flat_knn", *SIX)
 #: Builders that SQL can rebuild edge by edge.
 SQL_BUILDERS = ("flat_knn", "refined_knnpool", "ratio_knnpool", "relaxed_offset", "density_scaled", "budgeted_exchange")
 ALL_BUILDERS = ("flat_knn", "layered_occlusion", "refined_occlusion", "relaxed_ratio", "relaxed_offset", "density_scaled", "budgeted_exchange", "uniform_random")
@@ -153,12 +160,13 @@ query(_skew_sql(0.0), "indegree_skewness")(_skew_query(0.0))
 query(_skew_sql(0.03), "indegree_skew_trimmed")(_skew_query(0.03))
 
 
-@query(sql_union([sql_with(n, sql_knn(k), sqlgraph.degrees("knn")) + f"SELECT '{n}' AS dataset, {k} AS k, n AS degree, count(*) AS nodes FROM deg GROUP BY n" for n in SETS for k in (10,)]))
+@query(sql_union([sql_with(n, sql_knn(k), sqlgraph.degrees("knn")) + f"SELECT '{n}' AS dataset, {k} AS k, n AS degree, count(*) AS nodes FROM deg GROUP BY n" for n in TABLE_SETS for k in (10, 32)]))
 def w_indegree_by_set(spark, sf_dir):
     out = []
-    for name in SETS:
-        e, b = flat_edges(spark, sf_dir, name)
-        out.append(topology.histogram(topology.in_degree(e, b)).select(F.lit(name).alias("dataset"), F.lit(10).alias("k"), "degree", "nodes"))
+    for name in TABLE_SETS:
+        e, b = flat_edges(spark, sf_dir, name, 32)
+        for k in (10, 32):
+            out.append(topology.histogram(topology.in_degree(e.where(F.col("rank") <= k), b)).select(F.lit(name).alias("dataset"), F.lit(k).alias("k"), "degree", "nodes"))
     return union(out)
 
 
@@ -226,13 +234,13 @@ def lid_points(spark, sf_dir):
         [
             sql_with(n, sql_knn(20), _LID)
             + f"SELECT '{n}' AS dataset, count(*) FILTER (WHERE lid_status = 'ok') AS n_ok, count(*) FILTER (WHERE lid_status <> 'ok') AS n_other, {', '.join(f'round(quantile_cont(lid, {q}) FILTER (WHERE lid_status = {chr(39)}ok{chr(39)}), 6) AS {a}' for a, q in (('p25', 0.25), ('p50', 0.5), ('p75', 0.75)))}, round(avg(lid) FILTER (WHERE lid_status = 'ok'), 6) AS mean FROM lid"
-            for n in SETS
+            for n in TABLE_SETS
         ]
     )
 )
 def w_lid_table(spark, sf_dir):
     out = []
-    for name in SETS:
+    for name in TABLE_SETS:
         e, _ = flat_edges(spark, sf_dir, name, 20)
         out.append(intrinsic.lid_stats(intrinsic.lid(e)).withColumn("dataset", F.lit(name)))
     return round6(union(out), "p25", "p50", "p75", "mean")
@@ -304,10 +312,10 @@ def hub_centrality_corr(spark, sf_dir):
     return round6(j.agg(F.corr("indeg", "mean_dist").alias("r_mean_dist"), F.corr("indeg", "to_mean").alias("r_to_mean")), "r_mean_dist", "r_to_mean")
 
 
-@query(sql_union([sql_with(n) + f"SELECT '{n}' AS dataset, count(*) AS n, max(len(vec))::BIGINT AS dim, (SELECT count(*) FROM q) AS queries, count(DISTINCT vec) AS different FROM s" for n in SETS]))
+@query(sql_union([sql_with(n) + f"SELECT '{n}' AS dataset, count(*) AS n, max(len(vec))::BIGINT AS dim, (SELECT count(*) FROM q) AS queries, count(DISTINCT vec) AS different FROM s" for n in TABLE_SETS]))
 def w_dataset_overview(spark, sf_dir):
     out = []
-    for name in SETS:
+    for name in TABLE_SETS:
         s = load(spark, sf_dir, name)
         out.append(s.agg(F.count(F.lit(1)).alias("n"), F.max(F.size("vec")).cast("long").alias("dim"), F.sum((F.col("id") % 5 == 0).cast("long")).alias("queries"), F.countDistinct("vec").alias("different")).withColumn("dataset", F.lit(name)))
     return union(out)
@@ -392,13 +400,20 @@ def capped_indegree_max(spark, sf_dir):
 
 @query()
 def cells_merged(spark, sf_dir):
-    """Graph of overlapping cells against the graph of one cell: nodes, edges, shared edges."""
+    """Graph of overlapping cells, merged by the rule and repaired, against the graph of one cell: nodes, edges, shared edges, nodes reached from the medoid."""
     b, _ = parts(spark, sf_dir, "prefix_32")
-    placed = knn.assign_cells(b, knn.kmeans_centres(b, 3), 2)
-    merged = builders.merge_cells(builders.build(placed, "refined_knnpool"), 16)
+    merged = topology.pinned(builders.build_cells(b, "refined_knnpool", cells=3))
     whole = builders.build(b, "refined_knnpool")
     both = whole.select("src", "dst").join(merged.select("src", "dst"), ["src", "dst"], "left_semi")
-    return merged.agg(F.countDistinct("src").alias("nodes"), F.count(F.lit(1)).alias("edges")).withColumn("shared", both.agg(F.count(F.lit(1))).scalar())
+    reached = topology.reach(merged, search.entry_medoid(b))
+    return merged.agg(F.countDistinct("src").alias("nodes"), F.count(F.lit(1)).alias("edges")).withColumn("shared", both.agg(F.count(F.lit(1))).scalar()).withColumn("reached", reached.agg(F.count(F.lit(1))).scalar())
+
+
+@query()
+def backlink_rule(spark, sf_dir):
+    """Edges and their reverses; a node's pool is pruned by the strict rule where it exceeds the cap."""
+    b, _ = parts(spark, sf_dir, "prefix_32")
+    return round6(topology.backlinks(builders.build(b, "refined_knnpool"), 16, b, prune.strict()), "dist").select("src", "dst", "rank", "dist")
 
 
 def builder_catalog(spark, sf_dir):
@@ -413,13 +428,14 @@ query(
 # --- topology of built graphs --------------------------------------------------------------------------------------------
 
 
-def _per_builder(f, names=("prefix_32", "radial64"), kinds=SQL_BUILDERS):
+def _per_builder(f, names=("prefix_32", "radial64"), kinds=SQL_BUILDERS, params=Params()):
     def run(spark, sf_dir):
         out = []
         for name in names:
             b, q = parts(spark, sf_dir, name)
             for kind in kinds:
-                out.append(f(builders.build(b, kind), b, q).withColumn("dataset", F.lit(name)).withColumn("algo", F.lit(kind)))
+                e = builders.build(b, kind, params)
+                out.append(f(topology.pinned(e) if kind in SEARCHED or params.exchange else e, b, q).withColumn("dataset", F.lit(name)).withColumn("algo", F.lit(kind)))
         return union(out)
 
     return run
@@ -443,9 +459,22 @@ query(
     )
 )
 
+for _key, _measure in (
+    ("w_skew_table_searched", lambda e, b, q: topology.skewness(topology.histogram(topology.in_degree(base_layer(e), b)), 0.03)),
+    ("w_outdegree_table_searched", lambda e, b, q: topology.out_degree(base_layer(e), b).agg(F.avg("outdeg").alias("mean_out"), F.max("outdeg").alias("most_out")).withColumn("isolated", topology.in_degree(base_layer(e), b).agg(F.sum((F.col("indeg") == 0).cast("long"))).scalar())),
+):
+    # The builders whose pools come from searches, and the budgeted one with its exchange.
+    query(None, _key)(lambda spark, sf, f=_measure: _per_builder(f, ("prefix_32", "radial64", "doc_unit256"), SEARCHED)(spark, sf).unionByName(_per_builder(f, ("prefix_32", "radial64", "doc_unit256"), ("budgeted_exchange",), Params(exchange=True))(spark, sf)))
+
+
+def base_layer(e: DataFrame) -> DataFrame:
+    """The lowest layer of a layered graph; other graphs as they are."""
+    return e.where("layer = 0").drop("layer") if "layer" in e.columns else e
+
+
 _RSQL = ["SELECT {tag}, round(skew, 6) AS skew FROM (" + sqlgraph.moments("deg", 0.03) + ")"]
 query(
-    sql_union([sqlgraph.with_graph("radial64", k, sqlgraph.degrees("e"), most=r) + f"SELECT {r} AS r, '{k}' AS algo, round(skew, 6) AS skew FROM ({sqlgraph.moments('deg', 0.03)})" for k in ("refined_knnpool", "ratio_knnpool") for r in (8, 16, 32, 48)]), "w_sweep_R"
+    sql_union([sqlgraph.with_graph("radial64", k, sqlgraph.degrees("e"), most=r) + f"SELECT {r} AS r, '{k}' AS algo, round(skew, 6) AS skew FROM ({sqlgraph.moments('deg', 0.03)})" for k in ("refined_knnpool", "ratio_knnpool") for r in (8, 16, 32, 48, 64)]), "w_sweep_R"
 )(
     lambda spark, sf: round6(
         union(
@@ -453,7 +482,7 @@ query(
                 topology.skewness(topology.histogram(topology.in_degree(builders.build(b, k, Params(most=r)), b)), 0.03).select(F.lit(r).alias("r"), F.lit(k).alias("algo"), "skew")
                 for b in [parts(spark, sf, "radial64")[0]]
                 for k in ("refined_knnpool", "ratio_knnpool")
-                for r in (8, 16, 32, 48)
+                for r in (8, 16, 32, 48, 64)
             ]
         ),
         "skew",
@@ -461,6 +490,14 @@ query(
 )
 
 
+@query()
+def w_sweep_R_searched(spark, sf_dir):
+    """Trimmed skewness at several numbers of out-edges of the graphs whose pools come from searches."""
+    b = topology.pinned(parts(spark, sf_dir, "radial64")[0])
+    out = [topology.skewness(topology.histogram(topology.in_degree(base_layer(topology.pinned(builders.build(b, k, Params(most=r)))), b)), 0.03).select(F.lit(r).alias("r"), F.lit(k).alias("algo"), "skew") for k in SEARCHED for r in (8, 16, 32, 64)]
+    return round6(union(out), "skew")
+
+
 def _medoid_reach(spark, sf_dir, kind="ratio_knnpool"):
     b, _ = parts(spark, sf_dir, "radial64")
     return topology.reach(builders.build(b, kind), search.entry_medoid(b)), b
@@ -520,6 +557,13 @@ def run_search(b, q, edges, k=10, width=20, stop="beam", entry=None, adaptive=No
     return search.sharded(search.packed(b, edges, entry if entry is not None else search.entry_medoid(b)), q, k, width, stop, adaptive)
 
 
+def run_sweep(b, q, edges, k, widths, entry, most):
+    """Results of several beams in one pass; a layered graph is searched through its layers."""
+    if "layer" in edges.columns:
+        return search.layered(b, edges, q, k, tuple(widths), most)
+    return search.sweep(search.packed(b, edges, entry), q, k, tuple(widths))
+
+
 _FOUND = "SELECT f.qid, f.rank, f.id, round(f.dist, 6) AS dist, c.ndc, c.hops::BIGINT AS hops FROM found f JOIN cost c ON c.qid = f.qid"
 
 
@@ -553,22 +597,27 @@ def search_sharded(spark, sf_dir):
     b, q = parts(spark, sf_dir, "prefix_32")
     centres = knn.kmeans_centres(b, 4)
     placed = knn.assign_cells(b, centres, 2)
-    from pyspark.sql import Window
-
     edges = knn.by_cell(placed, lambda i, x: builders.rule_kernel(i, x, Params(), "ratio"))
     cells = placed.select("cell", "id")
     edges = edges.join(cells.select("cell", F.col("id").alias("src")), "src").join(cells.select("cell", F.col("id").alias("dst")), ["cell", "dst"]).select("cell", "src", "dst").distinct()
-    first = Window.partitionBy("cell").orderBy("id")
-    seeds = placed.withColumn("r", F.row_number().over(first)).where("r = 1").select(F.col("id").alias("node"))
-    found = search.sharded(search.packed(placed, edges, seeds), q, 10, 20, centres=centres, probes=2)
+    medoids = spark.createDataFrame([], "node long")  # each cell starts at its own
+    found = search.sharded(search.packed(placed, edges, medoids), q, 10, 40, centres=centres, probes=3)
     return evaluate.recall(found, knn.ground_truth(q, b, 10), 10).agg(F.count(F.lit(1)).alias("queries"), F.avg("recall").alias("recall"))
 
 
+@query()
+def search_layered(spark, sf_dir):
+    """Search of the layered graph through its layers."""
+    b, q = parts(spark, sf_dir, "prefix_32")
+    e = builders.build(b, "layered_occlusion")
+    return round6(search.layered(b, e, q, 10, 20, Params().most), "dist").select("qid", "rank", "id", "dist", "ndc", "hops")
+
+
 @query()
 def search_adaptive(spark, sf_dir):
     b, q = parts(spark, sf_dir, "radial64")
     e, truth = builders.build(b, "ratio_knnpool"), knn.ground_truth(q, b, 10)
-    runs = [evaluate.costs(run_search(b, q, e, 10, 12, adaptive=a), truth, 10).agg(F.avg("recall").alias("recall"), F.avg("ndc").alias("ndc")).withColumn("mode", F.lit(m)) for m, a in (("plain", None), ("widen", search.Adaptive(0.001, 4, 3.0)))]
+    runs = [evaluate.costs(run_search(b, q, e, 10, 12, adaptive=a), truth, 10).agg(F.avg("recall").alias("recall"), F.avg("ndc").alias("ndc")).withColumn("mode", F.lit(m)) for m, a in (("plain", None), ("widen", search.Adaptive(0.001, 4, 3.0)), ("restart", search.Adaptive(0.001, 4, 1.0, 8)), ("both", search.Adaptive(0.001, 4, 3.0, 8)))]
     return union(runs)
 
 
@@ -627,21 +676,50 @@ def w_truth_connectivity(spark, sf_dir):
     return round6(evaluate.truth_connectivity(truth, topology.in_degree(e, b), cls), "mean_indeg")
 
 
-def _sweep(spark, sf_dir, name, kinds, beams, params=Params(), k=10, graphs=None):
-    """Per-query rows of every builder and beam with the control's halves: (algo, beam, cls, recall, ndc, hops, adr)."""
+def _truth_sql(name, kind):
+    """Mean in-degree of each half's least connected true neighbours in one builder's graph, with the control's halves."""
+    control = sqlgraph.with_graph(name, "flat_knn", *sqlgraph.MEDOID, *sqlgraph.search(10, 20), _GT, _PER, _HALF) + "SELECT qid, cls FROM half"
+    return sqlgraph.with_graph(name, kind, sqlgraph.degrees("e"), _GT) + (
+        f"SELECT '{name}' AS dataset, '{kind}' AS algo, cls, round(avg(n), 6) AS mean_indeg FROM (SELECT cls, n, row_number() OVER (PARTITION BY cls ORDER BY n, node) AS r FROM "
+        f"(SELECT DISTINCT h.cls, d.node, d.n FROM gt JOIN ({control}) h ON h.qid = gt.src JOIN deg d ON d.node = gt.dst)) WHERE r <= 100 GROUP BY cls"
+    )
+
+
+def _truth_table(names, kinds, params=Params()):
+    def run(spark, sf_dir):
+        out = []
+        for name in names:
+            b, q = parts(spark, sf_dir, name)
+            b, q = topology.pinned(b), topology.pinned(q)
+            truth = topology.pinned(knn.ground_truth(q, b, 10))
+            cls = topology.pinned(evaluate.halves(evaluate.costs(run_search(b, q, builders.build(b, "flat_knn"), 10, 20), truth, 10)))
+            for kind in kinds:
+                degrees = topology.in_degree(base_layer(topology.pinned(builders.build(b, kind, params))), b)
+                out.append(evaluate.truth_connectivity(truth, degrees, cls).select(F.lit(name).alias("dataset"), F.lit(kind).alias("algo"), "cls", "mean_indeg"))
+        return round6(union(out), "mean_indeg")
+
+    return run
+
+
+query(sql_union([_truth_sql(n, k) for n in ("prefix_32", "radial64") for k in SQL_BUILDERS]), "w_truth_connectivity_graphs")(_truth_table(("prefix_32", "radial64"), SQL_BUILDERS))
+query(None, "w_truth_connectivity_searched")(_truth_table(("prefix_32", "radial64", "doc_unit256"), SEARCHED))
+
+
+def _sweep(spark, sf_dir, name, kinds, beams, params=Params(), k=10, graphs=None, built=None):
+    """Per-query rows of every builder and beam with the control's halves: (algo, beam, cls, recall, ndc, hops, adr). ``built``: graphs by builder, kept for the next call."""
     b, q = parts(spark, sf_dir, name)
     b, q = topology.pinned(b), topology.pinned(q)
     truth, entry = topology.pinned(knn.ground_truth(q, b, k)), topology.pinned(search.entry_medoid(b))
-    control = topology.pinned(builders.build(b, "flat_knn", params))
-    cls = topology.pinned(evaluate.halves(evaluate.costs(run_search(b, q, control, k, max(20, k), entry=entry), truth, k)).select("qid", "cls"))
+    built = {} if built is None else built
+    for kind in dict.fromkeys(("flat_knn", *kinds)):
+        if kind not in built:
+            built[kind] = topology.pinned(builders.build(b, kind, params))
+    cls = topology.pinned(evaluate.halves(evaluate.costs(run_search(b, q, built["flat_knn"], k, max(20, k), entry=entry), truth, k)).select("qid", "cls"))
     out = []
     for kind in kinds:
-        built = control if kind == "flat_knn" else builders.build(b, kind, params)
-        e = topology.pinned(built if not graphs else graphs(kind, built, b))
-        if "layer" in e.columns:
-            e = e.where("layer = 0").drop("layer")
-        for width in beams:
-            out.append(evaluate.costs(run_search(b, q, e, k, width, entry=entry), truth, k).withColumn("algo", F.lit(kind)).withColumn("beam", F.lit(width)))
+        e = topology.pinned(graphs(kind, built[kind], b)) if graphs else built[kind]
+        found = topology.pinned(run_sweep(b, q, e, k, beams, entry, params.most))
+        out.append(evaluate.sweep_costs(found, truth, k).withColumn("algo", F.lit(kind)))
     return union(out).join(cls, "qid")
 
 
@@ -668,27 +746,42 @@ def _workload(key, names, kinds, beams, oracle=True):
 
 _workload("w_curve_halves", ("radial64",), ("flat_knn",), (10, 20, 40, 80))
 _workload("w_control_six", ("prefix_32",), ("flat_knn",), (20, 40))
-_workload("w_halves_by_algo", ("prefix_32",), ("refined_knnpool", "ratio_knnpool", "relaxed_offset", "density_scaled", "budgeted_exchange"), (20,))
-_workload("w_full_matrix", ("raw64", "radial64"), ALL_BUILDERS, (10, 40), oracle=False)
+_workload("w_halves_by_algo", ("prefix_32",), ("refined_knnpool", "ratio_knnpool", "relaxed_offset", "density_scaled", "budgeted_exchange"), (10, 20, 40, 80))
+_workload("w_halves_searched", ("prefix_32", "radial64"), ("layered_occlusion", "refined_occlusion", "relaxed_ratio"), (10, 20, 40, 80, 160), oracle=False)
+_workload("w_full_matrix", ("raw64", "prefix_32", "radial64", "user8", "doc_unit256"), ALL_BUILDERS, (10, 40, 160), oracle=False)
 _workload("w_scaling", ("radial64",), ("flat_knn", "ratio_knnpool", "density_scaled"), (20, 80), oracle=False)
 
 
 @query()
 def w_cost_distribution(spark, sf_dir):
-    """Cost to 90 % recall of every query for three builders: histogram moments and its right skew."""
-    runs = _sweep(spark, sf_dir, "radial64", ("layered_occlusion", "refined_occlusion", "relaxed_ratio"), (10, 20, 40, 80, 160))
-    out = [evaluate.cost_to_recall(runs.where(F.col("algo") == a), 0.9).agg(F.avg("cost").alias("mean"), F.percentile("cost", F.lit(0.5)).alias("p50"), F.percentile("cost", F.lit(0.99)).alias("p99"), F.skewness("cost").alias("skew"), F.avg(F.col("reached").cast("double")).alias("reached")).withColumn("algo", F.lit(a)) for a in ("layered_occlusion", "refined_occlusion", "relaxed_ratio")]
+    """Cost to 99 % recall of every query for three builders: moments and right skew over the queries that reach it, and their share; the others have no cost."""
+    runs = topology.pinned(_sweep(spark, sf_dir, "radial64", SEARCHED, (10, 20, 40, 80, 160, 320)))
+    out = [evaluate.cost_to_recall(runs.where(F.col("algo") == a), 0.99).agg(F.avg("cost").alias("mean"), F.percentile("cost", F.lit(0.5)).alias("p50"), F.percentile("cost", F.lit(0.99)).alias("p99"), F.skewness("cost").alias("skew"), F.avg(F.col("reached").cast("double")).alias("reached")).withColumn("algo", F.lit(a)) for a in SEARCHED]
     return round6(union(out), "mean", "p50", "p99", "skew", "reached")
 
 
 @query()
 def w_sweep_k(spark, sf_dir):
-    out = []
+    out, built = [], {}
     for k in (1, 10, 50, 100):
-        out.append(evaluate.curve(_sweep(spark, sf_dir, "radial64", ("flat_knn", "ratio_knnpool"), (max(20, k), max(80, 2 * k)), k=k)).withColumn("k", F.lit(k)))
+        out.append(evaluate.curve(_sweep(spark, sf_dir, "radial64", SEVEN, (max(20, k), max(80, 2 * k)), k=k, built=built)).withColumn("k", F.lit(k)))
     return round6(union(out), "recall", "ndc", "hops", "adr")
 
 
+@query()
+def skew_cost_correlation(spark, sf_dir):
+    """Rank correlation, over the seven graphs, of the trimmed skewness with the hard half's cost at equal recall, of each set."""
+    out = []
+    for name in ("prefix_32", "radial64"):
+        built = {}
+        curves = evaluate.curve(_sweep(spark, sf_dir, name, SEVEN, (10, 20, 40, 80, 160), built=built))
+        cost = evaluate.at_recall(curves, 0.8).where("cls = 'OQ'").select("algo", "ndc")
+        b, _ = parts(spark, sf_dir, name)
+        skew = union([topology.skewness(topology.histogram(topology.in_degree(base_layer(e), b)), 0.03).select(F.lit(k).alias("algo"), "skew") for k, e in built.items()])
+        out.append(evaluate.rank_correlation(topology.pinned(cost.join(skew, "algo")), "skew", "ndc").withColumn("dataset", F.lit(name)))
+    return round6(union(out), "rho")
+
+
 @query()
 def stability_gap(spark, sf_dir):
     """Cost of the hard half over that of the easy half at equal recall, per builder, beside the builder's trimmed skew."""
@@ -702,7 +795,31 @@ def stability_gap(spark, sf_dir):
 
 # --- rebalance ----------------------------------------------------------------------------------------------------------
 
-_REB = (("refined_knnpool", "strict", 1.0, 1.2), ("ratio_knnpool", "ratio", 0.85, 1.2), ("relaxed_offset", "offset", 0.85, 1.2))
+_REB = (
+    ("refined_knnpool", "strict", 1.0, 1.2), ("ratio_knnpool", "ratio", 0.85, 1.2), ("relaxed_offset", "offset", 0.85, 1.2), ("budgeted_exchange", "strict", 1.0, 1.2), ("density_scaled", "scaled", 1.0, 1.2),
+)
+
+
+def rebalanced(kind, e, b):
+    """A builder's graph rebalanced by its own rule; of a layered one the lowest layer, below its upper ones."""
+    rule = rebalance.RULES[kind]
+    if "layer" not in e.columns:
+        return rebalance.rebalance(b, e, rule)
+    low = rebalance.rebalance(b, base_layer(e), rule).withColumn("layer", F.lit(0))
+    return low.unionByName(e.where("layer > 0"))
+
+
+@query()
+def w_rebalance_skew_searched(spark, sf_dir):
+    """Trimmed skewness before and after rebalancing of the graphs whose pools come from searches."""
+    out = []
+    for name in ("prefix_32", "radial64", "doc_unit256"):
+        b = topology.pinned(parts(spark, sf_dir, name)[0])
+        for kind in SEARCHED:
+            e = topology.pinned(builders.build(b, kind))
+            skew = [topology.skewness(topology.histogram(topology.in_degree(base_layer(g), b)), 0.03).select("skew") for g in (e, rebalanced(kind, e, b))]
+            out.append(skew[0].select(F.lit(name).alias("dataset"), F.lit(kind).alias("algo"), F.col("skew").alias("before")).withColumn("after", skew[1].scalar()))
+    return round6(union(out), "before", "after")
 
 
 @query(sql_with("prefix_32", *sqlgraph.rebalanced("ratio_knnpool", 0.85, 1.2)) + "SELECT src, dst, rank, round(dist, 6) AS dist FROM g")
@@ -742,10 +859,9 @@ query(
 
 @query()
 def w_rebalance_curves(spark, sf_dir):
-    rules = {k: r for k, r, _, _ in _REB}
-    kinds = tuple(rules)
-    base = _long(evaluate.curve(_sweep(spark, sf_dir, "radial64", kinds, (10, 20, 40))), "radial64")
-    after = _long(evaluate.curve(_sweep(spark, sf_dir, "radial64", kinds, (10, 20, 40), graphs=lambda k, e, b: rebalance.rebalance(b, e, rules[k]))), "radial64", "rebalanced")
+    built, widths = {}, (10, 20, 40, 80)
+    base = _long(evaluate.curve(_sweep(spark, sf_dir, "radial64", SIX, widths, built=built)), "radial64")
+    after = _long(evaluate.curve(_sweep(spark, sf_dir, "radial64", SIX, widths, graphs=rebalanced, built=built)), "radial64", "rebalanced")
     return base.unionByName(after)
 
 
@@ -755,7 +871,7 @@ def rebalance_pools(spark, sf_dir):
     b, _ = parts(spark, sf_dir, "radial64")
     e = topology.pinned(builders.build(b, "ratio_knnpool"))
     out = []
-    for label, kw in (("base", None), ("knn", {}), ("two_hop", {"pool": "two_hop"}), ("out", {"pool": "out"}), ("source", {"on": "source"}), ("constant", {"profile": rebalance.Profile("const")}), ("step", {"profile": rebalance.Profile("step")}), ("rank", {"profile": rebalance.Profile("rank")}), ("guarded", {"rounds": 3, "guard": 0.05})):
+    for label, kw in (("base", None), ("knn", {}), ("two_hop", {"pool": "two_hop"}), ("out", {"pool": "out"}), ("search", {"pool": "search"}), ("filled", {"fill": True}), ("connected", {"connect": True}), ("source", {"on": "source"}), ("constant", {"profile": rebalance.Profile("const")}), ("step", {"profile": rebalance.Profile("step")}), ("rank", {"profile": rebalance.Profile("rank")}), ("guarded", {"rounds": 3, "guard": 0.05})):
         g = e if kw is None else rebalance.rebalance(b, e, "ratio", **kw)
         d = topology.in_degree(g, b)
         out.append(topology.skewness(topology.histogram(d), 0.03).select(F.lit(label).alias("variant"), "skew", "mean").withColumn("isolated", d.agg(F.sum((F.col("indeg") == 0).cast("long"))).scalar()))
@@ -763,11 +879,11 @@ def rebalance_pools(spark, sf_dir):
 
 
 @query(
-    sql_union([sql_with(n, sql_knn(20), _LID, sql_knn(10, "k10"), sqlgraph.degrees("k10")) + f"SELECT '{n}' AS dataset, (SELECT round(avg(lid) FILTER (WHERE lid_status = 'ok'), 6) FROM lid) AS mean_lid, (SELECT max(len(vec))::BIGINT FROM s) AS dim, round(skew, 6) AS skew FROM ({sqlgraph.moments('deg', 0.03)})" for n in SETS])
+    sql_union([sql_with(n, sql_knn(20), _LID, sql_knn(10, "k10"), sqlgraph.degrees("k10")) + f"SELECT '{n}' AS dataset, (SELECT round(avg(lid) FILTER (WHERE lid_status = 'ok'), 6) FROM lid) AS mean_lid, (SELECT max(len(vec))::BIGINT FROM s) AS dim, round(skew, 6) AS skew FROM ({sqlgraph.moments('deg', 0.03)})" for n in TABLE_SETS])
 )
 def w_skew_vs_lid(spark, sf_dir):
     out = []
-    for name in SETS:
+    for name in TABLE_SETS:
         e20, b = flat_edges(spark, sf_dir, name, 20)
         d = topology.in_degree(e20.where("rank <= 10"), b)
         row = topology.skewness(topology.histogram(d), 0.03).select(F.lit(name).alias("dataset"), "skew")
@@ -798,6 +914,71 @@ def gateway_hit(spark, sf_dir):
     return theory.gateway_hits(trace, e, knn.ground_truth(q, b, 1)).agg(F.count(F.lit(1)).alias("queries"), F.avg(F.col("hit").cast("double")).alias("hit_rate"))
 
 
+@query()
+def hub_capture_by_centrality(spark, sf_dir):
+    """Capture rate of steps by the tenth of the vertices, from near the mean to far from it, that the step leaves."""
+    b, q = parts(spark, sf_dir, "prefix_32")
+    b = topology.pinned(b)
+    e = topology.pinned(builders.build(b, "flat_knn"))
+    trace = topology.pinned(search.traced(search.packed(b, e, search.entry_medoid(b)), q, 10, 20))
+    hubs = topology.hub_classes(topology.in_degree(e, b), 0.05).where("cls = 'hub'")
+    tenth = topology.pinned(intrinsic.deciles(intrinsic.centrality(b, intrinsic.reference_sample(b, 100)), "to_mean", "id").select(F.col("id").alias("node"), "decile"))
+    return theory.capture_rate(trace, e, hubs, tenth)
+
+
+@query()
+def gateway_hit_by_skew(spark, sf_dir):
+    """Share of searches that pass a door of their nearest true neighbour, over graphs of different skew."""
+    b, q = parts(spark, sf_dir, "radial64")
+    b, q = topology.pinned(b), topology.pinned(q)
+    truth, out = topology.pinned(knn.ground_truth(q, b, 1)), []
+    for kind in ("flat_knn", "ratio_knnpool", "refined_knnpool", "density_scaled"):
+        e = topology.pinned(builders.build(b, kind))
+        trace = search.traced(search.packed(b, e, search.entry_medoid(b)), q, 10, 20)
+        hit = theory.gateway_hits(trace, e, truth).agg(F.avg(F.col("hit").cast("double"))).scalar()
+        out.append(topology.skewness(topology.histogram(topology.in_degree(e, b)), 0.03).select(F.lit(kind).alias("algo"), "skew").withColumn("hit_rate", hit))
+    return round6(union(out), "skew", "hit_rate")
+
+
+@query(
+    sql_with("prefix_32", sql_knn(8), "e AS MATERIALIZED (SELECT * FROM knn)", sqlgraph.degrees("e"), *_BFS)
+    + "SELECT (SELECT count(*) FROM b) AS nodes, round((SELECT avg(n) FROM deg), 6) AS mean_indeg, round((SELECT var_pop(n) FROM deg), 6) AS var_indeg, round((SELECT avg(n) * (1 - avg(n) / (count(*) - 1)) FROM deg), 6) AS var_binomial, "
+    "round((SELECT avg(hops) FROM bfs WHERE hops > 0), 6) AS mean_hops, round((SELECT ln(count(*)) / ln(8) FROM b), 6) AS hops_expected, "
+    "round((SELECT avg(c) FROM (SELECT x.src, sum((z.src IS NOT NULL)::INT) / count(*) AS c FROM knn x JOIN knn y ON x.src = y.src AND x.dst <> y.dst LEFT JOIN knn z ON z.src = x.dst AND z.dst = y.dst GROUP BY x.src)), 6) AS clustering, round((SELECT 8 / (count(*) - 1) FROM b), 6) AS clustering_expected"
+)
+def er_likeness(spark, sf_dir):
+    """The neighbour graph beside a random graph of as many edges: variance of in-degrees, mean hops from the medoid, clustering, each with what the random one has."""
+    e, b = flat_edges(spark, sf_dir, "prefix_32", 8)
+    e, b = topology.pinned(e), topology.pinned(b)
+    hops = topology.average_path(e, search.entry_medoid(b)).select("mean_hops").scalar()
+    n = topology.in_degree(e, b).agg(F.count(F.lit(1)).alias("nodes"), F.avg("indeg").alias("mean_indeg"), F.var_pop("indeg").alias("var_indeg"))
+    n = n.withColumn("var_binomial", F.col("mean_indeg") * (1 - F.col("mean_indeg") / (F.col("nodes") - 1))).withColumn("mean_hops", hops).withColumn("hops_expected", F.log("nodes") / F.log(F.lit(8.0)))
+    n = n.withColumn("clustering", topology.clustering(e).select("clustering").scalar()).withColumn("clustering_expected", 8 / (F.col("nodes") - 1))
+    return round6(n, "mean_indeg", "var_indeg", "var_binomial", "mean_hops", "hops_expected", "clustering", "clustering_expected")
+
+
+@query()
+def predicted_beams(spark, sf_dir):
+    """A search with beams dealt by predicted cost beside one with the middle beam for all. The prediction is fitted on the even queries from features of their first
+    search's results, and used on the odd ones."""
+    b, q = parts(spark, sf_dir, "radial64")
+    b, q = topology.pinned(b), topology.pinned(q)
+    e, entry, truth = topology.pinned(builders.build(b, "ratio_knnpool")), topology.pinned(search.entry_medoid(b)), topology.pinned(knn.ground_truth(q, b, 10))
+    degrees = topology.pinned(topology.in_degree(e, b))
+    skew = topology.skewness(topology.histogram(degrees), 0.03).first().skew
+    widths = (12, 20, 36)
+    found = topology.pinned(run_sweep(b, q, e, 10, (10, *widths), entry, Params().most))
+    features = topology.pinned(evaluate.query_features(found.where("beam = 10"), degrees, topology.hub_classes(degrees, 0.05), skew))
+    costs = topology.pinned(evaluate.sweep_costs(found, truth, 10))
+    # What a query needs: the cost of the least beam with all true neighbours, the widest one's where none has them.
+    need = costs.groupBy("qid").agg(F.coalesce(F.min(F.when(F.col("recall") >= 0.999, F.col("ndc"))), F.max("ndc")).cast("double").alias("ndc"))
+    even = F.pmod(F.floor(F.col("qid") / 5), F.lit(2)) == 0
+    weights = evaluate.fit_cost(features.join(need, "qid").where(even))
+    beams = evaluate.assign_beams(evaluate.predicted_cost(features.where(~even), weights), widths)
+    both = (("predicted", costs.join(beams, ["qid", "beam"])), ("uniform", costs.where(~even & (F.col("beam") == widths[1]))))
+    return round6(union([c.agg(F.lit(m).alias("mode"), F.count(F.lit(1)).alias("queries"), F.avg("recall").alias("recall"), F.min("recall").alias("least"), F.avg("ndc").alias("ndc")) for m, c in both]), "recall", "least", "ndc")
+
+
 @query()
 def path_detours(spark, sf_dir):
     b, q = parts(spark, sf_dir, "radial64")

@@ -81,6 +81,25 @@ def knn_filtered_post(spark, sf_dir):
     return hits.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("r"))).where("rank <= 5").select("qid", "rank", "id")
 
 
+@query(sql_with("raw64", _LAB) + "SELECT qid, rank, id FROM (SELECT q.id AS qid, b.id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.vec, b.vec), b.id)::INTEGER AS rank FROM q, b JOIN lab ON lab.id = b.id AND lab.label = 3) WHERE rank <= 5")
+def knn_filtered_post_exact(spark, sf_dir):
+    """Filtered after the search, with an exact search among the wanted for queries that found too few."""
+    s = load(spark, sf_dir, "raw64")
+    return post_filtered(queries_of(s), base_of(s), _labelled(spark, sf_dir).where("label = 3").select("id"), 5, 40).select("qid", "rank", "id")
+
+
+def post_filtered(queries: DataFrame, base: DataFrame, wanted: DataFrame, k: int, pool: int) -> DataFrame:
+    """(qid, rank, id): the k nearest of the ``wanted`` (id) among each query's ``pool`` nearest; a query that finds fewer is searched exactly among the wanted."""
+    from proxgraph.operators.topology import pinned
+
+    hits = knn.ground_truth(queries, base, pool).join(wanted, "id", "left_semi").select("qid", "id", "dist")
+    hits = pinned(hits.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist", "id"))).where(F.col("rank") <= k).select("qid", "rank", "id"))
+    enough = hits.groupBy("qid").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= k).select("qid")
+    short = queries.join(enough.withColumnRenamed("qid", "id"), "id", "left_anti")
+    again = knn.ground_truth(short, base.join(wanted, "id", "left_semi"), k).select("qid", "rank", "id")
+    return hits.join(enough, "qid", "left_semi").unionByName(again)
+
+
 # --- joins --------------------------------------------------------------------------------------------------------------
 
 for _kind, _word in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JOIN"), ("full", "FULL JOIN")):

@@ -58,11 +58,11 @@ def graph(kind: str, most: int = 16, pool: int = 64) -> tuple[str, ...]:
 
 def rebalanced(kind: str, low: float, high: float, most: int = 16) -> tuple[str, ...]:
     """CTEs ending in ``g``: the builder's graph pruned again from the neighbour pool with the power factor of the head's in-degree."""
-    bound = {"refined_knnpool": "z", "ratio_knnpool": "z * 1.2", "relaxed_offset": "z + l.t"}[kind]
-    lists = "dlt" if kind == "relaxed_offset" else "dl"
+    bound = {"refined_knnpool": "z", "budgeted_exchange": "z", "density_scaled": "z", "ratio_knnpool": "z * 1.2", "relaxed_offset": "z + l.t"}[kind]
+    lists = {"relaxed_offset": "dlt", "density_scaled": "sdl"}.get(kind, "dl")
     degree = "gd AS MATERIALIZED (SELECT id, count(e.src) AS n FROM b LEFT JOIN e ON e.dst = b.id GROUP BY id)"
     factor = f"gf AS MATERIALIZED (SELECT id, greatest({low}, least({high}, pow(((SELECT avg(n) FROM gd) + 1) / (n + 1), 0.25))) AS f FROM gd)"
-    return (*graph(kind, most), degree, factor, *prune("g", "cand", bound, most, lists, "gf"))
+    return (*graph(kind, most), degree, factor, *prune("g", "scand" if kind == "density_scaled" else "cand", bound, most, lists, "gf"))
 
 
 def moments(degrees: str, trim: float = 0.0, rows: str = "") -> str:
