@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from proxgraph.operators.knn import EDGES, by_cell, edge_table, first_ranks
+from proxgraph.operators.knn import EDGES, block_lists, by_cell, edge_table, first_ranks
 from proxgraph.operators.prune import Distances, Rule, occlude, offset, ratio, strict
 from proxgraph.operators.search import Graph, beam
 
@@ -51,6 +51,9 @@ class Params:
 def _lists(between: Distances, n: int, k: int) -> tuple[np.ndarray, np.ndarray]:
     """(rows, distances) of the k nearest of every row, itself left out, ties by row number."""
     k = min(k, n - 1)
+    if between.mu is None and between.full is None:  # large cells: candidates by matrix products
+        t = block_lists(np.arange(n), between.x, np.arange(n), between.x, k)
+        return t.column("dst").to_numpy().reshape(n, k), t.column("dist").to_numpy().reshape(n, k)
     rows, dist = np.empty((n, k), np.int64), np.empty((n, k))
     everyone = np.arange(n)
     for i in range(n):
@@ -281,7 +284,7 @@ def build(vectors: DataFrame, name: str, params: Params = Params()) -> DataFrame
 
 
 #: Rows that one cell is meant to hold, and cells at most: ``build_cells`` and the searches over cells go by it.
-CELL_ROWS = 8192
+CELL_ROWS = 4096
 CELLS = 4096
 
 

@@ -13,8 +13,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from proxgraph.operators.builders import Params, _as_edges, _graph, _lists, _search_pool, attach, medoid
-from proxgraph.operators.knn import EDGES, matrix
+from proxgraph.operators.builders import Params, _as_edges, _graph, _lists, _pruned_lists, _search_pool, attach, medoid
+from proxgraph.operators.knn import EDGES, by_cell, matrix
 from proxgraph.operators.prune import Distances, Rule, occlude, offset, ratio, strict
 
 
@@ -81,8 +81,8 @@ def rebalance(vectors: DataFrame, edges: DataFrame, kind: str = "ratio", profile
     cell = "cell" if "cell" in vectors.columns else None
     nodes = vectors.select(F.col("cell") if cell else F.lit(0).alias("cell"), "id", "vec")
     in_cell = lambda e: F.col("cell") if "cell" in e.columns else F.lit(0).alias("cell")
-    placed = edges.select(in_cell(edges), "src", "dst", F.lit(False).alias("near"))
-    if lists is not None:
+    placed, given = edges.select(in_cell(edges), "src", "dst", F.lit(False).alias("near")), lists is not None
+    if given:
         placed = placed.unionByName(lists.select(in_cell(lists), "src", "dst", F.lit(True).alias("near")))
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -101,14 +101,14 @@ def rebalance(vectors: DataFrame, edges: DataFrame, kind: str = "ratio", profile
             return out
 
         d, own, first = plain, grouped(~near), None
-        if kind == "scaled" or (pool == "knn" and lists is None):
+        if kind == "scaled" or (pool == "knn" and not given):
             rows, dist = _lists(plain, n, max(params.pool, params.most))
             first = dist[:, 0]
             if kind == "scaled":
                 d = Distances(x, np.maximum(dist[:, : params.most].mean(1), 1e-300), params.power)
                 rows, _ = _lists(d, n, params.pool)
             nearest = list(rows[:, : params.pool])
-        elif lists is not None:
+        elif given:
             nearest = grouped(near)
             first = np.array([plain.plain(i, c).min() if len(c) else 0.0 for i, c in enumerate(nearest)])
         if first is None:
@@ -137,6 +137,24 @@ def rebalance(vectors: DataFrame, edges: DataFrame, kind: str = "ratio", profile
     return nodes.groupBy("cell").cogroup(placed.groupBy("cell")).applyInArrow(run, EDGES)
 
 
+def built_and_rebalanced(vectors: DataFrame, name: str, profile: Profile | None = None, params: Params = Params()) -> DataFrame:
+    """A rule builder's graph, rebalanced in the same pass: the pools that the build found are pruned once more. ``name``: refined_knnpool, ratio_knnpool, relaxed_offset."""
+    kind = RULES[name]
+    if name not in ("refined_knnpool", "ratio_knnpool", "relaxed_offset"):
+        raise ValueError(f"{name} keeps no pools")
+    profile = profile or DEFAULTS[kind]
+
+    def kernel(ids: np.ndarray, x: np.ndarray) -> pa.Table:
+        d = Distances(x)
+        rows, dist = _lists(d, len(ids), params.pool)
+        rule = rule_of(kind, params, dist[:, 0])
+        kept = _pruned_lists(d, rows, dist, rule, params.most)
+        f = profile.factors(np.bincount(np.concatenate(kept), minlength=len(ids)))
+        return _as_edges(ids, _pruned_lists(d, rows, dist, rule, params.most, factor=lambda i, c: f[c]), d)
+
+    return by_cell(vectors, kernel)
+
+
 def _runs(src: np.ndarray, dst: np.ndarray) -> tuple[list[int], list[np.ndarray]]:
     cuts = np.flatnonzero(np.diff(src)) + 1
     starts = [0, *cuts] if len(src) else []

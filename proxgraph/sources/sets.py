@@ -29,6 +29,13 @@ def radial64(spark: SparkSession, sf_dir: str) -> DataFrame:
     return raw64(spark, sf_dir).withColumn("vec", F.transform("vec", lambda x: x * factor))
 
 
+def grown(spark: SparkSession, sf_dir: str, copies: int) -> DataFrame:
+    """``radial64`` with ``copies`` of every vector, each coordinate moved by up to 0.05 by a hash of id, copy and place."""
+    shift = lambda i: (F.pmod(F.xxhash64("id", "copy", i), F.lit(100_001)) / F.lit(1_000_000.0)) - F.lit(0.05)
+    many = radial64(spark, sf_dir).withColumn("copy", F.explode(F.sequence(F.lit(0), F.lit(copies - 1))))
+    return many.select((F.col("id") * copies + F.col("copy")).alias("id"), F.transform("vec", lambda x, i: x + shift(i)).alias("vec"))
+
+
 def part2(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "part").select(F.col("p_partkey").alias("id"), F.array(F.col("p_size") / F.lit(50.0), (F.col("p_retailprice") - 1000) / F.lit(500.0)).alias("vec"))
 

@@ -216,3 +216,161 @@ def test_directions_on_the_hubness_set(spark):
     s = {k: skew(e) for k, e in graphs.items()}
     assert s["flat_knn"] > s["refined_knnpool"] and s["ratio_knnpool"] > s["refined_knnpool"]
     assert skew(rebalance.rebalance(b, graphs["ratio_knnpool"], "ratio")) < s["ratio_knnpool"]
+
+
+def test_balls_give_the_same_lists(spark):
+    rng = np.random.default_rng(4)
+    x = rng.integers(0, 12, (900, 3)).astype(float)
+    x[:200] = x[0]  # one very common vector
+    v = vectors(spark, zip(range(900), x, strict=True))
+    q = vectors(spark, [(5000 + i, r) for i, r in enumerate(rng.normal(size=(20, 3)) * 9)])
+    rows = lambda f: sorted((r.src, r["rank"], r.dst, r.dist) for r in f.collect())
+    for left in (v, q):
+        assert rows(knn.pruned_knn(left, v, 7, 20, 64)) == rows(knn.sql_knn(left, v, 7))
+    assert rows(knn.pruned_knn(v, v.limit(5), 7, 3, 64)) == rows(knn.sql_knn(v, v.limit(5), 7))
+
+
+def test_ranges_number_rows_as_one_window_would(spark):
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    for n in (1, 7, 10, 23, 101):
+        f = spark.createDataFrame([(i, float(i * 37 % 11)) for i in range(n)], "id long, c double").repartition(3)
+        want = {r.id: (r.a - 1, r.d) for r in f.select("id", F.row_number().over(Window.orderBy("c", "id")).alias("a"), F.ntile(10).over(Window.orderBy("c", "id")).alias("d")).collect()}
+        assert {r.id: r.at for r in topology.numbered(f, "c", "id").collect()} == {i: a for i, (a, _) in want.items()}
+        assert {r.id: r.decile for r in intrinsic.deciles(f, "c", "id").collect()} == {i: d for i, (_, d) in want.items()}
+
+
+def test_reach_has_no_limit_of_hops(spark):
+    line = spark.createDataFrame([(i, i + 1) for i in range(90)] + [(91, 92)], "src long, dst long")
+    seeds = spark.createDataFrame([(0,)], "node long")
+    assert {r.node: r.hops for r in topology.reach(line, seeds).collect()} == {i: i for i in range(91)}
+    assert {r.node for r in topology.reach(line, seeds, 5).collect()} == set(range(6))
+
+
+def test_merge_and_backlinks_by_rule(spark):
+    ids, x = cloud(160, 6, 13)
+    v = vectors(spark, zip(ids.tolist(), x, strict=True))
+    merged = builders.build_cells(v, "refined_knnpool", Params(most=8, pool=24), cells=4)
+    h = heads(merged.toArrow())
+    assert topology.reach(merged, search.entry_medoid(v)).count() == 160
+    assert sum(len(r) > 8 for r in h.values()) <= 8 and all(i not in r for i, r in h.items())
+    e = builders.build(v, "refined_knnpool", Params(most=6, pool=24))
+    got, out = heads(topology.backlinks(e, 6, v, prune.strict()).toArrow()), heads(e.toArrow())
+    d = prune.Distances(x)
+    for i in range(160):
+        pool = np.array(sorted(set(out.get(i, [])) | {j for j, r in out.items() if i in r}))
+        want = pool if len(pool) <= 6 else builders._repruned(i, pool, d, prune.strict(), 6)
+        assert sorted(got[i]) == sorted(want.tolist())
+
+
+def test_updates_prune_every_touched_node(spark):
+    from proxgraph.operators import maintain
+
+    ids, x = cloud(120, 5, 17)
+    v = vectors(spark, zip(ids.tolist(), x, strict=True))
+    p = Params(most=6, pool=20)
+    e = builders.build(v, "ratio_knnpool", p)
+    gone = [3, 40, 77]
+    left = v.where("id NOT IN (3, 40, 77)")
+    got = heads(maintain.apply_updates(left, e, left.limit(0), spark.createDataFrame([(g,) for g in gone], "node long"), p).toArrow())
+    out, d = heads(e.toArrow()), prune.Distances(x)
+    for i in set(range(120)) - set(gone):
+        pool = set(out[i]) - set(gone)
+        for g in set(out[i]) & set(gone):
+            pool |= set(out[g]) - set(gone) - {i}
+        want = builders._repruned(i, np.array(sorted(pool)), d, prune.strict(), 6).tolist() if set(out[i]) & set(gone) else out[i]
+        assert sorted(got[i]) == sorted(want)
+
+
+def test_layered_search(spark):
+    ids, x = cloud(200, 6, 19)
+    v = vectors(spark, zip(ids.tolist(), x, strict=True))
+    q = vectors(spark, [(1000 + i, r) for i, r in enumerate(np.random.default_rng(3).normal(size=(15, 6)))])
+    p = Params(most=8)
+    e = builders.build(v, "layered_occlusion", p).cache()
+    assert e.agg({"layer": "max"}).first()[0] >= 1
+    truth = knn.ground_truth(q, v, 5)
+    wide, narrow = (search.layered(v, e, q, 5, w, p.most) for w in (10_000, 24))
+    assert evaluate.recall(wide, truth, 5).agg({"recall": "avg"}).first()[0] >= 0.95  # the builder promises no way to every node
+    assert evaluate.recall(narrow, truth, 5).agg({"recall": "avg"}).first()[0] >= 0.9
+    both = search.layered(v, e, q, 5, (24, 10_000), p.most).cache()
+    rows = lambda f: sorted((r.qid, r.rank, r.id, r.ndc, r.hops) for r in f.collect())
+    assert rows(both.where("beam = 24")) == rows(narrow) and rows(both.where("beam = 10000")) == rows(wide)
+    # One layer from one seed is the plain beam.
+    t = e.where("layer = 0").toArrow()
+    g = search.Graph.build(ids, x, t.column("src").to_numpy(), t.column("dst").to_numpy())
+    assert search.layered_beam([g], x[5] + 0.1, 5, 12, 7) == (lambda: (setattr(g, "seeds", [7]), search.beam(g, x[5] + 0.1, 5, 12))[1])()
+
+
+def test_rebalance_of_every_rule(spark):
+    ids, x = cloud(140, 8, 23)
+    v = vectors(spark, zip(ids.tolist(), x, strict=True))
+    p = Params(most=8, pool=30)
+    const = rebalance.Profile("const")
+    for name in ("refined_knnpool", "ratio_knnpool", "relaxed_offset", "density_scaled"):
+        e = builders.build(v, name, p)
+        assert heads(rebalance.rebalance(v, e, rebalance.RULES[name], const, params=p).toArrow()) == heads(e.toArrow())
+    e = builders.build(v, "ratio_knnpool", p)
+    lists = knn.exact_knn(v, v, 30)
+    assert heads(rebalance.rebalance(v, e, "ratio", params=p, lists=lists).toArrow()) == heads(rebalance.rebalance(v, e, "ratio", params=p).toArrow())
+    for name in ("refined_knnpool", "ratio_knnpool", "relaxed_offset"):
+        again = rebalance.rebalance(v, builders.build(v, name, p), rebalance.RULES[name], params=p)
+        assert heads(rebalance.built_and_rebalanced(v, name, params=p).toArrow()) == heads(again.toArrow())
+    joined = rebalance.rebalance(v, e, "ratio", params=p, connect=True)
+    assert topology.reach(joined, search.entry_medoid(v)).count() == 140
+    assert min(map(len, heads(rebalance.rebalance(v, e, "strict", params=p, fill=True, pool="search").toArrow()).values())) >= 4
+    for bad in ({"kind": "unheard"}, {"pool": "unheard"}, {"on": "unheard"}):
+        with pytest.raises((ValueError, KeyError)):
+            rebalance.rebalance(v, e, **({"kind": "ratio"} | bad))
+
+
+def test_restarts_find_at_least_as_much():
+    ids, x = cloud(150, 6, 29)
+    t = builders.flat_kernel(ids, x, Params(most=4))
+    g = search.Graph.build(ids, x, t.column("src").to_numpy(), t.column("dst").to_numpy())
+    g.seeds = [builders.medoid(x)]
+    more = 0
+    for q in np.random.default_rng(9).normal(size=(30, 6)):
+        plain = search.beam(g, q, 5, 8)
+        assert search.beam(g, q, 5, 8, adaptive=search.Adaptive(0.0, 4, 1.0, 5)) == plain
+        far = search.beam(g, q, 5, 8, adaptive=search.Adaptive(0.01, 2, 1.0, 5))
+        exact = set(np.argsort(((x - q) ** 2).sum(1))[:5].tolist())
+        more += len(exact & {r for _, r in far[0]}) - len(exact & {r for _, r in plain[0]})
+    assert more > 0
+
+
+def test_cost_measures_and_predictions(spark):
+    sweep = spark.createDataFrame([(1, 10, 0.5, 20), (1, 20, 1.0, 40), (2, 10, 0.9, 30), (2, 20, 0.9, 60)], "qid long, beam int, recall double, ndc long")
+    assert {r.qid: (r.beam, r.cost, r.reached) for r in evaluate.cost_to_recall(sweep, 0.99).collect()} == {1: (20, 40, True), 2: (None, None, False)}
+    table = spark.createDataFrame([(1.0, 9.0), (2.0, 7.0), (2.0, 5.0), (4.0, 1.0), (None, 3.0)], "x double, y double")
+    row = evaluate.rank_correlation(table, "x", "y").first()
+    assert row.n == 4 and math.isclose(row.rho, -0.948683, abs_tol=1e-6)
+    rng = np.random.default_rng(5)
+    f = rng.normal(size=(60, 4))
+    rows = spark.createDataFrame([(i, *map(float, r), float(r @ [3, -2, 0.5, 7] + 11)) for i, r in enumerate(f)], "qid long, f0 double, f1 double, f2 double, f4 double, ndc double")
+    weights = evaluate.fit_cost(rows)
+    assert np.allclose(weights, [3, -2, 0.5, 7, 11], atol=1e-4)
+    predicted = evaluate.predicted_cost(rows, weights)
+    assert all(abs(r.predicted - r.ndc) < 1e-3 for r in predicted.collect())
+    beams = evaluate.assign_beams(predicted, (10, 20, 40)).join(predicted, "qid").collect()
+    assert [sum(r.beam == b for r in beams) for b in (10, 20, 40)] == [20, 20, 20] and max(r.ndc for r in beams if r.beam == 10) <= min(r.ndc for r in beams if r.beam == 40)
+
+
+def test_sweeps_measure_as_single_runs_do(spark):
+    ids, x = cloud(100, 5, 31)
+    v = vectors(spark, zip(ids.tolist(), x, strict=True))
+    q = vectors(spark, [(1000 + i, r) for i, r in enumerate(np.random.default_rng(1).normal(size=(8, 5)))])
+    nodes, truth = search.packed(v, builders.build(v, "ratio_knnpool", Params(most=6)), search.entry_medoid(v)), knn.ground_truth(q, v, 4)
+    swept = evaluate.sweep_costs(search.sweep(nodes, q, 4, (5, 9)), truth, 4)
+    for w in (5, 9):
+        one = {r.qid: (r.recall, r.ndc, r.hops, r.adr) for r in evaluate.costs(search.sharded(nodes, q, 4, w), truth, 4).collect()}
+        assert {r.qid: (r.recall, r.ndc, r.hops, r.adr) for r in swept.where(f"beam = {w}").collect()} == one
+
+
+@pytest.mark.parametrize("name", ["knn_approx", "search_sharded", "quantised_recall"])
+def test_recall_of_approximate_ways(spark, name):
+    from proxgraph import registry
+
+    row = registry.QUERIES[name](spark, "/root/testdata/sf0.01").first().asDict()
+    assert row.get("recall", row.get("edge_recall")) >= 0.9
