@@ -16,7 +16,6 @@ time; an empty table writes no shard and gives no rows; other columns, whatever
 from __future__ import annotations
 
 import json
-import re
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -24,17 +23,20 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from proxgraph.llm.piece_counts import byte_signs
-from proxgraph.llm.shared import fresh_dir, open_fs, pin, slices, texts_of, worker_cache
+from proxgraph.llm.shared import fresh_dir, open_fs, pin, slices, worker_cache
 
 MAGIC = b"PGTOK1\0\0"
 END_ID = 2
 #: Every so many set bits the select structure keeps a place.
 SAMPLE = 256
 CACHE_WORDS = 1_000_000
+#: Rows and bytes of texts that are encoded together.
+SLICE_ROWS, SLICE_BYTES = 1024, 4 << 20
 
 
 class EliasFano:
@@ -122,10 +124,10 @@ class WordEncoder:
     and in the tokenizer agree goes to the tokenizer whole.
     """
 
-    #: Characters for which Python's lowering and white space differ from the tokenizer's, and all that may compose.
-    UNUSUAL = re.compile("[\x1c-\x1f\x85\xa0İƀ-\U0010ffff]")
+    #: Characters for which Arrow's lowering and white space differ from the tokenizer's, and all that may compose.
+    UNUSUAL = "[\x1c-\x1f\u0085\u00a0\u0130\u0180-\U0010ffff]"
 
-    ENDS = re.compile(r"(?<=[a-zà-öø-ÿ])([.,])(?=\s|$)")
+    ENDS = r"([a-zà-öø-ÿ])([.,])(\s|$)"
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -141,14 +143,16 @@ class WordEncoder:
         self.by_word = self.by_word[0] == self.by_word[1]
         self.signs = {b: c for c, b in byte_signs().items() if b > 127}
         tried = ("the", "zxqvw", "straße", "çéàñ", "überkeitñ")
-        self.by_model = all(self._merged(w) == self.tokenizer.encode(w, add_special_tokens=False).ids for w in tried)
+        whole = lambda w: self.tokenizer.encode(w, add_special_tokens=False).ids
+        self.by_model = all(self._merged(w) == whole(w) for w in tried)
 
     def _learn(self, words: list[str]) -> None:
         """Append the ids of new words. A run of letters is one piece for the tokenizer and goes to its merges directly; other words go in whole."""
         direct = [self.by_model and w.isalpha() for w in words]
         rest = iter(self.tokenizer.encode_batch_fast([w for w, d in zip(words, direct, strict=True) if not d], add_special_tokens=False))
         ids = [self._merged(w) if d else next(rest).ids for w, d in zip(words, direct, strict=True)]
-        k, lengths = len(self.known) - len(words), np.fromiter(map(len, ids), np.int64, len(ids))
+        k = len(self.known) - len(words)
+        lengths = np.fromiter(map(len, ids), np.int64, len(ids))
         while len(self.known) >= len(self.starts):
             self.starts = np.append(self.starts, np.zeros(len(self.starts), np.int64))
         total = int(lengths.sum())
@@ -176,23 +180,19 @@ class WordEncoder:
         first = np.cumsum(lengths) - lengths
         return first, lengths, self.flat[np.arange(int(lengths.sum())) + np.repeat(far - first, lengths)]
 
-    def encode_flat(self, texts: list[str], end_id: int) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all texts one after another, each with the end id; how many ids each has)."""
-        words: list[str] = []
-        sizes = np.zeros(len(texts), np.int64)
-        whole: dict[int, np.ndarray] = {}
-        for i, text in enumerate(texts):
-            if self.by_word and not self.UNUSUAL.search(text):
-                # A full stop or comma between a letter and white space is a piece of its own.
-                part = self.ENDS.sub(r" \1", text.lower()).split()
-                sizes[i] = len(part)
-                words += part
-            else:
-                whole[i] = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
-        # Words of these texts get small numbers first: the large table is then asked once for each different word.
-        local = _Numbers()
-        places = np.fromiter(map(local.__getitem__, words), np.int64, len(words))
-        first, lengths, table = self._table(local.fresh)
+    def encode_flat(self, texts: pa.Array, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, each with the end id; how many ids each has). Lowering, splitting and the numbering of the words of
+        these texts are Arrow kernels; the large table is then asked once for each different word."""
+        texts = pc.fill_null(texts, "")
+        odd = pc.match_substring_regex(texts, self.UNUSUAL) if self.by_word else pa.array([True] * len(texts))
+        # A full stop or comma between a letter and white space is a piece of its own.
+        usual = pc.replace_substring_regex(pc.utf8_lower(pc.if_else(odd, "", texts)), self.ENDS, r"\1 \2\3")
+        lists = pc.ascii_split_whitespace(usual)
+        sizes = pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64)
+        coded = lists.flatten().dictionary_encode()
+        whole = {i: np.array(self.tokenizer.encode(texts[i].as_py(), add_special_tokens=False).ids, np.uint32) for i in np.flatnonzero(odd.to_numpy(zero_copy_only=False)).tolist()}
+        places = coded.indices.to_numpy(zero_copy_only=False)
+        first, lengths, table = self._table(coded.dictionary.to_pylist())
         first, lengths = first[places], lengths[places]
         upto = np.concatenate([[0], np.cumsum(lengths)])
         flat = table[np.arange(upto[-1]) + np.repeat(first - upto[:-1], lengths)]
@@ -323,8 +323,8 @@ class Ranges:
 def _encode_batches(batches: Iterator[pa.RecordBatch], path: str, end_id: int, ranges: Ranges) -> Iterator[pa.RecordBatch]:
     coder = encoder(path)
     kind = np.dtype("<u2" if coder.width == 2 else "<u4")
-    for batch in slices(batches, "text"):
-        flat, counts = coder.encode_flat(texts_of(batch.column("text")), end_id)
+    for batch in slices(batches, "text", SLICE_ROWS, SLICE_BYTES):
+        flat, counts = coder.encode_flat(batch.column("text"), end_id)
         offsets = np.concatenate([[0], np.cumsum(counts)]) * kind.itemsize
         ids = pa.Array.from_buffers(pa.binary(), len(counts), [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(flat.astype(kind))])
         shard = ranges.place(batch.column("doc_id"), batch.column("tie").to_numpy())
