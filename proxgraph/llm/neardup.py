@@ -37,7 +37,7 @@ BITS = 16
 #: Bytes of sets in one block of a tile.
 BLOCK_BYTES = 8 << 20
 #: Rows of one block, of signatures and of sets.
-SIGN_ROWS = 1024
+SIGN_ROWS = 8192
 BLOCK_ROWS = 2048
 #: Bits of the filter that spares most texts a shuffle, for each wanted text and at most; beyond, texts are joined before they are hashed.
 FILTER_SHARE = 8
