@@ -338,7 +338,8 @@ def clusters(docs: DataFrame, width: int, percent: int, errors: int = 1, miss: f
         else:
             bits, some = None, docs.join(rows.select("doc_id", "tie"), ["doc_id", "tie"], "left_semi")
         found = some.mapInArrow(lambda b: _set_batches(b, width, bits), "doc_id long, tie long, shingles binary")
-        return found.join(rows, ["doc_id", "tie"]).select("node", "shingles").dropDuplicates(["node"])
+        # A node has one row; its repeats are dropped on the keys of the join, so the sets are shuffled once.
+        return found.join(rows, ["doc_id", "tie"]).dropDuplicates(["doc_id", "tie"]).select("node", "shingles")
 
     wanted = star.select(F.col("a").alias("node")).unionByName(star.select(F.col("b").alias("node"))).distinct()
     sets = pin(sets_of(wanted))
