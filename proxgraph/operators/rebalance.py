@@ -78,6 +78,13 @@ def rebalance(vectors: DataFrame, edges: DataFrame, kind: str = "ratio", profile
         raise ValueError(f"no pool {pool} by {on}")
     profile = profile or DEFAULTS[kind]
     rule_of(kind, params, np.zeros(1))
+    if "cell" not in vectors.columns and lists is None:
+        from proxgraph.operators import dealt, dealt_builders
+
+        held = dealt.Cell.of(vectors)
+        if held.n > Distances.WHOLE:
+            return held.spark.read.parquet(held.kept(dealt_builders.rebalanced(held, edges, kind, profile, on, pool, rounds, params, guard, fill, connect)))
+        vectors = held.frame()
     cell = "cell" if "cell" in vectors.columns else None
     nodes = vectors.select(F.col("cell") if cell else F.lit(0).alias("cell"), "id", "vec")
     in_cell = lambda e: F.col("cell") if "cell" in e.columns else F.lit(0).alias("cell")
