@@ -86,3 +86,16 @@ def test_lists_with_a_held_side(spark):
             assert rows(knn.exact_knn(left, v, k, block=64).toArrow()) == rows(knn.sql_knn(left, v, k).toArrow())
     # A bound of the bytes held: beyond it the grid of blocks.
     assert rows(knn.held_knn(v, v, 5).toArrow()) == rows(knn.exact_knn(v, v, 5).toArrow())
+
+
+def test_the_recursive_query_reads_the_orders(spark, tmp_path):
+    from proxgraph.plans.relational import QUERIES
+
+    # Keys 2 and 11 are missing, so their nodes and all below are not there.
+    keys = [k for k in range(1, 40) if k not in (2, 11)]
+    spark.createDataFrame([(k,) for k in keys], "o_orderkey long").coalesce(1).write.parquet(f"{tmp_path}/orders.parquet")
+    want, now, hops = {}, [1], 0
+    while now and hops <= 8:
+        want[hops] = len(now)
+        now, hops = [c for n in now for c in (2 * n + 1, 2 * n + 2) if c in keys], hops + 1
+    assert {r.hops: r.nodes for r in QUERIES["cte_recursive"](spark, str(tmp_path)).collect()} == want
