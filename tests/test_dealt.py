@@ -88,6 +88,26 @@ def test_lists_with_a_held_side(spark):
     assert rows(knn.held_knn(v, v, 5).toArrow()) == rows(knn.exact_knn(v, v, 5).toArrow())
 
 
+def test_range_search_and_lateral_top_k(spark, tmp_path):
+    """Plans without a nested loop of the queries and the base; the same rows as brute force."""
+    from proxgraph.operators import knn
+    from proxgraph.plans.relational import QUERIES
+
+    ids, x, v = cell_of(spark, 130, 8)
+    spark.createDataFrame([(int(i), [float(a) for a in r]) for i, r in zip(ids, x, strict=True)], "vec_id long, embedding array<double>").coalesce(1).write.parquet(f"{tmp_path}/embeddings.parquet")
+    far = {(int(a), int(b)): float(np.sqrt(np.cumsum((x[i] - x[j]) ** 2)[-1])) for i, a in enumerate(ids) for j, b in enumerate(ids)}
+    for block in (7, 4096):
+        got = {(r.src, r.dst): r.dist for r in knn.within(v, v, 2.5, block).collect()}
+        assert got == {p: d for p, d in far.items() if d < 2.5}
+    for name in ("filter_vector_predicates", "join_lateral_topk"):
+        df = QUERIES[name](spark, str(tmp_path))
+        assert "BroadcastNestedLoopJoin" not in df._jdf.queryExecution().executedPlan().toString().replace("BuildRight, Cross", "") and "CartesianProduct" not in df._jdf.queryExecution().executedPlan().toString()
+    want = {(q, b, r) for q in ids.tolist() if q % 5 == 0 for r, (_, b) in enumerate(sorted((far[q, b], b) for b in ids.tolist() if b % 5)[:3], 1)}
+    assert {tuple(r) for r in QUERIES["join_lateral_topk"](spark, str(tmp_path)).collect()} == want
+    want = {(q, b, round(d, 6)) for (q, b), d in far.items() if q % 5 == 0 and b % 5 and d < 1.2}
+    assert {tuple(r) for r in QUERIES["filter_vector_predicates"](spark, str(tmp_path)).collect()} == want
+
+
 def test_the_recursive_query_reads_the_orders(spark, tmp_path):
     from proxgraph.plans.relational import QUERIES
 
