@@ -119,3 +119,16 @@ def test_the_recursive_query_reads_the_orders(spark, tmp_path):
         want[hops] = len(now)
         now, hops = [c for n in now for c in (2 * n + 1, 2 * n + 2) if c in keys], hops + 1
     assert {r.hops: r.nodes for r in QUERIES["cte_recursive"](spark, str(tmp_path)).collect()} == want
+
+
+def test_a_beam_as_wide_as_the_graph_is_a_scan_of_what_it_reaches():
+    ids = np.arange(80)
+    x = np.random.default_rng(5).integers(0, 4, (80, 3)).astype(float)  # many ties
+    t = builders.rule_kernel(ids, x, Params(most=4, pool=10), "strict")
+    g = search.Graph.build(ids, x, t.column("src").to_numpy(), t.column("dst").to_numpy())
+    g.seeds = [7]
+    rows = search.reached(g)
+    assert 1 < len(rows) < 80
+    for q in np.random.default_rng(6).integers(0, 4, (20, 3)).astype(float):
+        for k in (1, 9, 80):
+            assert search.nearest_of(x, rows, (x[rows] ** 2).sum(1), q, k) == search.beam(g, q, k, 100_000)[0]
