@@ -1,7 +1,9 @@
 """Lists of sets that a task cannot hold, of sets with many copies, and word counts where the texts are read."""
 
 import numpy as np
+import pytest
 
+from proxgraph.operators import boxes, knn
 from proxgraph.sources import sets
 
 
@@ -18,6 +20,21 @@ def no_grid(*_):
     raise AssertionError("a grid was dealt")
 
 
+@pytest.mark.parametrize("same", [True, False])
+def test_a_base_that_no_task_holds_is_streamed(spark, monkeypatch, same):
+    rng = np.random.default_rng(3)
+    x = rng.poisson(rng.gamma(1.0, 3.0, size=(500, 1)), size=(500, 12)).astype(float)  # counts of short and long rows: many ties
+    x[40:90] = x[7]
+    right = frame(spark, x)
+    left = right if same else frame(spark, rng.poisson(3.0, size=(70, 12)).astype(float))
+    want = lists(knn.sql_knn(left, right, 5))
+    monkeypatch.setattr(knn, "HELD", 1 << 10)
+    monkeypatch.setattr(knn, "_grid", no_grid)
+    for name, value in (("BOX", 16), ("GROUP", 4), ("ROWS", 64), ("TILE", 24), ("CHUNK", 40)):
+        monkeypatch.setattr(boxes, name, value)
+    assert lists(knn.exact_knn(left, right, 5, block=64)) == want
+
+
 def test_word_counts_where_texts_are_read(spark, tmp_path):
     texts = ["a b  a\n\tb c", "", None, " \n ", "é\x0b x  x é", "\xa0 one two  a", "w" * 50]
     for name, ids in (("one", range(7)), ("repeated", (0, 1, 2, 3, 0, 5, 6))):
