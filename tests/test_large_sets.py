@@ -35,6 +35,20 @@ def test_a_base_that_no_task_holds_is_streamed(spark, monkeypatch, same):
     assert lists(knn.exact_knn(left, right, 5, block=64)) == want
 
 
+@pytest.mark.parametrize("values", [3, 20])
+def test_copies_are_searched_once(spark, monkeypatch, values):
+    rng = np.random.default_rng(5)
+    x = np.concatenate([rng.integers(0, values, size=(300, 3)), np.full((40, 3), 9), [[20, 20, 20]]]).astype(float)
+    v = frame(spark, x, rng.permutation(len(x)) * 2)
+    want = lists(knn.sql_knn(v, v, 4))
+    monkeypatch.setattr(knn, "PRODUCT", 1)
+    searched = []
+    few = knn._few_dims
+    monkeypatch.setattr(knn, "_few_dims", lambda left, right, k, rows, *more: (searched.append(rows), few(left, right, k, rows, *more))[1])
+    assert lists(knn.exact_knn(v, v, 4, block=16)) == want
+    assert all(n < len(x) / 2 for n in searched) == (values == 3)
+
+
 def test_word_counts_where_texts_are_read(spark, tmp_path):
     texts = ["a b  a\n\tb c", "", None, " \n ", "é\x0b x  x é", "\xa0 one two  a", "w" * 50]
     for name, ids in (("one", range(7)), ("repeated", (0, 1, 2, 3, 0, 5, 6))):
