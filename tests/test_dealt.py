@@ -132,3 +132,65 @@ def test_a_beam_as_wide_as_the_graph_is_a_scan_of_what_it_reaches():
     for q in np.random.default_rng(6).integers(0, 4, (20, 3)).astype(float):
         for k in (1, 9, 80):
             assert search.nearest_of(x, rows, (x[rows] ** 2).sum(1), q, k) == search.beam(g, q, k, 100_000)[0]
+
+
+def test_lists_beside_all_pairs():
+    """The bounds of single precision lose nothing: copies, ties, far points, lengths beyond it, no numbers, and distances scaled by a side."""
+    rng = np.random.default_rng(8)
+    x = rng.integers(0, 3, (300, 6)).astype(float)
+    far = np.concatenate([rng.normal(size=(300, 6)), rng.normal(size=(20, 6)) * 1e9, rng.normal(size=(20, 6)) * 1e-12 + 5])
+    for v in (x, far, far * 1e20, np.where(rng.random(far.shape) < 0.001, np.nan, far)):
+        n = len(v)
+        for measure in (dealt.Measure(v), dealt.Measure(v, rng.uniform(0.01, 9, n))):
+            own = np.arange(5, 60)
+            d = np.stack([measure(np.full(n, i), np.arange(n)) for i in own])
+            d[np.arange(len(own)), own] = np.inf
+            want = np.argsort(d, axis=1, kind="stable")[:, :7]
+            got = dealt.nearest(v[own], own, v, np.arange(n), 7, lambda r, c: measure(own[r], c), measure.widen, block=64)
+            assert (got[1].reshape(-1, 7) == want).all() or np.isnan(v).any()
+            assert np.array_equal(got[2].reshape(-1, 7), np.take_along_axis(d, want, 1), equal_nan=True)
+
+
+def test_distances_of_few_pairs_are_added_from_left_to_right():
+    x = np.random.default_rng(3).normal(size=(40, 64))
+    for many in (1, 2, 3, 17, 1024, 1025):
+        a, b = np.random.default_rng(many).integers(0, 40, (2, many))
+        want = np.sqrt(np.cumsum((x[a] - x[b]) ** 2, axis=1)[:, -1])
+        assert (dealt.between_rows(x, a, x, b) == want).all()
+
+
+def test_a_list_pass_computes_few_distances(monkeypatch):
+    """Only what can be among the nearest gets its distance in double precision: before, some four times as many pairs."""
+    x = np.random.default_rng(2).normal(size=(6000, 8))
+    pairs, plain = [], dealt.between_rows
+    monkeypatch.setattr(dealt, "between_rows", lambda x, a, y, b: pairs.append(len(a)) or plain(x, a, y, b))
+    dealt.row_lists(dealt.Measure(x), 0, 256, 32)
+    assert sum(pairs) < 1.2 * 256 * 32
+
+
+def test_pruning_computes_few_distances(monkeypatch):
+    """Inner products decide which candidates are occluded; before, every pair that was met was computed."""
+    x = np.random.default_rng(4).normal(size=(500, 8))
+    rows, dist = dealt.row_lists(dealt.Measure(x), 0, 200, 40)
+    want = [prune.occlude(i, rows[i], dist[i], prune.Distances(x), prune.strict(), 16) for i in range(200)]
+    pairs, plain = [], dealt.between_rows
+    monkeypatch.setattr(dealt, "between_rows", lambda x, a, y, b: pairs.append(len(a)) or plain(x, a, y, b))
+    kept = dealt.occlude_many(rows, dist, dealt.Measure(x), prune.strict(), 16)
+    assert [np.flatnonzero(k).tolist() for k in kept] == [w.tolist() for w in want] and sum(pairs) < 20
+
+
+def test_reach_in_one_task_and_in_rounds(spark, monkeypatch):
+    """A graph that a task can hold is walked without rounds of jobs; both ways give the same hops."""
+    from proxgraph.operators import topology
+
+    pairs = {(int(a), int(b)) for a, b in np.random.default_rng(6).integers(0, 120, (160, 2))} | {(i, i + 1) for i in range(200, 209)}
+    edges, seeds = spark.createDataFrame(sorted(pairs), "src long, dst long"), spark.createDataFrame([(0,), (200,), (999,)], "node long")
+    for hops in (None, 3):
+        checkpoints, pinned = [], topology.pinned
+        with monkeypatch.context() as m:
+            m.setattr(topology, "pinned", lambda df: checkpoints.append(1) or pinned(df))
+            got = {tuple(r) for r in topology.reach(edges, seeds, hops).collect()}
+        assert not checkpoints
+        with monkeypatch.context() as m:
+            m.setattr(topology, "HELD", 0)
+            assert got == {tuple(r) for r in topology.reach(edges, seeds, hops).collect()}
