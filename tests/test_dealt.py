@@ -194,3 +194,17 @@ def test_reach_in_one_task_and_in_rounds(spark, monkeypatch):
         with monkeypatch.context() as m:
             m.setattr(topology, "HELD", 0)
             assert got == {tuple(r) for r in topology.reach(edges, seeds, hops).collect()}
+
+
+def test_a_wide_pool_widens_few(monkeypatch):
+    """Pools of like size are pruned together; before, one wide pool padded all that shared its step."""
+    x = np.random.default_rng(9).normal(size=(900, 5))
+    m, own = dealt.Measure(x), np.arange(40)
+    row = np.concatenate([np.repeat(own[:7], 12), np.full(600, 7), np.repeat(own[8:], 12)])
+    head = np.concatenate([np.random.default_rng(i).integers(0, 900, 600 if i == 7 else 12) for i in range(40)])
+    widths, plain = [], dealt.occlude_many
+    monkeypatch.setattr(dealt, "TOGETHER", 10)
+    monkeypatch.setattr(dealt, "occlude_many", lambda pools, *more: widths.append(pools.shape[1]) or plain(pools, *more))
+    got = dealt.repruned(row, head, own, m, prune.ratio(1.2), 8)
+    want = [builders._repruned(i, np.unique(head[row == i]), prune.Distances(x), prune.ratio(1.2), 8) for i in range(40)]
+    assert [g.tolist() for g in got] == [w.tolist() for w in want] and sum(w > 12 for w in widths) == 1
