@@ -7,6 +7,7 @@ from collections import Counter
 from fractions import Fraction
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from proxgraph.llm import ann_tiles, flac, html_region, mixing, neardup, packing, piece_counts, quality, queries, secret_scan, token_store
@@ -798,3 +799,15 @@ def test_pipeline_keeps_rows_without_an_id(spark):
     packed = corpus_pipeline.pack_bins(spark, mixed, sf)
     words = sum(len(WORD.findall(r.text)) for r in mixed.collect())
     assert packed.where("doc_id IS NULL").count() > 0 and sum(r.length for r in packed.collect()) == words
+
+
+def test_word_codes_and_confirmed_sets_stay_bounded(monkeypatch):
+    monkeypatch.setattr(neardup, "worker_cache", lambda cache={}: cache)
+    known = neardup.worker_cache().setdefault("neardup-words", {})
+    for at in range(0, 200_000, 1000):
+        neardup.shingle_hashes(" ".join(f"w{i}" for i in range(at, at + 1000)), 3)
+    assert len(known) <= (1 << 16) + 1000
+    sets = [np.arange(n, n + 300_000, dtype=np.uint64).tobytes() for n in (0, 10, 200_000, 290_000)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(4)), pa.array(range(4, 8)), pa.array(sets), pa.array([sets[0]] * 4)], names=["a", "b", "set_a", "set_b"])
+    out = list(neardup._confirm_batches(iter([batch]), 80))
+    assert len(out) == 4 and [x for b in out for x in b.column("a").to_pylist()] == [0, 1]
