@@ -374,3 +374,11 @@ def test_recall_of_approximate_ways(spark, name):
 
     row = registry.QUERIES[name](spark, "/root/testdata/sf0.01").first().asDict()
     assert row.get("recall", row.get("edge_recall")) >= 0.9
+
+
+def test_sweep_rows_are_stored(spark):
+    from proxgraph.plans import measures
+
+    runs = measures._sweep(spark, "/root/testdata/sf0.001", "radial64", ("flat_knn", "ratio_knnpool"), (10, 20))
+    assert {(r.algo, r.beam) for r in runs.select("algo", "beam").distinct().collect()} == {(a, w) for a in ("flat_knn", "ratio_knnpool") for w in (10, 20)}
+    assert "Exchange" not in runs._jdf.queryExecution().executedPlan().toString()
