@@ -134,6 +134,39 @@ def test_a_beam_as_wide_as_the_graph_is_a_scan_of_what_it_reaches():
             assert search.nearest_of(x, rows, (x[rows] ** 2).sum(1), q, k) == search.beam(g, q, k, 100_000)[0]
 
 
+def test_wide_beams_of_many_queries(monkeypatch):
+    """As the kernel finds one by one, and with it only where a beam of ``WIDE`` has missed something."""
+    rng = np.random.default_rng(5)
+    x = rng.integers(0, 6, (300, 3)).astype(float)
+    src, dst = np.divmod(np.unique(np.repeat(np.arange(300), 3) * 300 + rng.integers(0, 290, 900)), 300)
+    g = search.Graph.build(np.arange(300), x, src, dst)
+    g.seeds = [7]
+    q = np.random.default_rng(6).normal(size=(40, 3)) * 2
+    beam, calls = search.beam, []
+    monkeypatch.setattr(search, "WIDE", 80)
+    monkeypatch.setattr(search, "beam", lambda *a: (calls.append(1), beam(*a))[1])
+    for k, width in ((1, 8), (5, 90), (9, 120), (9, 200), (5, 100_000), (300, 100_000), (0, 9)):
+        assert search.beam_or_nearest(g, q, k, width) == [beam(g, one, k, width)[0] for one in q]
+    assert 0 < len(calls) < 120
+
+
+def test_lost_rows_meet_few_distances(monkeypatch):
+    rng = np.random.default_rng(0)
+    for x in (rng.integers(0, 5, (700, 3)).astype(float), rng.normal(size=(700, 32)), rng.normal(size=(200, 4)) * 1e20):
+        n, most = len(x), 4
+        lists = [np.setdiff1d(rng.integers(max(0, i - 20), min(n, i + 20), rng.integers(0, most + 1)), [i]) for i in range(n)]
+        want = builders.attach([v.copy() for v in lists], prune.Distances(x), 3, most)
+        for room in (1, 1 << 23):
+            pairs = []
+            plain = dealt.Measure.plain
+            with monkeypatch.context() as m:
+                m.setattr(dealt_builders, "BOUNDS", room)
+                m.setattr(dealt.Measure, "plain", lambda self, a, b: (pairs.append(len(a)), plain(self, a, b))[1])
+                got = dealt_builders.attached([v.copy() for v in lists], x, 3, most)
+            assert [v.tolist() for v in got] == [v.tolist() for v in want]
+            assert len(pairs) > 5 and (n < 700 or sum(pairs) < 60 * len(pairs))
+
+
 def test_lists_beside_all_pairs():
     """The bounds of single precision lose nothing: copies, ties, far points, lengths beyond it, no numbers, and distances scaled by a side."""
     rng = np.random.default_rng(8)
