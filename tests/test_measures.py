@@ -382,3 +382,19 @@ def test_sweep_rows_are_stored(spark):
     runs = measures._sweep(spark, "/root/testdata/sf0.001", "radial64", ("flat_knn", "ratio_knnpool"), (10, 20))
     assert {(r.algo, r.beam) for r in runs.select("algo", "beam").distinct().collect()} == {(a, w) for a in ("flat_knn", "ratio_knnpool") for w in (10, 20)}
     assert "Exchange" not in runs._jdf.queryExecution().executedPlan().toString()
+
+
+def test_the_full_matrix_has_every_set(spark, monkeypatch):
+    from proxgraph.plans import measures
+
+    seen = []
+
+    def sweep(spark, sf_dir, name, kinds, beams):
+        seen.append((name, kinds, beams))
+        return spark.createDataFrame([("flat_knn", 10, "OQ", 1, 0.5, 3, 2, 1.0)], "algo string, beam int, cls string, qid long, recall double, ndc long, hops long, adr double")
+
+    monkeypatch.setattr(measures, "_sweep", sweep)
+    got = measures.QUERIES["w_full_matrix"](spark, "nowhere")
+    assert [s[0] for s in seen] == list(measures.TABLE_SETS) and len(set(measures.TABLE_SETS)) == 8
+    assert all(set(s[1]) == set(measures.ALL_BUILDERS) and s[2] == (10, 40, 160) for s in seen)
+    assert {r.dataset for r in got.select("dataset").distinct().collect()} == set(measures.TABLE_SETS)
