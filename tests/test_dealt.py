@@ -241,3 +241,42 @@ def test_a_wide_pool_widens_few(monkeypatch):
     got = dealt.repruned(row, head, own, m, prune.ratio(1.2), 8)
     want = [builders._repruned(i, np.unique(head[row == i]), prune.Distances(x), prune.ratio(1.2), 8) for i in range(40)]
     assert [g.tolist() for g in got] == [w.tolist() for w in want] and sum(w > 12 for w in widths) == 1
+
+
+@pytest.mark.parametrize("ties", (True, False))
+def test_one_walk_gives_every_beam(ties, monkeypatch):
+    """A search of several beams takes the steps of the widest only, and gives each what it finds and costs alone."""
+    rng = np.random.default_rng(1)
+    x = rng.integers(0, 5, (300, 4)).astype(float) if ties else rng.normal(size=(300, 16))
+    src, dst = np.divmod(np.unique(np.repeat(np.arange(300), 5) * 300 + rng.integers(0, 300, 1500)), 300)
+    g = search.Graph.build(np.arange(300), x, src, dst)
+    g.seeds = [1, 5, 9]
+    q = rng.normal(size=(30, x.shape[1])) * 2
+    walks, many = [], search.beam_many
+    monkeypatch.setattr(search, "beam_many", lambda *a, **k: (walks.append(a[4]), many(*a, **k))[1])
+    widths = (40, 5, 20, 2, 1000, 20)
+    got = search._walked(dealt.Rows.of_graph(g), x, q, np.tile(g.seeds, (len(q), 1)), 10, widths)
+    assert walks == [300]
+    for width, columns in zip(widths, got, strict=True):
+        want = []
+        for i, one in enumerate(q):
+            found, ndc, raw, hops = search.beam(g, one, 10, width)
+            want += [(i, rank, row, dist, ndc, raw, hops) for rank, (dist, row) in enumerate(found, 1)]
+        assert list(zip(*[c.tolist() for c in columns[:7]], strict=True)) == want
+
+
+def test_a_worker_keeps_what_its_last_tasks_read(monkeypatch):
+    reads = []
+    read = lambda path: (reads.append(path), np.zeros(100))[1]
+    monkeypatch.setattr(dealt, "KEPT", 2000)
+    monkeypatch.setattr(dealt, "_held", {})
+    dealt._process().held.clear()
+    dealt.held("a", read)
+    monkeypatch.setattr(dealt, "_held", {})  # as in a new task
+    dealt.held("a", read)
+    assert reads == ["a"]
+    monkeypatch.setattr(dealt, "_held", {})
+    for path in "bcde":
+        dealt.held(path, read)
+    assert "a" not in dealt._process().held and set("bcde") <= set(dealt._process().held)
+    dealt._process().held.clear()
